@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -71,6 +72,26 @@ def words_at(data: np.ndarray, spare: int = 128) -> np.ndarray:
     return np.ndarray((len(data) + spare,), ">u8", padded, strides=(1,)).astype(np.uint64)
 
 
+def summed(df: DataFrame, make, size: int) -> np.ndarray:
+    """The sum over all rows' partitions of a vector of ``size`` that make(batch) gives: partials meet in eight tasks."""
+
+    def partial(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = np.zeros(size)
+        for b in batches:
+            total += make(b)
+        yield pa.RecordBatch.from_pydict({"part": [total.tobytes()]})
+
+    def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = np.zeros(size)
+        for b in batches:
+            for x in b["part"]:
+                total += np.frombuffer(x.as_buffer(), np.float64)
+        yield pa.RecordBatch.from_pydict({"part": [total.tobytes()]})
+
+    parts = df.mapInArrow(partial, "part binary").repartition(8).mapInArrow(add, "part binary").collect()
+    return sum((np.frombuffer(r[0], np.float64) for r in parts), np.zeros(size))
+
+
 def components(links: DataFrame, name: str = "components", most_rounds: int = 60) -> DataFrame:
     """(id, component_id) for every id of links(a, b): the smallest id that links reach.
 

@@ -34,9 +34,9 @@ PATTERNS = {
     "ip": r"(?:\G|(?<![0-9]))[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++",
     "card": r"[0-9](?:[\x20-]?+[0-9])++",
     "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
-    "secret": r"""\b(?:token|secret|password|passwd|api_?key)\b[\x20]{0,4}[=:][\x20]{0,4}"[^"\n]{8,200}+\"""",
+    "secret": r"""\b(?:token|secret|password|passwd|api_?key)\b[\x20]{0,4}[=][\x20]{0,4}(?:"[^"\n]{8,200}"|[0-9A-Za-z_+/.-]{8,200}+)""",
 }
-NEEDS = {"email": "@", "ip": ".", "card": None, "phone": "+", "secret": '"'}
+NEEDS = {"email": "@", "ip": ".", "card": None, "phone": "+", "secret": "="}
 # fixed values: endings, issuer digits and calling codes that the gazetteer knows
 ENDINGS = ("com", "org", "net", "edu", "gov", "info", "io", "de", "fr", "es", "uk", "eu", "co")
 ISSUERS = "^(4|5[1-5]|2[2-7]|3[47]|3[068]|6011|65|35|62)"
@@ -121,7 +121,7 @@ def _gazetteer(kind: str, hit: Column) -> Column:
         return F.when(~F.length(digits).between(14, 19), 0).when(digits.rlike(ISSUERS), 1).otherwise(-1)
     if kind == "phone":
         return F.when(hit.rlike(CALLING), 1).otherwise(0)
-    return F.when(hit.rlike('"[0-9A-Fa-f]{32,}"$'), 1).otherwise(-1)
+    return F.when(hit.rlike('[0-9A-Fa-f]{16,}"?$'), 1).otherwise(-1)
 
 
 def _long_enough(kind: str):

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from bandspark.llm.common import blob, doc_text, held_out, saved, table
+from bandspark.llm.common import blob, doc_text, held_out, saved, summed, table
 
 CLASSES = ("lower", "upper", "digit", "space", "newline", "stop", "comma", "mark", "bar", "symbol", "quote", "other")
 STATISTICS = (*CLASSES, "log_bytes", "log_words", "word_length", "distinct_words", "distinct_lines", "line_length", "marked_words", "capital_words", "repeated_word")
@@ -102,26 +102,6 @@ class Model:
         return np.clip(np.interp(raw, self.at, self.to) + tilt, 0, 1)
 
 
-def _summed(df: DataFrame, make, size: int) -> np.ndarray:
-    """The sum over all rows' partitions of a vector of ``size`` that make(batch) gives: partials meet in eight tasks."""
-
-    def partial(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total = np.zeros(size)
-        for b in batches:
-            total += make(b)
-        yield pa.RecordBatch.from_pydict({"part": [total.tobytes()]})
-
-    def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total = np.zeros(size)
-        for b in batches:
-            for x in b["part"]:
-                total += np.frombuffer(x.as_buffer(), np.float64)
-        yield pa.RecordBatch.from_pydict({"part": [total.tobytes()]})
-
-    parts = df.mapInArrow(partial, "part binary").repartition(8).mapInArrow(add, "part binary").collect()
-    return sum((np.frombuffer(r[0], np.float64) for r in parts), np.zeros(size))
-
-
 def _matrix(column: pa.Array) -> np.ndarray:
     return np.array([np.frombuffer(x.as_buffer(), np.float64) for x in column]).reshape(-1, len(STATISTICS))
 
@@ -134,7 +114,7 @@ def fit(labelled: DataFrame, n_features: int = 256, ridge: float = 1e-3) -> Mode
         x = _matrix(b["x"])
         return np.concatenate([[len(x), b["y"].to_numpy().sum()], x.sum(0), (x * x).sum(0)])
 
-    m = _summed(labelled, moments, 2 + 2 * d)
+    m = summed(labelled, moments, 2 + 2 * d)
     n, good = m[0], m[1]
     mean = m[2 : 2 + d] / max(n, 1)
     scale = np.sqrt(np.maximum(m[2 + d :] / max(n, 1) - mean**2, 1e-6))
@@ -152,7 +132,7 @@ def fit(labelled: DataFrame, n_features: int = 256, ridge: float = 1e-3) -> Mode
         side = np.where(y >= 0.5, 0.5 / share, 0.5 / (1 - share))  # both labels weigh the same
         return np.concatenate([((z * side[:, None]).T @ z).ravel(), z.T @ (side * y)])
 
-    sums = _summed(labelled, normal, f * f + f)
+    sums = summed(labelled, normal, f * f + f)
     gram, right = sums[: f * f].reshape(f, f), sums[f * f :]
     model.weights = np.linalg.solve(gram + ridge * np.trace(gram) / f * np.eye(f), right)
     shared = labelled.sparkSession.sparkContext.broadcast(model)
@@ -164,7 +144,7 @@ def fit(labelled: DataFrame, n_features: int = 256, ridge: float = 1e-3) -> Mode
         k = np.clip((shared.value.raw(_matrix(b["x"])[keep]) + 0.5) / 2 * BINS, 0, BINS - 1).astype(int)
         return np.concatenate([np.bincount(k, minlength=BINS), np.bincount(k, b["y"].to_numpy()[keep], BINS)])
 
-    h = _summed(labelled, histogram, 2 * BINS)
+    h = summed(labelled, histogram, 2 * BINS)
     used = np.flatnonzero(h[:BINS])
     centre = (used + 0.5) / BINS * 2 - 0.5
     if len(used) > 1:
