@@ -118,21 +118,16 @@ class Index:
         half = int(self.edits.max()) + 1  # bands of two halves overlap by one, so each region's diagonals lie in one of them
         row = np.searchsorted(starts, place, "right") - 1
         band = np.floor_divide(diagonal, half)
-        found = []
-        for shift in (0, 1):
-            low = band - shift
-            key = np.stack([row, segment, low, place])
-            key = key[:, np.lexsort(key[::-1])]
-            fresh = np.ones(key.shape[1], bool)
-            fresh[1:] = (key[:, 1:] != key[:, :-1]).any(0)
-            key = key[:3, fresh]
-            new = np.ones(key.shape[1], bool)
-            new[1:] = (key[:, 1:] != key[:, :-1]).any(0)
-            first = np.flatnonzero(new)
-            n = np.diff(np.append(first, key.shape[1]))
-            good = n >= self.bound[key[1, first]]
-            found.append(key[:, first[good]])
-        found = np.unique(np.concatenate(found, 1), axis=1)
+        key = np.stack([np.tile(row, 2), np.tile(segment, 2), np.concatenate([band, band - 1]), np.tile(place, 2)])
+        key = key[:, np.lexsort(key[::-1])]
+        fresh = np.ones(key.shape[1], bool)
+        fresh[1:] = (key[:, 1:] != key[:, :-1]).any(0)
+        key = key[:3, fresh]
+        new = np.ones(key.shape[1], bool)
+        new[1:] = (key[:, 1:] != key[:, :-1]).any(0)
+        first = np.flatnonzero(new)
+        n = np.diff(np.append(first, key.shape[1]))
+        found = key[:, first[n >= self.bound[key[1, first]]]]
         if not found.shape[1]:
             return []
         return self._align(data, starts, found, 2 * half)

@@ -246,10 +246,10 @@ def similar(docs: DataFrame, width: int = 5, part: int = 80, whole: int = 100, h
 
 
 def first_of_each(docs: DataFrame, **options) -> DataFrame:
-    """One row of docs of each component, the one with the smallest id (of rows that share it the first text); all columns."""
+    """The rows of docs, all columns, whose id is the smallest of its component; rows that share that id all stay."""
     ids = similar(docs.select("doc_id", "text"), **options)
-    lost = saved(ids.where("component_id < doc_id").select(F.col("doc_id").alias("_lost")).distinct(), "lost")
-    return docs.join(lost, docs["doc_id"].cast("long") == lost["_lost"], "left_anti")
+    lost = saved(ids.where("component_id < doc_id").select(F.col("doc_id").alias("_elsewhere")).distinct(), "lost")
+    return docs.join(lost, docs["doc_id"].cast("long") == lost["_elsewhere"], "left_anti")
 
 
 def op6_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:

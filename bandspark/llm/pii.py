@@ -225,8 +225,8 @@ def redacted(docs: DataFrame, threshold: float = 0.5) -> DataFrame:
 
     All columns stay as they were but text and, if there is one, n_chars.
     """
-    names = [c for c in docs.columns if c != "text"]
-    spans = find_pii(docs.withColumn("text", F.col("text").cast("string")), threshold, (*names, "text"))
+    row = docs.select(F.struct(*docs.columns).alias("_row"), F.col("text").cast("string").alias("text"))
+    spans = find_pii(row, threshold, ("_row", "text"))
     start = F.struct(F.lit(0).alias("at"), F.array().cast("array<string>").alias("out"))
     kinds = F.lit(list(KINDS))
 
@@ -236,10 +236,10 @@ def redacted(docs: DataFrame, threshold: float = 0.5) -> DataFrame:
 
     text = F.aggregate("spans", start, step, lambda s: F.concat(F.array_join(s["out"], ""), F.substring(F.col("text"), s["at"] + 1, F.length("text"))))
     new = F.when(F.size("spans") > 0, text).otherwise(F.col("text"))
-    out = spans.withColumn("text", new)
-    if "n_chars" in names:
-        out = out.withColumn("n_chars", F.when(F.size("spans") > 0, F.length("text").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars")))
-    return out.select(*docs.columns)
+    changed = {"text": new}
+    if "n_chars" in docs.columns:
+        changed["n_chars"] = F.when(F.size("spans") > 0, F.length(text).cast(docs.schema["n_chars"].dataType)).otherwise(F.col("_row.n_chars"))
+    return spans.select(*(changed.get(c, F.col("_row")[c]).alias(c) for c in docs.columns))
 
 
 def digests(found: DataFrame) -> DataFrame:

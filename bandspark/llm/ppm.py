@@ -1,8 +1,8 @@
 """Language-model scores by prediction by partial matching.
 
-The pretrained model is a trie of byte contexts up to three bytes, counted over the training documents.  Bytes outside the 62 most
-frequent share one branch and are told apart below it by their own frequencies, so the trie has at most 64**4 leaves whatever
-the corpus.  A context gives each byte seen in it its count over the total plus the number of distinct bytes (escape method C); the rest
+The pretrained model is a trie of byte contexts of up to three bytes, and of ``LONG`` bytes, counted over the training documents.  Bytes
+outside the 62 most frequent share one branch and are told apart below it by their own frequencies, so the short part has at most
+64**4 leaves whatever the corpus; of the long part the most frequent ``most_long`` leaves are kept.  A context gives each byte seen in it its count over the total plus the number of distinct bytes (escape method C); the rest
 goes to the next shorter context, from which bytes already seen are excluded.  The last resort is uniform.  Probabilities of
 one context sum to one, and a text's score is that of its bytes and its end.
 
@@ -29,6 +29,7 @@ from pyspark.sql import functions as F
 from bandspark.llm.common import blob, doc_text, held_out, saved, summed, table
 from bandspark.llm.ngram_join import word_hashes
 
+LONG = 6
 A = 64  # symbols: 0 edge of a text, 1 any rare byte, 2... frequent bytes
 ORDER = 3
 
@@ -72,33 +73,80 @@ class Trie:
         return float(out)
 
 
-def _symbols(data: np.ndarray, starts: np.ndarray, of: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Symbols with three edges before each row and after the last one, and the places where rows start."""
+def _symbols(data: np.ndarray, starts: np.ndarray, of: np.ndarray) -> np.ndarray:
+    """Symbols with LONG edges before each row and after the last one."""
     n = len(starts) - 1
-    at = starts[:-1] + ORDER * (np.arange(n) + 1)
-    out = np.zeros(len(data) + ORDER * (n + 1), np.uint8)
-    place = np.arange(len(data)) + np.repeat(ORDER * (np.arange(n) + 1), np.diff(starts))
+    out = np.zeros(len(data) + LONG * (n + 1), np.uint8)
+    place = np.arange(len(data)) + np.repeat(LONG * (np.arange(n) + 1), np.diff(starts))
     out[place] = of[data]
-    return out, at
+    return out
 
 
-def _codes(symbols: np.ndarray) -> np.ndarray:
-    """For each place from the fourth on: its symbol after the three before it."""
-    x = symbols.astype(np.int32)
-    return ((x[:-3] * A + x[1:-2]) * A + x[2:-1]) * A + x[3:]
+def _codes(symbols: np.ndarray, order: int, scored: np.ndarray) -> np.ndarray:
+    """Each scored symbol after the order symbols before it, as one number."""
+    n = len(symbols) - LONG
+    code = np.zeros(n, np.int64 if order > 4 else np.int32)
+    for k in range(LONG - order, LONG + 1):
+        code *= A
+        code += symbols[k : n + k]
+    return code[scored]
 
 
 def _scored(starts: np.ndarray) -> np.ndarray:
     """Places of the codes that count: each row's bytes and the edge after them."""
     size = np.diff(starts) + 1
-    first = starts[:-1] + ORDER * np.arange(len(size))
+    first = starts[:-1] - starts[0] + LONG * np.arange(len(size))
     return np.repeat(first - (np.cumsum(size) - size), size) + np.arange(size.sum())
 
 
+def _rows(starts: np.ndarray, most: int = 1 << 21) -> Iterator[tuple[int, int]]:
+    """Ranges of rows of about most bytes (one row at least)."""
+    a = 0
+    while a < len(starts) - 1:
+        b = max(a + 1, int(np.searchsorted(starts, starts[a] + most, "right")) - 1)
+        yield a, b
+        a = b
+
+
+class Lookup:
+    """Numbers of known keys; an open hash table that answers whole arrays."""
+
+    def __init__(self, keys: np.ndarray):
+        self.keys = keys.astype(np.int64)
+        self.bits = max(4, int(np.ceil(np.log2(max(1, len(keys)) * 3))))
+        self.slot = np.full(1 << self.bits, -1, np.int32)
+        wait, at = np.arange(len(keys)), self._hash(self.keys)
+        self.probes = 1
+        while len(wait):
+            free = self.slot[at] < 0
+            self.slot[at[free]] = wait[free]  # of several the last one stays
+            lost = self.slot[at] != wait
+            wait, at = wait[lost], (at[lost] + 1) & ((1 << self.bits) - 1)
+            self.probes += 1
+
+    def _hash(self, x: np.ndarray) -> np.ndarray:
+        return ((x.view(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - self.bits)).astype(np.int64)
+
+    def find(self, x: np.ndarray) -> np.ndarray:
+        if not len(self.keys):
+            return np.full(len(x), -1, np.int32)
+        at = self._hash(x)
+        got = self.slot[at]
+        odd = np.flatnonzero((got >= 0) & (self.keys[got] != x))
+        at = at[odd]
+        while len(odd):
+            at = (at + 1) & ((1 << self.bits) - 1)
+            now = self.slot[at]
+            got[odd] = now
+            go = (now >= 0) & (self.keys[now] != x[odd])
+            odd, at = odd[go], at[go]
+        return got
+
+
 class Model:
     """log10 probabilities of symbols: rows for known contexts of three, then one for each context of two."""
 
-    def __init__(self, byte_counts: np.ndarray, codes: np.ndarray, counts: np.ndarray, symbol_of: np.ndarray):
+    def __init__(self, byte_counts: np.ndarray, codes: np.ndarray, counts: np.ndarray, symbol_of: np.ndarray, long_codes: np.ndarray, long_counts: np.ndarray):
         self.of = symbol_of
         rare = np.where(symbol_of == 1, byte_counts + 1, 0).astype(float)
         self.rare = np.zeros(256)
@@ -120,6 +168,7 @@ class Model:
                 self.row[:] = len(known) + np.arange(A**ORDER) % A**2
                 self.row[known] = np.arange(len(known))
                 self.log = np.log10(np.concatenate([rows, p])).astype(np.float32).ravel()
+        self._lengthen(long_codes, long_counts)
 
     @staticmethod
     def _mixed(counts: np.ndarray, shorter: np.ndarray) -> np.ndarray:
@@ -130,41 +179,86 @@ class Model:
         escape = np.where(left > 0, kinds, 0)
         return (counts + escape * rest / np.maximum(left, 1e-300)) / (total + escape)
 
+    def _lengthen(self, codes: np.ndarray, counts: np.ndarray) -> None:
+        """Leaves after LONG symbols: their probabilities, and what an escape from such a context multiplies."""
+        order = np.argsort(codes)
+        codes, counts = codes[order], counts[order]
+        context, first = np.unique(codes // A, return_index=True)
+        kinds = np.diff(np.append(first, len(codes)))
+        total = np.add.reduceat(counts, first) if len(codes) else counts
+        of = np.repeat(np.arange(len(context)), kinds)
+        short = self.log[self.row[(codes // A) % A**ORDER] * A + codes % A].astype(float)
+        left = np.maximum(1 - (np.add.reduceat(10**short, first) if len(codes) else counts), 1e-9)
+        self.leaves, self.contexts = Lookup(codes), Lookup(context)
+        self.leaf = np.log10(counts / (total + kinds)[of]).astype(np.float32)
+        self.escape = np.log10(kinds / (total + kinds) / left).astype(np.float32)
+
     def score(self, data: np.ndarray, starts: np.ndarray) -> np.ndarray:
-        symbols, _ = _symbols(data, starts, self.of)
-        code = _codes(symbols)[_scored(starts)]
-        p = self.log[self.row[code // A] * A + code % A].astype(np.float64)
-        ends = np.cumsum(np.diff(starts) + 1)
-        out = np.add.reduceat(p, ends - np.diff(starts) - 1) if len(ends) else np.zeros(0)
-        rare = np.flatnonzero(self.of[data] == 1)
-        row = np.searchsorted(starts, rare, "right") - 1
-        return out + np.bincount(row, self.rare[data[rare]], len(starts) - 1)
-
-
-def train(docs: DataFrame) -> Model:
-    """docs: (text).  Counts reach the driver as at most 64**4 rows."""
-    spark = docs.sparkSession
+        out = np.zeros(len(starts) - 1)
+        for a, b in _rows(starts):
+            part, at = data[starts[a] : starts[b]], starts[a : b + 1] - starts[a]
+            scored = _scored(at)
+            code = _codes(_symbols(part, at, self.of), LONG, scored)
+            leaf = self.leaves.find(code)
+            p = self.leaf[leaf].astype(float) if len(self.leaf) else np.zeros(len(code))
+            new = np.flatnonzero(leaf < 0)
+            code = code[new]
+            context = self.contexts.find(code // A)
+            short = self.log[self.row[(code // A) % A**ORDER] * A + code % A]
+            p[new] = short + (np.where(context >= 0, self.escape[context], 0) if len(self.escape) else 0)
+            ends = np.cumsum(np.diff(at) + 1)
+            out[a:b] = np.add.reduceat(p, ends - np.diff(at) - 1)
+            rare = np.flatnonzero(self.of[part] == 1)
+            out[a:b] += np.bincount(np.searchsorted(at, rare, "right") - 1, self.rare[part[rare]], b - a)
+        return out
+
+
+def _counted(of: np.ndarray, order: int):
+    """Counts of the codes of a partition, summed before they leave it."""
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        codes, counts, wait = np.zeros(0, np.int64), np.zeros(0, np.int64), []
+
+        def merge():
+            nonlocal codes, counts, wait
+            every = np.concatenate([codes, *(u for u, _ in wait)])
+            weight = np.concatenate([counts, *(c for _, c in wait)])
+            codes, index = np.unique(every, return_inverse=True)
+            counts, wait = np.bincount(index, weight, len(codes)).astype(np.int64), []
+
+        for batch in batches:
+            data, starts = blob(batch["text"])
+            for a, b in _rows(starts):
+                at = starts[a : b + 1] - starts[a]
+                u, c = np.unique(_codes(_symbols(data[starts[a] : starts[b]], at, of), order, _scored(at)), return_counts=True)
+                wait.append((u.astype(np.int64), c))
+                if len(wait) == 8:
+                    merge()
+        merge()
+        for k in range(0, len(codes), 100_000):
+            yield pa.RecordBatch.from_pydict({"code": codes[k : k + 100_000], "n": counts[k : k + 100_000]})
+
+    return count
+
+
+def train(docs: DataFrame, most_long: int = 1_500_000) -> Model:
+    """docs: (text).  Counts cover all of them; at most 64**4 short leaves and most_long long ones reach the driver."""
     bytes_ = summed(docs.select("text"), lambda b: np.bincount(blob(b["text"])[0], minlength=256).astype(float), 256)
     of = np.ones(256, np.uint8)
     for k, c in enumerate(np.argsort(-bytes_, kind="stable")[: A - 2].tolist()):
         if bytes_[c]:
             of[c] = k + 2
-
-    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total = np.zeros(A ** (ORDER + 1), np.int32)
-        for b in batches:
-            data, starts = blob(b["text"])
-            code = _codes(_symbols(data, starts, of)[0])[_scored(starts)]
-            for k in range(0, len(code), 1 << 21):
-                u, c = np.unique(code[k : k + (1 << 21)], return_counts=True)
-                total[u] += c.astype(np.int32)
-        u = np.flatnonzero(total)
-        for k in range(0, len(u), 50_000):
-            yield pa.RecordBatch.from_pydict({"code": u[k : k + 50_000].astype(np.int32), "n": total[u[k : k + 50_000]].astype(np.int64)})
-
-    got = docs.select("text").mapInArrow(count, "code int, n long").groupBy("code").agg(F.sum("n").alias("n")).toArrow()
-    del spark
-    return Model(bytes_, got["code"].to_numpy().astype(np.int64), got["n"].to_numpy().astype(float), of)
+    long = saved(docs.select("text").mapInArrow(_counted(of, LONG), "code long, n long").groupBy("code").agg(F.sum("n").alias("n")), "contexts")
+    short = long.groupBy(F.pmod("code", F.lit(A ** (ORDER + 1))).alias("code")).agg(F.sum("n").alias("n")).toArrow()
+    sizes = sorted(long.groupBy(F.least("n", F.lit(5000)).alias("size")).count().collect(), reverse=True)
+    least, total = 5001, 0
+    for size, count in sizes:
+        if total + count > most_long:
+            break
+        least, total = size, total + count
+    got = long.where(F.col("n") >= least).toArrow()
+    number = lambda t, c: t[c].to_numpy().astype(np.int64)
+    return Model(bytes_, number(short, "code"), number(short, "n").astype(float), of, number(got, "code"), number(got, "n").astype(float))
 
 
 SCHEMA = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
