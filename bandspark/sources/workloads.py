@@ -39,7 +39,8 @@ def spread(df: DataFrame, step: int, key: str = "o_orderkey") -> DataFrame:
 def bench_relation(spark: SparkSession, n: int, step: int, seed: int = 0, parts: int = 8) -> DataFrame:
     """(id, a, payload): n rows of TUPLE_BYTES in random order, generated where they are used."""
     rows = spark.range(0, n, 1, parts).select("id", (F.col("id") * step).alias("a"), F.rpad(F.col("id").cast("string"), TUPLE_BYTES - 16, "x").alias("payload"))
-    return rows.repartition(parts, F.xxhash64("id", F.lit(seed)))
+    h = F.xxhash64("id", F.lit(seed))
+    return rows.repartition(parts, h).sortWithinPartitions(h)
 
 
 @dataclass(frozen=True)
