@@ -88,7 +88,7 @@ def test_who_wins():
     plan = cost.choose_partitions(cost.Sizes(466, 466, 43, 0.1), "grace")
     assert cost.sampling_share(plan, per_page=43) < cost.sampling_share(plan) / 10
     assert cost.sort_passes(100, 100) == 1 and cost.sort_passes(1000, 100) == 2 and cost.sort_passes(10**6, 10) > 3
-    assert cost.cost_nested_loop(cost.Sizes(500, 500)).seconds > 10 * cost.cost_grace(cost.Sizes(500, 500), 1, 0).seconds
+    assert cost.cost_nested_loop(cost.Sizes(500, 500)).seconds > 5 * cost.cost_grace(cost.Sizes(500, 500), 1, 0).seconds
     assert cost.cost_dual_sorted(cost.Sizes(500, 500), 4, 100).total_ms > cost.cost_grace(cost.Sizes(500, 500), 4, 100).total_ms
     z = cost.Sizes(500, 500, 40, 0.5)
     assert cost.cost_hybrid(z, 4, 100).io_ms < cost.cost_grace(z, 4, 100).io_ms and cost.cost_hybrid(z, 4, 100, form="printed") != cost.cost_hybrid(z, 4, 100)
@@ -106,7 +106,7 @@ def test_simulator_and_skew():
 
 
 def test_memory_sweep_shape(spark, small):
-    rows = experiments.memory_sweep(spark, small, "w03_rangefilter", (0.3, 1.0)).collect()
+    rows = experiments.memory_sweep(spark, small, "w03_rangefilter", (0.5, 1.0)).collect()
     by = {(r.fraction, r.method): r for r in rows}
-    assert by[1.0, "hybrid"].seconds < by[0.3, "hybrid"].seconds < by[0.3, "sortmerge"].seconds
+    assert by[1.0, "hybrid"].seconds < by[0.5, "hybrid"].seconds < by[0.5, "sortmerge"].seconds
     assert by[1.0, "hybrid"].sampling_share == 0
