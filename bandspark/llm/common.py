@@ -66,6 +66,22 @@ def blob(column: pa.ChunkedArray | pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return data[starts[0] : starts[-1]], starts - starts[0]
 
 
+def row_ranges(starts: np.ndarray, most: int = 1 << 21) -> Iterator[tuple[int, int]]:
+    """Ranges of rows of about most bytes (one row at least): what array work on bytes holds at once."""
+    a = 0
+    while a < len(starts) - 1:
+        b = max(a + 1, int(np.searchsorted(starts, starts[a] + most, "right")) - 1)
+        yield a, b
+        a = b
+
+
+def small_batches(batches: Iterator[pa.RecordBatch], column: str = "text", most: int = 1 << 21) -> Iterator[pa.RecordBatch]:
+    """The same rows in batches whose column has about most bytes."""
+    for b in batches:
+        for x, y in row_ranges(blob(b[column])[1], most):
+            yield b.slice(x, y - x)
+
+
 def words_at(data: np.ndarray, spare: int = 128) -> np.ndarray:
     """The eight bytes from each place as one big-endian number; zeros follow the end."""
     padded = np.concatenate([data, np.zeros(spare + 8, np.uint8)])

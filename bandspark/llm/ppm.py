@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from bandspark.llm.common import blob, doc_text, held_out, saved, summed, table
+from bandspark.llm.common import blob, doc_text, held_out, row_ranges, saved, summed, table
 from bandspark.llm.ngram_join import word_hashes
 
 LONG = 6
@@ -99,15 +99,6 @@ def _scored(starts: np.ndarray) -> np.ndarray:
     return np.repeat(first - (np.cumsum(size) - size), size) + np.arange(size.sum())
 
 
-def _rows(starts: np.ndarray, most: int = 1 << 21) -> Iterator[tuple[int, int]]:
-    """Ranges of rows of about most bytes (one row at least)."""
-    a = 0
-    while a < len(starts) - 1:
-        b = max(a + 1, int(np.searchsorted(starts, starts[a] + most, "right")) - 1)
-        yield a, b
-        a = b
-
-
 class Lookup:
     """Numbers of known keys; an open hash table that answers whole arrays."""
 
@@ -195,7 +186,7 @@ class Model:
 
     def score(self, data: np.ndarray, starts: np.ndarray) -> np.ndarray:
         out = np.zeros(len(starts) - 1)
-        for a, b in _rows(starts):
+        for a, b in row_ranges(starts):
             part, at = data[starts[a] : starts[b]], starts[a : b + 1] - starts[a]
             scored = _scored(at)
             code = _codes(_symbols(part, at, self.of), LONG, scored)
@@ -228,7 +219,7 @@ def _counted(of: np.ndarray, order: int):
 
         for batch in batches:
             data, starts = blob(batch["text"])
-            for a, b in _rows(starts):
+            for a, b in row_ranges(starts):
                 at = starts[a : b + 1] - starts[a]
                 u, c = np.unique(_codes(_symbols(data[starts[a] : starts[b]], at, of), order, _scored(at)), return_counts=True)
                 wait.append((u.astype(np.int64), c))

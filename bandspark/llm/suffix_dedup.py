@@ -38,6 +38,7 @@ from pyspark.sql import functions as F
 from bandspark.llm.common import LOWEST, blob, doc_text, table, words_at
 
 GRAM = 32
+_BLOCK = 1 << 16
 _ODD = np.uint64(0x9E3779B97F4A7C15)
 _ODD2 = np.uint64(0xC2B2AE3D27D4EB4F)
 PIECE = "key long, shard int, row int, doc_id long, first long, last long, part binary"
@@ -51,7 +52,7 @@ def suffix_array(text: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray]:
     is the place of its first member, so ranks of finished groups stay as they are.
     """
     n = len(text)
-    order = np.argsort(head := words_at(text, 0), kind="stable").astype(np.int64)
+    order = np.argsort(head := words_at(text, 0))
     head = head[order]
     new = np.ones(n, bool)
     new[1:] = head[1:] != head[:-1]
@@ -69,7 +70,7 @@ def suffix_array(text: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray]:
         place = order[tied]
         after = place + step
         pair = rank[place] * np.int64(n + 1) + np.where(after < n, rank[np.minimum(after, n - 1)] + 1, 0)
-        again = np.argsort(pair, kind="stable")
+        again = np.argsort(pair)
         pair = pair[again]
         order[tied] = place[again]
         fresh = np.ones(len(pair), bool)
@@ -159,40 +160,49 @@ def keyed_runs(data: np.ndarray, starts: np.ndarray, min_len: int) -> dict[str,
 
     The weight is 2 where the key's gram occurs twice within the run, as a run can then repeat itself.
     """
-    n = len(data)
-    width = min_len - GRAM + 1
+    n, width = len(data), min_len - GRAM + 1
     sizes = np.diff(starts)
-    ok = np.zeros(n + 1, np.int32)
+    ok = np.zeros(n + 1, np.int8)
     long = sizes >= min_len
-    np.add.at(ok, starts[:-1][long], 1)
-    np.add.at(ok, starts[1:][long] - min_len + 1, -1)
-    ok = np.cumsum(ok[:n]) > 0
-    if not ok.any():
+    ok[starts[:-1][long]] += 1
+    np.add.at(ok, starts[1:][long] - min_len + 1, np.int8(-1))
+    ok = np.cumsum(ok[:n], dtype=np.int8) > 0
+    head = np.zeros(n + 1, bool)
+    head[starts[:-1]] = True
+    parts = [_block_runs(data, ok, head, a, min(a + _BLOCK, n), width, min_len) for a in range(0, n, _BLOCK) if ok[a : a + _BLOCK].any()]
+    if not parts:
         return {k: np.zeros(0, t) for k, t in (("first", np.int64), ("last", np.int64), ("key", np.uint64), ("weight", np.int64))}
-    h = _mixed(words_at(data), n)
+    first, last, key, weight = (np.concatenate(x) for x in zip(*parts, strict=True))
+    parts = (last - first) // width + 1  # no run is longer than a window's grams
+    if (parts > 1).any():
+        index = np.repeat(np.arange(len(first)), parts)
+        nth = np.arange(len(index)) - np.repeat(np.cumsum(parts) - parts, parts)
+        first, last, key, weight = first[index] + nth * width, np.minimum(last[index], first[index] + (nth + 1) * width - 1), key[index], weight[index]
+    return {"first": first, "last": last, "key": key, "weight": weight}
+
+
+def _block_runs(data, ok, head, a: int, b: int, width: int, min_len: int) -> tuple:
+    """Runs among the windows that start in [a, b); a run that goes on in the next block is another run there."""
+    low, high = max(0, a - width), min(len(data), b + 2 * width)
+    here = words_at(data[low : min(len(data), high + GRAM)], GRAM + 8)
+    h = _mixed(here, high - low)
+    good = ok[low:high]
     least = _least(h, width)
-    best = np.where(ok, least, 0)
-    top = _least(best[::-1], width, np.maximum)[::-1]
+    top = _least(np.where(good, least, 0)[::-1], width, np.maximum)[::-1]
     chosen = np.flatnonzero((top == h) & (top > 0))
-    twice = np.zeros(n + 1, np.int64)
+    twice = np.zeros(high - low + 1, np.int64)
     close = np.flatnonzero((h[chosen[1:]] == h[chosen[:-1]]) & (np.diff(chosen) < min_len))
     twice[chosen[close] + 1] = 1
     twice = np.cumsum(twice)
-    begin = ok.copy()
-    begin[1:] &= ~ok[:-1] | (least[1:] != least[:-1])
-    inner = starts[1:-1]
-    begin[inner[(inner < n)]] |= ok[inner[inner < n]]
-    first = np.flatnonzero(begin)
-    end = ok.copy()
-    end[:-1] &= begin[1:] | ~ok[1:]
-    last = np.flatnonzero(end)
-    parts = (last - first) // width + 1  # no run is longer than a window's grams
-    if (parts > 1).any():
-        index = np.repeat(np.arange(len(first)), parts)
-        nth = np.arange(len(index)) - np.repeat(np.cumsum(parts) - parts, parts)
-        first, last = first[index] + nth * width, np.minimum(last[index], first[index] + (nth + 1) * width - 1)
-    weight = 1 + (twice[np.minimum(last + width, n)] > twice[first])
-    return {"first": first, "last": last, "key": least[first], "weight": weight.astype(np.int64)}
+    x, y = a - low, b - low
+    good, least = good[x:y], least[x:y]
+    begin = good.copy()
+    begin[1:] &= ~good[:-1] | (least[1:] != least[:-1]) | head[a + 1 : b]
+    end = good.copy()
+    end[:-1] &= begin[1:] | ~good[1:]
+    first, last = np.flatnonzero(begin), np.flatnonzero(end)
+    weight = 1 + (twice[np.minimum(last + x + width, high - low)] > twice[first + x])
+    return first + a, last + a, least[first], weight.astype(np.int64)
 
 
 def _in_order(t: pa.Table) -> pa.Table:
@@ -300,13 +310,14 @@ def _repeats(data: np.ndarray, windows: np.ndarray, min_len: int) -> np.ndarray:
     """Those of the windows, in rising order, that start later than an equal one."""
     if not len(windows):
         return windows
+    cut = np.flatnonzero(np.diff(windows) != 1)
     edge = np.zeros(len(data) + 1, np.int32)
-    a, b = windows, windows + min_len
-    np.add.at(edge, a, 1)
-    np.add.at(edge, b, -1)
-    used = np.flatnonzero(np.cumsum(edge[:-1]) > 0)
+    np.add.at(edge, windows[np.concatenate([[0], cut + 1])], 1)
+    np.add.at(edge, windows[np.append(cut, len(windows) - 1)] + min_len, -1)
+    inside = np.cumsum(edge[:-1]) > 0
+    used = np.flatnonzero(inside)
     text = data[used]
-    at = np.searchsorted(used, windows)
+    at = (np.cumsum(inside) - 1)[windows]
     order, rank = suffix_array(text, min_len)
     group = np.cumsum(common_prefixes(text, order, rank, min_len) < min_len) - 1
     is_window = np.zeros(len(text), bool)
@@ -327,28 +338,46 @@ def _merge(t: pa.Table, min_len: int) -> pa.Table:
     marks, t = t.filter(pc.invert(is_piece)), t.filter(is_piece)
     if not len(t):
         return marks
-    t = t.take(pc.sort_indices(t, [("doc_id", "ascending"), ("shard", "ascending"), ("row", "ascending"), ("first", "ascending")]))
+    age = np.empty(len(t), np.int64)
+    age[pc.sort_indices(t, [("doc_id", "ascending"), ("shard", "ascending"), ("row", "ascending"), ("first", "ascending")]).to_numpy()] = np.arange(len(t))
+    by_shard = np.argsort(t["shard"].to_numpy(), kind="stable")
+    t, age = t.take(pa.array(by_shard)), age[by_shard]
     data, starts = blob(t["part"])
     wide = np.diff(starts) - min_len + 1
-    at = np.repeat(starts[:-1] - (np.cumsum(wide) - wide), wide) + np.arange(wide.sum())
+    total = np.concatenate([[0], np.cumsum(wide)])
+    at = np.repeat(starts[:-1] - total[:-1], wide) + np.arange(total[-1])
     head = words_at(data)
-    print_ = _fingerprints(head, at, min_len)
-    merged, where = np.unique(print_, return_index=True)  # the earliest window of each print
-    shard = np.repeat(t["shard"].to_numpy(), wide)
-    owner = np.empty(len(at), np.int64)
-    by_shard = np.argsort(shard, kind="stable")
-    cuts = np.flatnonzero(np.diff(shard[by_shard], prepend=shard[by_shard[0]] - 1))
-    for run in np.split(by_shard, cuts[1:]):
-        run = run[np.argsort(print_[run])]  # a shard's run, then its places in the merged table by binary search
-        owner[run] = where[np.searchsorted(merged, print_[run])]
-    wrong = np.zeros(len(at), bool)
-    for k in [*range(0, min_len - 8, 8), min_len - 8]:
-        wrong |= head[at + k] != head[at[owner] + k]
+    print_ = np.concatenate([_fingerprints(head, at[k : k + _BLOCK], min_len) for k in range(0, len(at), _BLOCK)])
+    age = (np.repeat(age, wide) << 32) + (at - np.repeat(starts[:-1], wide))
+    order = np.argsort(print_)
+    ordered = print_[order]
+    begin = np.flatnonzero(np.concatenate([[True], ordered[1:] != ordered[:-1]]))
+    merged, oldest = ordered[begin], np.minimum.reduceat(age[order], begin)  # the earliest window of each print
+    del order, ordered
+    late = np.empty(len(at), bool)
+    rest = np.empty(len(at), np.int64)
+    runs = total[np.concatenate([np.flatnonzero(np.diff(t["shard"].to_numpy(), prepend=-1)), [len(t)]])]
+    for x, y in zip(runs[:-1], runs[1:], strict=True):  # a shard's run, in order, finds its places in the merged table by binary search
+        run = x + np.argsort(print_[x:y])
+        rest[run] = oldest[np.searchsorted(merged, print_[run])]
+    late = rest != age
+    # where the earliest window of each late one lies, to compare the strings themselves
+    check = np.flatnonzero(late)
+    where = np.empty(len(t), np.int64)
+    where[age[total[:-1]] >> 32] = starts[:-1]
+    wrong = np.zeros(len(check), bool)
+    for k in range(0, len(check), _BLOCK):
+        c = check[k : k + _BLOCK]
+        mine, other = at[c], where[rest[c] >> 32] + (rest[c] & 0xFFFFFFFF)
+        for j in [*range(0, min_len - 8, 8), min_len - 8]:
+            wrong[k : k + _BLOCK] |= head[mine + j] != head[other + j]
     if wrong.any():  # different strings under one print: settle that print on whole strings
-        raw, seen = data.tobytes(), {}
-        for x in np.flatnonzero(np.isin(print_, print_[wrong])):
-            owner[x] = seen.setdefault(raw[at[x] : at[x] + min_len], x)
-    late = owner != np.arange(len(at))
+        raw, seen = data.tobytes(), set()
+        odd = np.flatnonzero(np.isin(print_, print_[check[wrong]]))
+        for x in odd[np.argsort(age[odd])]:
+            text = raw[at[x] : at[x] + min_len]
+            late[x] = text in seen
+            seen.add(text)
     piece = np.repeat(np.arange(len(wide)), wide)
     begin = late.copy()
     begin[1:] &= ~late[:-1] | (piece[1:] != piece[:-1])
