@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from bandspark.llm.common import blob, components, doc_text, saved, table
+from bandspark.llm.common import blob, components, doc_text, row_ranges, saved, small_batches, table
 
 _SPACE = np.zeros(256, bool)
 _SPACE[[9, 10, 11, 12, 13, 32]] = True
@@ -56,6 +56,11 @@ def _mix(x: np.ndarray) -> np.ndarray:
 
 def word_hashes(data: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """A hash of each lowered word, and how many words each row has."""
+    parts = [_word_hashes(data[starts[a] : starts[b]], starts[a : b + 1] - starts[a]) for a, b in row_ranges(starts, 1 << 19)]
+    return (np.concatenate([h for h, _ in parts]), np.concatenate([n for _, n in parts])) if parts else (np.zeros(0, np.uint64), np.zeros(0, np.int64))
+
+
+def _word_hashes(data: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     n = len(data)
     if not n:
         return np.zeros(0, np.uint64), np.zeros(len(starts) - 1, np.int64)
@@ -135,7 +140,7 @@ def _prefixes(docs: DataFrame, width: int, part: int, whole: int, hot: np.ndarra
     shared = docs.sparkSession.sparkContext.broadcast(hot)
 
     def make(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in small_batches(batches, most=1 << 22):
             tokens, starts = shingle_sets(b["text"], width)
             sets = [tokens[x:y] for x, y in zip(starts[:-1], starts[1:], strict=True)]
             first = [_prefix(t, shared.value, part, whole) if len(t) else t for t in sets]
@@ -146,6 +151,20 @@ def _prefixes(docs: DataFrame, width: int, part: int, whole: int, hot: np.ndarra
     return docs.mapInArrow(make, PREFIXES)
 
 
+def _first_tokens(docs: DataFrame, width: int, part: int, whole: int) -> DataFrame:
+    """(token): of each text, twice as many of its least tokens as its prefix has."""
+
+    def make(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in small_batches(batches, most=1 << 22):
+            tokens, starts = shingle_sets(b["text"], width)
+            n = np.diff(starts)
+            m = np.minimum(n, 2 * (n - -(-part * n // whole) + 1))
+            at = np.repeat(starts[:-1] - (np.cumsum(m) - m), m) + np.arange(m.sum())
+            yield pa.RecordBatch.from_arrays([pa.array(tokens[at].view(np.int64))], ["token"])
+
+    return docs.select("text").mapInArrow(make, "token long")
+
+
 def _links(sets: list[np.ndarray], names: np.ndarray, part: int, whole: int) -> list[tuple[int, int]]:
     """Links that connect the classes as all links would: a search from class to class over posting lists."""
     m = len(sets)
@@ -187,20 +206,14 @@ def _links(sets: list[np.ndarray], names: np.ndarray, part: int, whole: int) ->
 def similar(docs: DataFrame, width: int = 5, part: int = 80, whole: int = 100, hot: int = 64, most: int = 8192) -> DataFrame:
     """(doc_id, n_shingles, component_id, links) per row of docs; links counts the class's links that the search kept."""
     spark, docs = docs.sparkSession, doc_text(docs)
-    none = np.zeros(0, np.uint64)
-    known = none
-    for _ in range(3):
-        rows = saved(_prefixes(docs, width, part, whole, known), "prefixes")
-        classes = saved(rows.where("n > 0 AND doc_id IS NOT NULL").groupBy("key").agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"), F.first("prefix").alias("prefix")), "classes")
-        total = classes.agg(F.sum(F.size("prefix"))).first()[0] or 0
-        limit = max(hot, -(-total // 1_000_000))  # so at most a million tokens are hot
-        counted = classes.select(F.explode("prefix").alias("token")).groupBy("token").count().where(F.col("count") > limit)
-        new = np.array([r[0] for r in counted.select("token").collect()], np.int64).view(np.uint64)
-        merged = np.union1d(known, new)
-        if len(merged) - len(known) <= 0.05 * len(known) or len(merged) > 4_000_000:
-            break
-        known = merged
-    tokens = classes.select("key", "n", F.explode("prefix").alias("token"))
+    # tokens that would crowd a bucket, looked for in prefixes of twice the length, as those that move away let others in
+    size = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    limit = max(hot, -(-size * 2 * (whole - part) // (2 * whole * 1_000_000)))  # a word takes two bytes, so at most a million tokens are hot
+    counted = _first_tokens(docs, width, part, whole).groupBy("token").count().where(F.col("count") > limit)
+    known = np.sort(counted.select("token").toArrow()["token"].to_numpy().view(np.uint64))
+    rows = saved(_prefixes(docs, width, part, whole, known), "prefixes")
+    classes = saved(rows.where("n > 0 AND doc_id IS NOT NULL").groupBy("key").agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"), F.first("prefix").alias("prefix")), "classes")
+    tokens = classes.select(F.xxhash64("key").alias("key"), "n", F.explode("prefix").alias("token"))
     shared = saved(tokens.withColumn("d", F.count("*").over(W.partitionBy("token"))).where("d > 1"), "shared")
     home = saved(shared.groupBy("key").agg(F.max(F.struct("d", "token"))["token"].alias("g")), "home")
     inside = shared.join(home, "key")
@@ -213,7 +226,7 @@ def similar(docs: DataFrame, width: int = 5, part: int = 80, whole: int = 100, h
     opened = asked.groupBy("key", "g", "n", "own").agg(F.count("*").alias("c"), F.min("low").alias("low")).where((F.col("g") == F.col("own")) | (F.col("c") + rest >= need)).select("key", "g")
     opened = saved(opened, "opened")
     sizes = opened.groupBy("g").agg(F.count("*").alias("m")).where("m > 1")
-    seats = opened.join(sizes, "g").join(classes.select("key", "rep"), "key").select("g", "m", "key", "rep")
+    seats = opened.withColumnRenamed("key", "short").join(sizes, "g").join(classes.select("key", "rep", F.xxhash64("key").alias("short")), "short").select("g", "m", "key", "rep")
     texts = docs.join(seats.withColumnRenamed("rep", "doc_id"), "doc_id")
     blocks = F.ceil(F.col("m") / most).cast("int")
     mine = F.pmod(F.xxhash64("key"), blocks).cast("int")
