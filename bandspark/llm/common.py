@@ -66,7 +66,7 @@ def blob(column: pa.ChunkedArray | pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return data[starts[0] : starts[-1]], starts - starts[0]
 
 
-def row_ranges(starts: np.ndarray, most: int = 1 << 21) -> Iterator[tuple[int, int]]:
+def row_ranges(starts: np.ndarray, most: int = 1 << 19) -> Iterator[tuple[int, int]]:
     """Ranges of rows of about most bytes (one row at least): what array work on bytes holds at once."""
     a = 0
     while a < len(starts) - 1:

@@ -255,7 +255,7 @@ def train(docs: DataFrame, most_long: int = 1_500_000) -> Model:
 SCHEMA = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
 
 
-def score_documents(docs: DataFrame, modulus: int = 10, shard_bytes: int = 24 << 20) -> DataFrame:
+def score_documents(docs: DataFrame, modulus: int = 10, shard_bytes: int = 16 << 20) -> DataFrame:
     """(doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score) per row of docs."""
     spark = docs.sparkSession
     docs = doc_text(docs).withColumn("held_out", held_out(modulus))
