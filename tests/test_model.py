@@ -108,5 +108,5 @@ def test_simulator_and_skew():
 def test_memory_sweep_shape(spark, small):
     rows = experiments.memory_sweep(spark, small, "w03_rangefilter", (0.5, 1.0)).collect()
     by = {(r.fraction, r.method): r for r in rows}
-    assert by[1.0, "hybrid"].seconds < by[0.5, "hybrid"].seconds < by[0.5, "sortmerge"].seconds
+    assert by[1.0, "hybrid"].seconds < min(by[0.5, "hybrid"].seconds, by[1.0, "grace"].seconds, by[1.0, "sortmerge"].seconds)
     assert by[1.0, "hybrid"].sampling_share == 0
