@@ -13,6 +13,7 @@ documents of their own; no documents give no rows.
 from __future__ import annotations
 
 import os
+import re
 import zlib
 from collections.abc import Iterator
 
@@ -27,7 +28,8 @@ from bandspark.llm.common import doc_text, saved, table
 
 CAPACITY = 2048
 END = 0
-_WORDS = 400_000  # words whose ids a worker keeps
+_SIGNED = re.compile(r"([^\W\d_]+)([.,;:!?#$%&*)]+)")
+_WORDS = 800_000  # words whose ids a worker keeps
 
 
 class Encoder:
@@ -46,17 +48,26 @@ class Encoder:
 
     def encode(self, text: str) -> bytes:
         words = text.replace("\n", " ").split(" ")
-        known = self.known
-        try:
-            return b"".join([known[w] for w in words])
-        except KeyError:
-            pass
-        if len(known) > _WORDS:
-            self.known = known = {"": b""}
-        new = list({w for w in words if w not in known})
-        for w, e in zip(new, self.tokenizer.encode_batch(new, add_special_tokens=False), strict=True):
-            known[w] = np.array(e.ids, "<u4").tobytes()
-        return b"".join([known[w] for w in words])
+        got = list(map(self.known.get, words))
+        if None in got:
+            if len(self.known) > _WORDS:
+                self.known = {"": b""}
+            self._learn({w for w, x in zip(words, got, strict=True) if x is None})
+            got = [self.known[w] if x is None else x for w, x in zip(words, got, strict=True)]
+        return b"".join(got)
+
+    def _learn(self, words: set[str]) -> None:
+        """Words of letters with signs after them take the ids of both; capitals have those of small letters."""
+        known, parts = self.known, {}
+        for w in words:
+            low = w if "\u03a3" in w else w.lower()  # a final sigma depends on what is around it
+            m = _SIGNED.fullmatch(low)
+            parts[w] = m.groups() if m else (low,)
+        new = list({x for p in parts.values() for x in p if x not in known})
+        for x, e in zip(new, self.tokenizer.encode_batch_fast(new, add_special_tokens=False), strict=True):
+            known[x] = np.array(e.ids, "<u4").tobytes()
+        for w, p in parts.items():
+            known[w] = b"".join([known[x] for x in p])
 
 
 def best_fit(lengths: np.ndarray, capacity: int) -> tuple[np.ndarray, np.ndarray]:
