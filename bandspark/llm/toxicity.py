@@ -47,11 +47,12 @@ def code(c: str) -> int:
 
 
 def trigram_counts(batch: pa.RecordBatch) -> np.ndarray:
+    out = np.zeros(N**3)
     data, _ = blob(batch["text"])
-    x = _CODE[data]
-    if len(x) < 3:
-        return np.zeros(N**3)
-    return np.bincount((x[:-2] * N + x[1:-1]) * N + x[2:], minlength=N**3).astype(np.float64)
+    for k in range(0, len(data) - 2, 1 << 19):
+        x = _CODE[data[k : k + (1 << 19) + 2]]
+        out += np.bincount((x[:-2] * N + x[1:-1]) * N + x[2:], minlength=N**3)
+    return out
 
 
 class CharModel:
@@ -121,28 +122,58 @@ def words(text: str) -> set[str]:
     return {w.strip(_STRIP) for w in set(text.lower().split())}
 
 
+# three or more signs or letters with spaces between them
+_SPACED = re.compile(r"(?<!\S)\S \S \S(?!\S)")
+
+
+class Features:
+    """Features of restored texts.
+
+    What is disguised within a word is restored once for each word that a worker meets, and whole texts are searched
+    only for letters dealt out with spaces, which is the same as to restore every text and then take its words.
+    """
+
+    def __init__(self, model: CharModel, most: int = 300_000):
+        self.restorer, self.known, self.most = Restorer(model), {}, most
+
+    def _of(self, raw: str) -> tuple[str, ...]:
+        got = self.known.get(raw)
+        if got is None:
+            if len(self.known) > self.most:
+                self.known.clear()
+            got = self.known[raw] = tuple(f for w in words(self.restorer.restore(raw)) for f in features(w))
+        return got
+
+    def of(self, text: str) -> set[str]:
+        if _SPACED.search(text):
+            text = self.restorer.restore(text)
+        known, out = self.known, set()
+        for raw in set(text.lower().split()):
+            got = known.get(raw)
+            out.update(self._of(raw) if got is None else got)
+        return out
+
+
 class Weights:
-    """Feature weights; known words keep theirs, so a text costs a look-up for each of its words."""
+    """Feature weights and the intercept."""
 
     def __init__(self, weight: dict[str, float], bias: float):
-        self.weight, self.bias, self.known = weight, bias, {}
+        self.weight, self.bias = weight, bias
+
 
-    def __getstate__(self):
-        return {"weight": self.weight, "bias": self.bias, "known": {}}
+class Scorer(Features):
+    """Probabilities of texts; of each known word only the features that have a weight are kept."""
+
+    def __init__(self, model: CharModel, weights: Weights):
+        super().__init__(model)
+        self.weight, self.bias = weights.weight, weights.bias
+
+    def _of(self, raw: str) -> tuple[str, ...]:
+        got = self.known[raw] = tuple(f for f in super()._of(raw) if f in self.weight)
+        return got
 
     def score(self, text: str) -> float:
-        found: set[str] = set()
-        known, weight = self.known, self.weight
-        for w in words(text):
-            got = known.get(w)
-            if got is None:
-                got = tuple(f for f in features(w) if f in weight)
-                if len(known) > 300_000:
-                    known.clear()
-                known[w] = got
-            if got:
-                found.update(got)
-        s = self.bias + sum(weight[f] for f in found)
+        s = self.bias + sum(self.weight[f] for f in self.of(text))
         return float(1 / (1 + np.exp(-np.clip(s, -40, 40))))
 
 
@@ -177,9 +208,9 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", folds: int =
     sample = saved(docs.join(F.broadcast(saved(chosen, "sample")), "doc_id"), "labelled")  # at most max_labelled ids
 
     def listed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        restorer = Restorer(shared.value)
+        each = Features(shared.value)
         for b in batches:
-            found = [sorted({f for w in words(restorer.restore(t)) for f in features(w)}) for t in b["text"].to_pylist()]
+            found = [sorted(each.of(t)) for t in b["text"].to_pylist()]
             yield pa.RecordBatch.from_arrays([b["y"], pa.array(found, pa.list_(pa.string()))], ["y", "f"])
 
     found = saved(sample.select("y", "text").repartition(64).mapInArrow(listed, "y int, f array<string>"), "features")
@@ -210,10 +241,9 @@ def score_toxicity(docs: DataFrame, labels: DataFrame, label: str = "toxic", fol
     scorer = docs.sparkSession.sparkContext.broadcast(train(docs, labels, label, folds, **options))
 
     def scored(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        model, weights = scorer.value
-        restorer = Restorer(model)
+        each = Scorer(*scorer.value)
         for b in batches:
-            s = np.array([weights.score(restorer.restore(t)) for t in b["text"].to_pylist()])
+            s = np.array([each.score(t) for t in b["text"].to_pylist()])
             yield pa.RecordBatch.from_arrays([b["doc_id"], b["held_out"], pa.array(s, pa.float64()), pa.array((s >= threshold).astype(np.int32))], ["doc_id", "held_out", "score", "predicted"])
 
     return docs.withColumn("held_out", held_out(folds)).select("doc_id", "held_out", "text").mapInArrow(scored, "doc_id long, held_out boolean, score double, predicted int")
@@ -224,10 +254,9 @@ def without_toxic(docs: DataFrame, labels: DataFrame, threshold: float = 0.5, **
     scorer = docs.sparkSession.sparkContext.broadcast(train(doc_text(docs), labels, **options))
 
     def kept(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        model, weights = scorer.value
-        restorer = Restorer(model)
+        each = Scorer(*scorer.value)
         for b in batches:
-            yield b.filter(pa.array([weights.score(restorer.restore(t or "")) < threshold for t in b["text"].to_pylist()], pa.bool_()))
+            yield b.filter(pa.array([each.score(t or "") < threshold for t in b["text"].to_pylist()], pa.bool_()))
 
     return docs.mapInArrow(kept, docs.schema)
 
