@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from bandspark.llm.common import blob, doc_text, table, words_at
+from bandspark.llm.common import blob, doc_text, small_batches, table, words_at
 
 Q = 8
 _SPACE = np.zeros(256, bool)
@@ -195,7 +195,7 @@ def leaks(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
 
         def find(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
             index = shared.value
-            for b in batches:
+            for b in small_batches(batches):
                 ids = b["doc_id"].to_pylist()
                 raw, raw_starts = blob(b["text"])
                 data, starts, place = normal(raw, raw_starts)
@@ -221,7 +221,7 @@ def decontaminated(docs: DataFrame, benchmark: DataFrame, **options) -> DataFram
         shared = docs.sparkSession.sparkContext.broadcast(index)
 
         def clean(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
-            for b in batches:
+            for b in small_batches(batches):
                 data, starts, _ = normal(*blob(b["text"]))
                 keep = np.ones(b.num_rows, bool)
                 keep[[r for r, *_ in shared.value.search(data, starts)]] = False

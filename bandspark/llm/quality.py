@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from bandspark.llm.common import blob, doc_text, held_out, saved, summed, table
+from bandspark.llm.common import blob, doc_text, held_out, saved, small_batches, summed, table
 
 CLASSES = ("lower", "upper", "digit", "space", "newline", "stop", "comma", "mark", "bar", "symbol", "quote", "other")
 STATISTICS = (*CLASSES, "log_bytes", "log_words", "word_length", "distinct_words", "distinct_lines", "line_length", "marked_words", "capital_words", "repeated_word")
@@ -158,7 +158,7 @@ def score_quality(docs: DataFrame, labels: DataFrame, label: str = "quality", fo
     """(doc_id, held_out, score, predicted) per row of docs; fold 0 is never learnt from."""
 
     def measured(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in small_batches(batches, most=1 << 20):
             x = statistics(b["text"])
             yield pa.RecordBatch.from_arrays([b["doc_id"], pa.array([r.tobytes() for r in x], pa.binary())], ["doc_id", "x"])
 
