@@ -12,10 +12,13 @@ documents of their own; no documents give no rows.
 
 from __future__ import annotations
 
+import json
 import os
 import re
 import zlib
 from collections.abc import Iterator
+from functools import lru_cache
+from itertools import groupby
 
 import numpy as np
 import pandas as pd
@@ -28,15 +31,20 @@ from bandspark.llm.common import doc_text, saved, table
 
 CAPACITY = 2048
 END = 0
-_SIGNED = re.compile(r"([^\W\d_]+)([.,;:!?#$%&*)]+)")
-_WORDS = 800_000  # words whose ids a worker keeps
+# What the fast way reads: visible ASCII, white space, Western letters of one code point and dashes and quotes; none of it changes by composition.
+_PLAIN = re.compile("[\\t-\\r -~\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff\u2010-\u2027]*")
+_SPLIT = re.compile("'s|'t|'re|'ve|'m|'ll|'d|[a-z\u00df-\u00f6\u00f8-\u00ff]+|[0-9]|[^\\sa-z0-9\u00df-\u00f6\u00f8-\u00ff]+")  # fixed values: the vocabulary's own rule
+_RULE = json.dumps(r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+")
+_SPACE = re.compile("[ \n]")
 
 
 class Encoder:
-    """Ids of whole texts as little-endian bytes.
+    """Ids of whole texts as little-endian numbers, as the tokenizer file gives them.
 
-    No token of the vocabulary crosses a space or a line end, so ids of words between them, each encoded once and then looked up,
-    are the ids of the text.
+    No token crosses a space or a line end.  Words of plain signs are split by the vocabulary's rule, each part ends in one
+    space that stands for the end of a word, and parts are merged by rank, which is the same as by the list of
+    merges where each merge makes the next id.  Any other word, or one that may hold a special token, goes
+    through the tokenizer, as does everything if the file has merges of another kind.  Nothing is kept between texts.
     """
 
     def __init__(self, path: str):
@@ -44,30 +52,44 @@ class Encoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.known: dict[str, bytes] = {"": b""}
-
-    def encode(self, text: str) -> bytes:
-        words = text.replace("\n", " ").split(" ")
-        got = list(map(self.known.get, words))
-        if None in got:
-            if len(self.known) > _WORDS:
-                self.known = {"": b""}
-            self._learn({w for w, x in zip(words, got, strict=True) if x is None})
-            got = [self.known[w] if x is None else x for w, x in zip(words, got, strict=True)]
-        return b"".join(got)
-
-    def _learn(self, words: set[str]) -> None:
-        """Words of letters with signs after them take the ids of both; capitals have those of small letters."""
-        known, parts = self.known, {}
-        for w in words:
-            low = w if "\u03a3" in w else w.lower()  # a final sigma depends on what is around it
-            m = _SIGNED.fullmatch(low)
-            parts[w] = m.groups() if m else (low,)
-        new = list({x for p in parts.values() for x in p if x not in known})
-        for x, e in zip(new, self.tokenizer.encode_batch_fast(new, add_special_tokens=False), strict=True):
-            known[x] = np.array(e.ids, "<u4").tobytes()
-        for w, p in parts.items():
-            known[w] = b"".join([known[x] for x in p])
+        with open(path, encoding="utf-8") as f:
+            self.merger = self._by_rank(json.load(f))
+
+    @staticmethod
+    def _by_rank(spec: dict):
+        import tiktoken
+
+        model = spec["model"]
+        vocab, mark = model.get("vocab"), model.get("end_of_word_suffix")
+        merges = ["".join(m) if isinstance(m, list) else m.replace(" ", "") for m in model.get("merges", [])]
+        if model["type"] != "BPE" or mark != "</w>" or _RULE not in json.dumps(spec["pre_tokenizer"]) or any(vocab.get(m) != 512 + k for k, m in enumerate(merges)):
+            return None
+        shown = [*range(33, 127), *range(161, 173), *range(174, 256)]  # bytes that the file writes as themselves
+        byte = {chr(b): b for b in shown} | {chr(256 + k): b for k, b in enumerate(sorted(set(range(256)) - set(shown)))}
+        special = {t["content"] for t in spec["added_tokens"]}
+        ranks = {bytes(byte[c] for c in t.removesuffix(mark)) + b" " * t.endswith(mark): k for t, k in vocab.items() if t not in special}
+        return tiktoken.Encoding("words", pat_str="[^ ]+ ", mergeable_ranks=ranks, special_tokens={})
+
+    def encode(self, text: str) -> np.ndarray:
+        if self.merger is None:
+            return self._others(text)
+        if _PLAIN.fullmatch(text) and "<|" not in text:
+            return self._plain(text)
+        each = groupby(_SPACE.split(text), lambda w: "<|" not in w and _PLAIN.fullmatch(w) is not None)
+        return np.concatenate([(self._plain if plain else self._others)(" ".join(ws)) for plain, ws in each])
+
+    def _plain(self, text: str) -> np.ndarray:
+        parts = _SPLIT.findall(text.lower())
+        return self.merger.encode_to_numpy(" ".join(parts) + " ", disallowed_special=()) if parts else np.zeros(0, "<u4")
+
+    def _others(self, text: str) -> np.ndarray:
+        return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4")
+
+
+@lru_cache(maxsize=1)
+def encoder(path: str) -> Encoder:
+    """One for all tasks of a worker."""
+    return Encoder(path)
 
 
 def best_fit(lengths: np.ndarray, capacity: int) -> tuple[np.ndarray, np.ndarray]:
@@ -105,12 +127,12 @@ def pack(docs: DataFrame, tokenizer_path: str, capacity: int = CAPACITY, slack:
     """(doc_id, piece, start, length, ids_crc32, sequence_id, offset) per piece."""
 
     def local(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = Encoder(tokenizer_path)
+        encode = encoder(tokenizer_path).encode
         end = np.array([END], "<u4").tobytes()
         ids, pieces, starts, lengths, sums = [], [], [], [], []
         for b in batches:
             for doc, text in zip(b["doc_id"].to_pylist(), b["text"].to_pylist(), strict=True):
-                raw = encoder.encode(text) + end
+                raw = encode(text).tobytes() + end
                 for k in range(0, len(raw), 4 * capacity):
                     part = raw[k : k + 4 * capacity]
                     ids.append(doc)

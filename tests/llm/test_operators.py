@@ -168,6 +168,22 @@ def test_restoring_disguised_words(spark, small):
 # packing
 
 
+def test_encoder_gives_the_tokenizers_ids(spark, small):
+    from bandspark import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    path = str(_tokenizer_assets.path("word_bpe_49k.json"))
+    tokenizer, encoder = Tokenizer.from_file(path), packing.Encoder(path)
+    assert encoder.merger is not None
+    rng = random.Random(4)
+    bits = [*"abcdeTHISRE'’\"!?.,;:-_*#<|>0123 \n\t\r\x0b\x00\x1c\x85\xa0", "é", "É", "ß", "ẞ", "Σ", "ς", "İ", "K", "e\u0301", "\u0301", "½", "²", "ª", "µ", "×", "÷", "…", "–", "中", "🙂", "<|endoftext|>", "<|ENDOFTEXT|>", "'ll", "'RE", "the", "ing"]
+    texts = ["".join(rng.choices(bits, k=rng.randrange(40))) for _ in range(4000)]
+    texts += ["", "a" * 5000, "th" * 3000 + " é", "!?" * 2000, "".join(rng.choices("etaoinshr", k=3000)), " \n\t"]
+    texts += [r.text for r in documents(spark, small).select("text").collect()]
+    for t in texts:
+        assert encoder.encode(t).tolist() == tokenizer.encode(t, add_special_tokens=False).ids, t
+
+
 def test_packing(spark, small):
     from bandspark import _tokenizer_assets
     from tokenizers import Tokenizer
