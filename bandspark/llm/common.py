@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
+import ctypes
+import functools
 import tempfile
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -82,6 +84,20 @@ def small_batches(batches: Iterator[pa.RecordBatch], column: str = "text", most:
             yield b.slice(x, y - x)
 
 
+def tidy(make: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """make, after whose last batch the worker gives back what it no longer holds: Spark keeps workers for the stages that follow."""
+
+    @functools.wraps(make)
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        yield from make(batches)
+        pa.default_memory_pool().release_unused()
+        libc = ctypes.CDLL(None)
+        if hasattr(libc, "malloc_trim"):
+            libc.malloc_trim(0)
+
+    return run
+
+
 def words_at(data: np.ndarray, spare: int = 128) -> np.ndarray:
     """The eight bytes from each place as one big-endian number; zeros follow the end."""
     padded = np.concatenate([data, np.zeros(spare + 8, np.uint8)])

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from bandspark.llm.common import blob, doc_text, small_batches, table, words_at
+from bandspark.llm.common import blob, doc_text, small_batches, table, tidy, words_at
 
 Q = 8
 _SPACE = np.zeros(256, bool)
@@ -209,7 +209,7 @@ def leaks(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
                     kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32())
                     yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], [x.split()[0] for x in HITS.split(", ")])
 
-        part = docs.mapInArrow(find, HITS)
+        part = docs.mapInArrow(tidy(find), HITS)
         out = part if out is None else out.unionByName(part)
     return out
 
@@ -227,7 +227,7 @@ def decontaminated(docs: DataFrame, benchmark: DataFrame, **options) -> DataFram
                 keep[[r for r, *_ in shared.value.search(data, starts)]] = False
                 yield b.filter(pa.array(keep))
 
-        out = out.mapInArrow(clean, docs.schema)
+        out = out.mapInArrow(tidy(clean), docs.schema)
     return out
 
 

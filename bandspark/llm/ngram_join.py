@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from bandspark.llm.common import blob, components, doc_text, row_ranges, saved, small_batches, table
+from bandspark.llm.common import blob, components, doc_text, row_ranges, saved, small_batches, table, tidy
 
 _SPACE = np.zeros(256, bool)
 _SPACE[[9, 10, 11, 12, 13, 32]] = True
@@ -148,7 +148,7 @@ def _prefixes(docs: DataFrame, width: int, part: int, whole: int, hot: np.ndarra
             flat = pa.array(np.concatenate(first).view(np.int64) if first else np.zeros(0, np.int64))
             yield pa.RecordBatch.from_arrays([b["doc_id"], pa.array(np.diff(starts).astype(np.int32)), pa.array([_key(t) for t in sets], pa.binary()), pa.ListArray.from_arrays(pa.array(at), flat)], ["doc_id", "n", "key", "prefix"])
 
-    return docs.mapInArrow(make, PREFIXES)
+    return docs.mapInArrow(tidy(make), PREFIXES)
 
 
 def _first_tokens(docs: DataFrame, width: int, part: int, whole: int) -> DataFrame:
@@ -162,7 +162,7 @@ def _first_tokens(docs: DataFrame, width: int, part: int, whole: int) -> DataFra
             at = np.repeat(starts[:-1] - (np.cumsum(m) - m), m) + np.arange(m.sum())
             yield pa.RecordBatch.from_arrays([pa.array(tokens[at].view(np.int64))], ["token"])
 
-    return docs.select("text").mapInArrow(make, "token long")
+    return docs.select("text").mapInArrow(tidy(make), "token long")
 
 
 def _links(sets: list[np.ndarray], names: np.ndarray, part: int, whole: int) -> list[tuple[int, int]]:

@@ -27,7 +27,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from bandspark.llm.common import doc_text, saved, table
+from bandspark.llm.common import doc_text, saved, table, tidy
 
 CAPACITY = 2048
 END = 0
@@ -147,7 +147,7 @@ def pack(docs: DataFrame, tokenizer_path: str, capacity: int = CAPACITY, slack:
         out = pa.table([pa.array(ids, pa.int64()), pa.array(pieces, pa.int32()), *(pa.array(x, pa.int64()) for x in (starts, lengths, sums, bins, at))], names=[x.split()[0] for x in PLACED.split(", ")])
         yield from out.to_batches(max_chunksize=10_000)
 
-    placed = saved(doc_text(docs).mapInArrow(local, PLACED), "placed")
+    placed = saved(doc_text(docs).mapInArrow(tidy(local), PLACED), "placed")
     bins = placed.groupBy("bin").agg(F.sum("length").alias("fill"))
     bins = bins.where(F.col("fill") < capacity - slack).withColumn("task", F.shiftright("bin", 32))
 

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from bandspark.llm.common import blob, doc_text, held_out, saved, summed, table
+from bandspark.llm.common import blob, doc_text, held_out, saved, summed, table, tidy
 
 # fixed values: the letters that a sign may stand for
 STANDS_FOR = {"0": "o", "1": "il", "2": "z", "3": "e", "4": "a", "5": "s", "6": "g", "7": "t", "8": "b", "9": "g", "@": "a", "$": "s", "!": "i", "|": "il", "+": "t", "(": "c", "€": "e"}
@@ -213,7 +213,7 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", folds: int =
             found = [sorted(each.of(t)) for t in b["text"].to_pylist()]
             yield pa.RecordBatch.from_arrays([b["y"], pa.array(found, pa.list_(pa.string()))], ["y", "f"])
 
-    found = saved(sample.select("y", "text").repartition(64).mapInArrow(listed, "y int, f array<string>"), "features")
+    found = saved(sample.select("y", "text").repartition(64).mapInArrow(tidy(listed), "y int, f array<string>"), "features")
     n, good = found.agg(F.count("*"), F.sum("y")).first()
     if not n or not 0 < good < n:
         return model, Weights({}, -40.0 if not n else float(np.log((good + 0.5) / (n - good + 0.5))))
@@ -230,7 +230,7 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", folds: int =
         for b in batches:
             yield pa.RecordBatch.from_arrays([b["y"], pa.array([[table_.value[f] for f in fs if f in table_.value] for fs in b["f"].to_pylist()], pa.list_(pa.int32()))], ["y", "f"])
 
-    rows = found.mapInArrow(numbered, "y int, f array<int>").collect()
+    rows = found.mapInArrow(tidy(numbered), "y int, f array<int>").collect()
     w, b = logistic([list(r[1]) for r in rows], np.array([r[0] for r in rows], float), len(names))
     return model, Weights({f: float(x) for f, x in zip(names, w, strict=True) if x > 0.01}, b)
 
@@ -246,7 +246,7 @@ def score_toxicity(docs: DataFrame, labels: DataFrame, label: str = "toxic", fol
             s = np.array([each.score(t) for t in b["text"].to_pylist()])
             yield pa.RecordBatch.from_arrays([b["doc_id"], b["held_out"], pa.array(s, pa.float64()), pa.array((s >= threshold).astype(np.int32))], ["doc_id", "held_out", "score", "predicted"])
 
-    return docs.withColumn("held_out", held_out(folds)).select("doc_id", "held_out", "text").mapInArrow(scored, "doc_id long, held_out boolean, score double, predicted int")
+    return docs.withColumn("held_out", held_out(folds)).select("doc_id", "held_out", "text").mapInArrow(tidy(scored), "doc_id long, held_out boolean, score double, predicted int")
 
 
 def without_toxic(docs: DataFrame, labels: DataFrame, threshold: float = 0.5, **options) -> DataFrame:
@@ -258,7 +258,7 @@ def without_toxic(docs: DataFrame, labels: DataFrame, threshold: float = 0.5, **
         for b in batches:
             yield b.filter(pa.array([each.score(t or "") < threshold for t in b["text"].to_pylist()], pa.bool_()))
 
-    return docs.mapInArrow(kept, docs.schema)
+    return docs.mapInArrow(tidy(kept), docs.schema)
 
 
 def restored(docs: DataFrame, model: CharModel) -> DataFrame:
@@ -270,7 +270,7 @@ def restored(docs: DataFrame, model: CharModel) -> DataFrame:
         for b in batches:
             yield pa.RecordBatch.from_arrays([b["doc_id"], b["text"], pa.array([restorer.restore(t) for t in b["text"].to_pylist()], pa.string())], ["doc_id", "text", "restored"])
 
-    return doc_text(docs).mapInArrow(make, "doc_id long, text string, restored string")
+    return doc_text(docs).mapInArrow(tidy(make), "doc_id long, text string, restored string")
 
 
 def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
