@@ -314,6 +314,20 @@ def test_ngram_join_odd(spark):
     assert kept.columns == df.columns and {r.doc_id for r in kept.collect()} == {None, 1}
 
 
+def test_ngram_join_finds_a_copy_plus_a_common_passage(spark):
+    rng = random.Random(11)
+    text = lambda n: " ".join(f"u{rng.randrange(1 << 40)}" for _ in range(n))
+    rows = []
+    for k in range(150):  # of three-word shingles: 90 in the copy, 100 with the passage, 90 of them shared
+        passage, copy = text(12), text(88)
+        copy += " " + " ".join(passage.split()[:4])
+        rows += [(100 * k, copy), (100 * k + 1, copy + " " + " ".join(passage.split()[4:]) + " " + text(2))]
+        rows += [(100 * k + 2 + j, text(60) + " " + passage + " " + text(60)) for j in range(10)]
+    want = {i: i - i % 100 if i % 100 < 2 else i for i, _ in rows}
+    assert all(len(t.split()) in (92, 102, 132) for _, t in rows)
+    assert {r.doc_id: r.component_id for r in ngram_join.similar(frame(spark, rows), 3, 90).collect()} == want
+
+
 # chat
 
 
