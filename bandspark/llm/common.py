@@ -108,27 +108,25 @@ def summed(df: DataFrame, make, size: int) -> np.ndarray:
     return sum((np.frombuffer(r[0], np.float64) for r in parts), np.zeros(size))
 
 
-def components(links: DataFrame, name: str = "components", most_rounds: int = 60) -> DataFrame:
+def components(links: DataFrame, name: str = "components") -> DataFrame:
     """(id, component_id) for every id of links(a, b): the smallest id that links reach.
 
-    Rounds of large-star and small-star over a table of edges, each round written to the shared
-    folder; the number of rounds grows with the logarithm of the longest chain.  No group of
-    edges is ever gathered in one task: each round is joins and min() with map-side combination.
+    Each round hooks every id with a smaller neighbour to the least of them, follows the hooks to the roots of their trees
+    by pointer jumps, and goes on with the links between roots.  An id that is not hooked in a round either is alone, or has taken in
+    a neighbour, or gets a smaller neighbour and is hooked in the next, so two rounds at least halve the roots that still
+    have links; rounds end when no link is left.  Each round is joins and min() with map-side combination.
     """
     edges = saved(links.selectExpr("greatest(a, b) AS a", "least(a, b) AS b").where("a <> b").distinct(), name)
-    nodes = edges.selectExpr("a AS id").union(edges.selectExpr("b AS id")).distinct()
-    labels = saved(
-        nodes.join(edges.groupBy(F.col("a").alias("id")).agg(F.min("b").alias("m")), "id", "left").select("id", F.coalesce("m", "id").alias("label")), name
-    )
-    both = edges.selectExpr("a AS x", "b AS y").union(edges.selectExpr("b AS x", "a AS y"))
-    for _ in range(most_rounds):
-        near = both.join(labels.selectExpr("id AS x", "label"), "x").groupBy(F.col("y").alias("id")).agg(F.min("label").alias("n"))
-        step = labels.join(near, "id", "left").select("id", "label", F.least("label", F.coalesce("n", "label")).alias("m"))
-        jump = step.join(step.selectExpr("id AS m", "m AS up"), "m", "left").select("id", F.col("label").alias("old"), F.least("m", F.coalesce("up", "m")).alias("label"))
-        done = saved(jump, name)
-        labels = done.select("id", "label")
-        if not done.where("old <> label").limit(1).count():
-            break
-    else:
-        raise RuntimeError("component labels did not settle")
+    labels = edges.selectExpr("a AS id").union(edges.selectExpr("b AS id")).distinct().selectExpr("id", "id AS label")
+    while edges.limit(1).count():
+        tree = saved(edges.groupBy("a").agg(F.min("b").alias("up")), name)
+        while True:
+            jump = tree.join(tree.selectExpr("a AS up", "up AS higher"), "up", "left").selectExpr("a", "coalesce(higher, up) AS up", "higher IS NOT NULL AS moved")
+            jump = saved(jump, name)
+            tree = jump.select("a", "up")
+            if not jump.where("moved").limit(1).count():
+                break
+        labels = saved(labels.join(tree.selectExpr("a AS label", "up"), "label", "left").selectExpr("id", "coalesce(up, label) AS label"), name)
+        ends = edges.join(tree, "a").selectExpr("up AS x", "b").join(tree.selectExpr("a AS b", "up AS y"), "b", "left").selectExpr("x", "coalesce(y, b) AS y")
+        edges = saved(ends.where("x <> y").selectExpr("greatest(x, y) AS a", "least(x, y) AS b").distinct(), name)
     return labels.select("id", F.col("label").alias("component_id"))

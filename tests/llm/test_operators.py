@@ -12,6 +12,7 @@ import pandas as pd
 import pytest
 
 from bandspark.llm import ann, chat, decontamination, ngram_join, packing, pii, ppm, quality, suffix_dedup, toxicity
+from bandspark.llm.common import components
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long, spans string, key int"
 LOW = re.compile("[A-Z]+")
@@ -328,6 +329,14 @@ def test_ngram_join_finds_a_copy_plus_a_common_passage(spark):
     assert {r.doc_id: r.component_id for r in ngram_join.similar(frame(spark, rows), 3, 90).collect()} == want
 
 
+def test_components_of_long_chains(spark):
+    ids = list(range(600))
+    random.Random(3).shuffle(ids)
+    rows = [*zip(ids, ids[1:], strict=False), *((1000 + k, 2000 + j) for k in range(3) for j in range(40)), (7, 7), (5000, 5000)]
+    got = {r.id: r.component_id for r in components(spark.createDataFrame(rows, "a long, b long")).collect()}
+    assert got == {**dict.fromkeys(ids, 0), **dict.fromkeys([1000, 1001, 1002, *range(2000, 2040)], 1000)}
+
+
 # chat
 
 
