@@ -8,15 +8,15 @@ Two documents link when the Jaccard similarity of their shingle sets is at least
    their number is bounded by the choice of ``hot``, and any order gives the same links.
 3. Classes that share their most frequent prefix token form a group.  The matrix holds, for each token of a group's union, the group and its range of
    sizes.  A class opens the groups whose union shares enough of its prefix for the needed overlap, and whose sizes can reach it.
-4. An opened group's task holds the sets of its members and of the classes that opened it, and finds links by a search over posting
-   lists that leaves out classes already connected; a group of more than ``most`` rows is dealt into blocks, and pairs of
-   blocks are searched, each by a task of its own.
+4. An opened group's task holds the sets of its members and of the classes that opened it, and finds all their links by posting lists
+   and products of matrices; a group of more than ``most`` rows is dealt into blocks, and pairs of
+   blocks are searched, each by a task of its own.  A task gives the number of links of each class, and those links that connect it.
 5. Components of the links name each document's cluster.
 
-A pair is looked at in one group only.  Every link is between stored sets, so no false links come from the filters.
+A pair counts in the smallest group that both have opened.  Every link is between stored sets, so no false links come from the filters.
 
-Cases: null, empty and wordless texts have no shingles and link with nothing; rows that share a doc_id are one node; null ids
-get their size and no component; no documents give no rows.
+Cases: null, empty and wordless texts have no shingles and link with nothing; rows that share a doc_id are one node, and an id with several texts
+counts as a link of each text that is similar; null ids get their size and neither component nor links; no documents give no rows.
 """
 
 from __future__ import annotations
@@ -165,46 +165,80 @@ def _first_tokens(docs: DataFrame, width: int, part: int, whole: int) -> DataFra
     return docs.select("text").mapInArrow(make, "token long")
 
 
-def _links(sets: list[np.ndarray], names: np.ndarray, part: int, whole: int) -> list[tuple[int, int]]:
-    """Links that connect the classes as all links would: a search from class to class over posting lists."""
+def _overlaps(sets: list[np.ndarray], rows: int) -> Iterator[tuple[int, np.ndarray]]:
+    """(x, both): how many tokens set x, x + 1, ... of the first rows sets shares with every set, some rows at a time."""
+    m = len(sets)
+    token, number = np.unique(np.concatenate(sets), return_inverse=True)
+    own = np.repeat(np.arange(m), [len(s) for s in sets])
+    size = np.bincount(number, minlength=len(token))
+    many = size > max(64, m // 16)  # tokens of many sets go through a matrix product, others through posting lists
+    wide = many[number]
+    dense = np.zeros((int(many.sum()), m), bool)
+    dense[(np.cumsum(many) - 1)[number[wide]], own[wide]] = True
+    keep = ~wide & (size[number] > 1)
+    number, own = number[keep], own[keep]
+    post = own[np.argsort(number, kind="stable")]
+    count = np.bincount(number, minlength=len(token))
+    at = np.cumsum(count) - count
+    mine = np.searchsorted(own, np.arange(m + 1))
+    work = np.concatenate([[0], np.cumsum(count[number])])[mine] + np.arange(m + 1) * m  # of the rows before each
+    x = 0
+    while x < rows:
+        y = min(rows, max(x + 1, int(np.searchsorted(work, work[x] + (1 << 21), "right")) - 1))
+        t, o = number[mine[x] : mine[y]], own[mine[x] : mine[y]] - x
+        n = count[t]
+        index = np.repeat(at[t] - (np.cumsum(n) - n), n) + np.arange(n.sum())
+        both = np.bincount(np.repeat(o, n) * m + post[index], minlength=(y - x) * m).reshape(y - x, m)
+        for k in range(0, len(dense), 256):
+            part = dense[k : k + 256].astype(np.float32)
+            both += (part[:, x:y].T @ part).astype(np.int64)
+        yield x, both
+        x = y
+
+
+def _links(sets: list[np.ndarray], part: int, whole: int, weight: np.ndarray, below: list[np.ndarray], rows: int | None = None) -> tuple[list[tuple[int, int]], np.ndarray]:
+    """Links that connect the sets as all links would, and for each set the weight of all sets that link with it.
+
+    Pairs that share a number in below belong to another group and are left out.  With rows, only pairs of one
+    of the first rows sets and one of the others are looked at.
+    """
     m = len(sets)
     n = np.array([len(s) for s in sets])
+    linked = np.zeros(m, np.int64)
     if m < 2:
-        return []
-    flat = np.concatenate(sets)
-    token, number = np.unique(flat, return_inverse=True)
-    owner = np.repeat(np.arange(m), n)
-    shared = np.bincount(number, minlength=len(token)) > 1
-    keep = shared[number]
-    number, own = number[keep], owner[keep]
-    by_token = np.argsort(number, kind="stable")
-    post = own[by_token]
-    at = np.concatenate([[0], np.cumsum(np.bincount(number, minlength=len(token)))])
-    mine = np.concatenate([[0], np.cumsum(np.bincount(own, minlength=m))])
-    left = np.ones(m, bool)
-    out = []
-    for seed in range(m):
-        if not left[seed]:
-            continue
-        left[seed] = False
-        queue = [seed]
-        while queue and left.any():
-            x = queue.pop()
-            mine_x = number[mine[x] : mine[x + 1]]
-            if not len(mine_x):
-                continue
-            size = at[mine_x + 1] - at[mine_x]
-            index = np.repeat(at[mine_x] - (np.cumsum(size) - size), size) + np.arange(size.sum())
-            both = np.bincount(post[index], minlength=m)
-            hit = np.flatnonzero(left & (whole * both >= part * (n + n[x] - both)))
-            left[hit] = False
-            out += [(int(names[x]), int(names[y])) for y in hit]
-            queue += hit.tolist()
-    return out
+        return [], linked
+    label, out = np.arange(m), []
+    group, number = np.unique(np.concatenate(below), return_inverse=True)
+    many = np.array([len(b) for b in below])
+    first = np.cumsum(many) - many
+    known = np.sort(number * m + np.repeat(np.arange(m), many))
+    for x, both in _overlaps(sets, m if rows is None else rows):
+        a, b = np.nonzero((whole * both >= part * (n + n[x : x + len(both), None] - both)) & (both > 0))
+        a += x
+        a, b = (a[keep], b[keep]) if (keep := b > a if rows is None else b >= rows).any() else (a[:0], b[:0])
+        apart = np.ones(len(a), bool)
+        for k in range(0, len(a) if len(known) else 0, 1 << 14):
+            p, q = a[k : k + (1 << 14)], b[k : k + (1 << 14)]
+            c = many[p]
+            code = number[np.repeat(first[p] - (np.cumsum(c) - c), c) + np.arange(c.sum())] * m + np.repeat(q, c)
+            met = known[np.minimum(np.searchsorted(known, code), len(known) - 1)] == code
+            apart[k + np.repeat(np.arange(len(p)), c)[met]] = False
+        a, b = a[apart], b[apart]
+        np.add.at(linked, a, weight[b])
+        np.add.at(linked, b, weight[a])
+        ends = np.flatnonzero(np.diff(a, append=-1)) + 1
+        for start, end in zip(np.append(0, ends[:-1]).tolist(), ends.tolist(), strict=True) if len(a) else ():
+            one, far = a[start], b[start:end]
+            far = far[label[far] != label[one]]
+            if len(far):
+                new, at = np.unique(label[far], return_index=True)
+                out += [(int(one), int(y)) for y in far[at]]
+                label[np.isin(label, new)] = label[one]
+    return out, linked
 
 
 def similar(docs: DataFrame, width: int = 5, part: int = 80, whole: int = 100, hot: int = 64, most: int = 8192) -> DataFrame:
-    """(doc_id, n_shingles, component_id, links) per row of docs; links counts the class's links that the search kept."""
+    """(doc_id, n_shingles, component_id, links) per row of docs; links counts the other ids whose texts are similar enough."""
     spark, docs = docs.sparkSession, doc_text(docs)
     # tokens that would crowd a bucket, looked for in prefixes of twice the length, as those that move away let others in
     size = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
@@ -230,12 +264,15 @@ def similar(docs: DataFrame, width: int = 5, part: int = 80, whole: int = 100, h
     opened = asked.groupBy("key", "g", "n", "own").agg(F.count("*").alias("c"), F.min("low").alias("low"), F.max("high").alias("high")).where((F.col("g") == F.col("own")) | enough).select("key", "g")
     opened = saved(opened, "opened")
     sizes = opened.groupBy("g").agg(F.count("*").alias("m")).where("m > 1")
-    seats = opened.withColumnRenamed("key", "short").join(sizes, "g").join(classes.select("key", "rep", F.xxhash64("key").alias("short")), "short").select("g", "m", "key", "rep")
+    copies = saved(rows.where("n > 0 AND doc_id IS NOT NULL").select("key", "doc_id").distinct().groupBy("key").agg(F.count("*").alias("copies")), "copies")
+    every = opened.join(sizes, "g").groupBy("key").agg(F.collect_list("g").alias("groups")).withColumnRenamed("key", "short")
+    named = classes.select("key", "rep", F.xxhash64("key").alias("short")).join(copies, "key").join(every, "short")
+    seats = named.select(F.explode("groups").alias("g"), "groups", "key", "rep", "copies").join(sizes, "g").withColumn("below", F.filter("groups", lambda x: x < F.col("g"))).drop("groups")
     texts = docs.join(seats.withColumnRenamed("rep", "doc_id"), "doc_id")
     blocks = F.ceil(F.col("m") / most).cast("int")
     mine = F.pmod(F.xxhash64("key"), blocks).cast("int")
     other = F.sequence(F.lit(0), blocks - 1)
-    dealt = texts.withColumn("mine", mine).withColumn("other", F.explode(other)).select("g", F.least("mine", "other").alias("x"), F.greatest("mine", "other").alias("y"), "mine", "key", "doc_id", "text")
+    dealt = texts.withColumn("mine", mine).withColumn("other", F.explode(other)).select("g", F.least("mine", "other").alias("x"), F.greatest("mine", "other").alias("y"), "mine", "key", "copies", "below", "doc_id", "text")
 
     def find(t: pa.Table) -> pa.Table:
         tokens, starts = shingle_sets(t["text"], width)
@@ -246,18 +283,31 @@ def similar(docs: DataFrame, width: int = 5, part: int = 80, whole: int = 100, h
             if keys[k] not in seen and _key(s) == keys[k]:
                 seen.add(keys[k])
                 pick.append(k)
-        found = _links([tokens[starts[k] : starts[k + 1]] for k in pick], t["doc_id"].to_numpy()[pick], part, whole)
-        return pa.table({"a": pa.array([a for a, _ in found], pa.int64()), "b": pa.array([b for _, b in found], pa.int64())})
-
-    links = saved(dealt.groupBy("g", "x", "y").applyInArrow(find, "a long, b long").distinct(), "links")
-    ids = rows.join(classes.select("key", "rep"), "key", "left").select("doc_id", "n", "rep")
+        x, y = t["x"][0].as_py(), t["y"][0].as_py()
+        mine, rows = t["mine"].to_numpy(), None
+        if x < y:  # a pair of blocks: pairs within one of them are another task's
+            pick.sort(key=lambda k: mine[k] != x)
+            rows = int((mine[pick] == x).sum())
+        weight, below = t["copies"].to_numpy()[pick], t["below"].to_pylist()
+        links, linked = _links([tokens[starts[k] : starts[k + 1]] for k in pick], part, whole, weight, [np.array(below[k], np.int64) for k in pick], rows)
+        ids, some = t["doc_id"].to_numpy()[pick], np.flatnonzero(linked)
+        none = lambda n, kind: pa.nulls(n, kind)
+        a, b = np.array(links, np.int64).reshape(-1, 2).T
+        return pa.table({
+            "a": pa.chunked_array([pa.array(ids[a], pa.int64()), none(len(some), pa.int64())]), "b": pa.chunked_array([pa.array(ids[b], pa.int64()), none(len(some), pa.int64())]),
+            "key": pa.chunked_array([none(len(a), pa.binary()), pa.array([keys[pick[k]] for k in some], pa.binary())]), "n": pa.chunked_array([none(len(a), pa.int64()), pa.array(linked[some], pa.int64())]),
+        })
+
+    found = saved(dealt.groupBy("g", "x", "y").applyInArrow(find, "a long, b long, key binary, n long"), "links")
+    links = found.where("key IS NULL").select("a", "b").distinct()
+    degree = copies.join(found.where("key IS NOT NULL").groupBy("key").agg(F.sum("n").alias("far")), "key", "left").selectExpr("key", "copies - 1 + coalesce(far, 0) AS links")
+    ids = rows.join(classes.select("key", "rep").join(degree, "key"), "key", "left").select("doc_id", "n", "rep", F.when(F.col("doc_id").isNotNull(), F.col("links")).alias("links"))
     # one id can stand for several classes, and one class for several ids
     same = ids.where("rep IS NOT NULL AND doc_id IS NOT NULL AND doc_id <> rep").select(F.col("doc_id").alias("a"), F.col("rep").alias("b"))
     several = ids.where("doc_id IS NOT NULL").groupBy("doc_id").agg(F.count("*").alias("k")).where("k > 1").limit(1).count()
     edges = links.unionByName(same) if several else links
     named = components(edges, "links")
-    degree = links.select(F.explode(F.array("a", "b")).alias("rep")).groupBy("rep").agg(F.count("*").alias("links"))
-    out = ids.join(named.withColumnRenamed("id", "rep").withColumnRenamed("component_id", "c"), "rep", "left").join(degree, "rep", "left")
+    out = ids.join(named.withColumnRenamed("id", "rep").withColumnRenamed("component_id", "c"), "rep", "left")
     own = F.when(F.col("doc_id").isNotNull(), F.coalesce("c", "rep", "doc_id"))
     return out.select("doc_id", F.col("n").cast("long").alias("n_shingles"), own.alias("component_id"), F.coalesce("links", F.lit(0)).alias("links"))
 
@@ -270,7 +320,7 @@ def first_of_each(docs: DataFrame, **options) -> DataFrame:
 
 
 def op6_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return similar(table(spark, sf_dir, "documents"), width=3, part=90).drop("links")
+    return similar(table(spark, sf_dir, "documents"), width=3, part=90)
 
 
 QUERIES = {"op6_ngram_join": op6_ngram_join}

@@ -329,6 +329,26 @@ def test_ngram_join_finds_a_copy_plus_a_common_passage(spark):
     assert {r.doc_id: r.component_id for r in ngram_join.similar(frame(spark, rows), 3, 90).collect()} == want
 
 
+@pytest.mark.parametrize("options", [{}, {"hot": 3, "most": 4}])
+def test_ngram_join_counts_every_link(spark, small, options):
+    rng = random.Random(9)
+    base = [f"w{rng.randrange(500)}" for _ in range(120)]
+    rows = []
+    for k in range(70):
+        w = list(base)
+        for _ in range(k % 4):
+            w[rng.randrange(len(w))] = f"v{rng.randrange(30)}"
+        rows.append((k, " ".join(w)))
+    rows += [(None, " ".join(base)), (200, ""), (201, "alone")]
+    for part in (80, 93):
+        sets = {i: {*zip(words(t), words(t)[1:], words(t)[2:], strict=False)} or {*words(t)} for i, t in rows if i is not None}
+        want = {i: sum(100 * len(a & b) >= part * len(a | b) > 0 for b in sets.values()) - (len(a) > 0) for i, a in sets.items()}
+        assert max(want.values()) > 30
+        got = ngram_join.similar(frame(spark, rows), 3, part, **options).collect()
+        assert {r.doc_id: r.links for r in got} == {**want, None: 0}
+        assert len(got) == len(rows)
+
+
 def test_components_of_long_chains(spark):
     ids = list(range(600))
     random.Random(3).shuffle(ids)
