@@ -34,7 +34,7 @@ PATTERNS = {
     "ip": r"(?:\G|(?<![0-9]))[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++",
     "card": r"[0-9](?:[\x20-]?+[0-9])++",
     "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
-    "secret": r"""\b(?:token|secret|password|passwd|api_?key)\b[\x20]{0,4}[=][\x20]{0,4}(?:"[^"\n]{8,200}"|[0-9A-Za-z_+/.-]{8,200}+)""",
+    "secret": r"""\b(?:token|secret|password|passwd|api_?key)\b[\x20]{0,4}[=][\x20]{0,4}(?:"[^"\n]{8,}+"|[0-9A-Za-z_+/.-]{8,}+)""",
 }
 NEEDS = {"email": "@", "ip": ".", "card": None, "phone": "+", "secret": "="}
 # fixed values: endings, issuer digits and calling codes that the gazetteer knows

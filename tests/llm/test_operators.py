@@ -117,6 +117,13 @@ def test_pii_redaction_keeps_columns(spark):
     assert pii.redacted(df).columns == df.columns and got[1].spans == "x"
 
 
+def test_long_secrets_are_covered_whole(spark):
+    one, two = "a1B2" * 75, "x y " * 80
+    df = frame(spark, [(1, f"use token={one} now"), (2, f'use password = "{two}" now')])
+    for r in pii.redacted(df).collect():
+        assert "a1B2" not in r.text and "x y" not in r.text and r.text.startswith("use ") and r.text.endswith(" now")
+
+
 def test_em_tells_reliable_labelers():
     counts = {(0, 1, 1, 1): 900, (0, 0, 0, 0): 300, (0, 1, 1, 0): 40, (0, 0, 0, 1): 30}
     post, model = pii.reliabilities(counts)
