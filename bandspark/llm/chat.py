@@ -4,9 +4,9 @@ A renderer is any function from turns to one string.  Successive prefixes of a c
 outputs compared: what is new is the turn's span, and a probe text in the turn's place tells where in it the text lies.
 An output that doesn't start with the one before shows a template that rewrites history.
 
-Prefixes are whole up to ``exact_turns`` turns; later turns are rendered within the last ``window`` turns, and again within
-the last two windows, and both must give the same, so that a conversation of any length takes linear time and
-bounded memory.  Conversations stream through their task in order of turns; only a digest and a few turns are held.
+Prefixes are whole, whatever the length of the conversation, which takes time in its square and holds its turns.  Only ``Marked``
+templates, whose output is by construction a beginning and then one piece per turn that depends on that turn alone, are rendered
+turn by turn after ``exact_turns`` turns, in linear time.  Conversations stream through their task in order of turns.
 
 Cases: null text or role is empty, turns with null or equal numbers come in the order of number, role, text; null conv_id is one
 conversation; no rows give only conversation -1 in the query.
@@ -73,8 +73,9 @@ _PROBE = "\ue0f1\ue0f2"
 class Spans:
     """Spans of one conversation, turn by turn."""
 
-    def __init__(self, render: Renderer, exact_turns: int = 64, window: int = 8):
-        self.render, self.exact, self.window = render, exact_turns, window
+    def __init__(self, render: Renderer, exact_turns: int = 64):
+        self.render = render
+        self.exact = exact_turns if type(render) is Marked else None
         self.turns: Turns = []
         self.n, self.length, self.last = 0, 0, render([])
         self.begin = len(self.last)
@@ -97,17 +98,13 @@ class Spans:
     def add(self, role: str, text: str) -> tuple[str, int, int, int]:
         """What the turn adds to the output, where its text starts and ends in that, and where it starts in the output."""
         turn = (role or "", text or "")
-        if self.n < self.exact:
+        if self.exact is None or self.n < self.exact:
             self.last, part, a, b = self._new(self.turns, turn, self.last)
         else:
-            self.last = ""
-            near, far = self.turns[-self.window :], self.turns[-2 * self.window :]
-            _, part, a, b = self._new(near, turn, self.render(near))
-            if self._new(far, turn, self.render(far))[1:] != (part, a, b):
-                raise RewritesHistory(f"turn {self.n} depends on turns more than {self.window} back")
-        self.turns.append(turn)
-        if self.n + 1 >= self.exact:
-            del self.turns[: -2 * self.window]
+            self.turns, self.last = [], ""
+            _, part, a, b = self._new([], turn, self.render([]))
+        if self.exact is None or self.n < self.exact:
+            self.turns.append(turn)
         at, self.n = self.length, self.n + 1
         self.length += len(part)
         return part, a, b, at

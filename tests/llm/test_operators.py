@@ -396,6 +396,17 @@ def test_rewriting_template_is_found():
         late.add("user", "c")
 
 
+def test_templates_are_followed_over_long_conversations():
+    latest = chat.Spans(lambda turns: "".join(t + ";" for _, t in turns[-100:]))
+    for k in range(100):
+        latest.add("user", f"t{k}")
+    with pytest.raises(chat.RewritesHistory):
+        latest.add("user", "t100")
+    number = lambda turns: "".join(f"{k} {t}\n" for k, (_, t) in enumerate(turns))
+    spans, turns = chat.Spans(number), [("user", f"t{k}") for k in range(150)]
+    assert "".join(spans.add(*t)[0] for t in turns) == number(turns)
+
+
 # scores by a language model
 
 
