@@ -1,8 +1,10 @@
 """Language-model scores by prediction by partial matching.
 
-The pretrained model is a trie of byte contexts of up to three bytes, and of ``LONG`` bytes, counted over the training documents.  Bytes
-outside the 62 most frequent share one branch and are told apart below it by their own frequencies, so the short part has at most
-64**4 leaves whatever the corpus; of the long part the most frequent ``most_long`` leaves are kept.  A context gives each byte seen in it its count over the total plus the number of distinct bytes (escape method C); the rest
+The pretrained model is a trie of byte contexts of up to ``LONG`` bytes, counted over the training documents.  Bytes
+outside the 62 most frequent share one branch and are told apart below it by their own frequencies, so the part of up to three bytes has at most
+64**4 leaves whatever the corpus, and is broadcast.  The leaves of longer contexts are all kept, dealt by the last four symbols of their context: shards
+of documents report the leaves they hold with their counts, a task per shard of contexts builds its part of the trie, and the
+probabilities return to the shards that asked.  A context gives each byte seen in it its count over the total plus the number of distinct bytes (escape method C); the rest
 goes to the next shorter context, from which bytes already seen are excluded.  The last resort is uniform.  Probabilities of
 one context sum to one, and a text's score is that of its bytes and its end.
 
@@ -99,45 +101,10 @@ def _scored(starts: np.ndarray) -> np.ndarray:
     return np.repeat(first - (np.cumsum(size) - size), size) + np.arange(size.sum())
 
 
-class Lookup:
-    """Numbers of known keys; an open hash table that answers whole arrays."""
-
-    def __init__(self, keys: np.ndarray):
-        self.keys = keys.astype(np.int64)
-        self.bits = max(4, int(np.ceil(np.log2(max(1, len(keys)) * 3))))
-        self.slot = np.full(1 << self.bits, -1, np.int32)
-        wait, at = np.arange(len(keys)), self._hash(self.keys)
-        self.probes = 1
-        while len(wait):
-            free = self.slot[at] < 0
-            self.slot[at[free]] = wait[free]  # of several the last one stays
-            lost = self.slot[at] != wait
-            wait, at = wait[lost], (at[lost] + 1) & ((1 << self.bits) - 1)
-            self.probes += 1
-
-    def _hash(self, x: np.ndarray) -> np.ndarray:
-        return ((x.view(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - self.bits)).astype(np.int64)
-
-    def find(self, x: np.ndarray) -> np.ndarray:
-        if not len(self.keys):
-            return np.full(len(x), -1, np.int32)
-        at = self._hash(x)
-        got = self.slot[at]
-        odd = np.flatnonzero((got >= 0) & (self.keys[got] != x))
-        at = at[odd]
-        while len(odd):
-            at = (at + 1) & ((1 << self.bits) - 1)
-            now = self.slot[at]
-            got[odd] = now
-            go = (now >= 0) & (self.keys[now] != x[odd])
-            odd, at = odd[go], at[go]
-        return got
-
-
 class Model:
     """log10 probabilities of symbols: rows for known contexts of three, then one for each context of two."""
 
-    def __init__(self, byte_counts: np.ndarray, codes: np.ndarray, counts: np.ndarray, symbol_of: np.ndarray, long_codes: np.ndarray, long_counts: np.ndarray):
+    def __init__(self, byte_counts: np.ndarray, codes: np.ndarray, counts: np.ndarray, symbol_of: np.ndarray):
         self.of = symbol_of
         rare = np.where(symbol_of == 1, byte_counts + 1, 0).astype(float)
         self.rare = np.zeros(256)
@@ -159,7 +126,6 @@ class Model:
                 self.row[:] = len(known) + np.arange(A**ORDER) % A**2
                 self.row[known] = np.arange(len(known))
                 self.log = np.log10(np.concatenate([rows, p])).astype(np.float32).ravel()
-        self._lengthen(long_codes, long_counts)
 
     @staticmethod
     def _mixed(counts: np.ndarray, shorter: np.ndarray) -> np.ndarray:
@@ -170,33 +136,37 @@ class Model:
         escape = np.where(left > 0, kinds, 0)
         return (counts + escape * rest / np.maximum(left, 1e-300)) / (total + escape)
 
-    def _lengthen(self, codes: np.ndarray, counts: np.ndarray) -> None:
-        """Leaves after LONG symbols: their probabilities, and what an escape from such a context multiplies."""
-        order = np.argsort(codes)
-        codes, counts = codes[order], counts[order]
-        context, first = np.unique(codes // A, return_index=True)
-        kinds = np.diff(np.append(first, len(codes)))
-        total = np.add.reduceat(counts, first) if len(codes) else counts
-        of = np.repeat(np.arange(len(context)), kinds)
-        short = self.log[self.row[(codes // A) % A**ORDER] * A + codes % A].astype(float)
-        left = np.maximum(1 - (np.add.reduceat(10**short, first) if len(codes) else counts), 1e-9)
-        self.leaves, self.contexts = Lookup(codes), Lookup(context)
-        self.leaf = np.log10(counts / (total + kinds)[of]).astype(np.float32)
-        self.escape = np.log10(kinds / (total + kinds) / left).astype(np.float32)
-
-    def score(self, data: np.ndarray, starts: np.ndarray) -> np.ndarray:
+    def short(self, codes: np.ndarray) -> np.ndarray:
+        """log10 probabilities after the last three symbols of the context."""
+        return self.log[self.row[(codes // A) % A**ORDER] * A + codes % A].astype(float)
+
+    def lengthened(self, codes: np.ndarray, counts: np.ndarray) -> np.ndarray:
+        """log10 probabilities of rising codes of LONG symbols and one more, given all counted codes that share their last four symbols."""
+        p = before = None
+        for k in range(ORDER + 1, LONG + 1):
+            here, index = np.unique(codes % A ** (k + 1), return_inverse=True)
+            n = np.bincount(index, counts, len(here))
+            less = 10 ** self.short(here) if p is None else p[np.searchsorted(before, here % A**k)]
+            first = np.flatnonzero(np.diff(here // A, prepend=-1))
+            of = np.repeat(np.arange(len(first)), np.diff(np.append(first, len(here))))
+            total, kinds = np.add.reduceat(n, first), np.add.reduceat((n > 0).astype(float), first)
+            left = np.maximum(1 - np.add.reduceat(np.where(n > 0, less, 0), first), 1e-9)
+            escape = np.where(kinds < A, kinds, 0)
+            some = total > 0
+            lower = np.where(some, escape / np.maximum(total + escape, 1) / left, 1)
+            p = np.where(n > 0, n / np.maximum(total + escape, 1)[of], less * lower[of])
+            before = here
+        return np.log10(np.maximum(p[index], 1e-300))
+
+    def score(self, data: np.ndarray, starts: np.ndarray, answer=None) -> np.ndarray:
+        """Of each row; answer gives the log10 probabilities of rising codes, and is asked once."""
         out = np.zeros(len(starts) - 1)
+        known, _ = leaves(data, starts, self.of)
+        log = (answer or self.short)(known)
         for a, b in row_ranges(starts):
             part, at = data[starts[a] : starts[b]], starts[a : b + 1] - starts[a]
-            scored = _scored(at)
-            code = _codes(_symbols(part, at, self.of), LONG, scored)
-            leaf = self.leaves.find(code)
-            p = self.leaf[leaf].astype(float) if len(self.leaf) else np.zeros(len(code))
-            new = np.flatnonzero(leaf < 0)
-            code = code[new]
-            context = self.contexts.find(code // A)
-            short = self.log[self.row[(code // A) % A**ORDER] * A + code % A]
-            p[new] = short + (np.where(context >= 0, self.escape[context], 0) if len(self.escape) else 0)
+            codes, index = np.unique(_codes(_symbols(part, at, self.of), LONG, _scored(at)), return_inverse=True)
+            p = log[np.searchsorted(known, codes)][index]
             ends = np.cumsum(np.diff(at) + 1)
             out[a:b] = np.add.reduceat(p, ends - np.diff(at) - 1)
             rare = np.flatnonzero(self.of[part] == 1)
@@ -204,6 +174,44 @@ class Model:
         return out
 
 
+def leaves(data: np.ndarray, starts: np.ndarray, of: np.ndarray, learnt: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """The distinct codes of LONG symbols and one more, rising, and how often each stands in rows that are learnt."""
+    known, counts, wait = np.zeros(0, np.int64), np.zeros(0, np.int64), []
+    ranges = list(row_ranges(starts))
+    for k, (a, b) in enumerate(ranges):
+        at = starts[a : b + 1] - starts[a]
+        codes = _codes(_symbols(data[starts[a] : starts[b]], at, of), LONG, _scored(at)) * 2
+        if learnt is not None:
+            codes += np.repeat(learnt[a:b], np.diff(at) + 1)
+        codes.sort()
+        first = np.flatnonzero(np.diff(codes >> 1, prepend=-1))
+        wait.append((codes[first] >> 1, np.add.reduceat(codes & 1, first)))
+        if len(wait) == 8 or k == len(ranges) - 1:
+            every = np.sort(np.concatenate([known, *(c for c, _ in wait)]))
+            every = every[np.diff(every, prepend=-1) > 0]
+            n = np.zeros(len(every), np.int64)
+            for c, m in [(known, counts), *wait]:
+                n[np.searchsorted(every, c)] += m
+            known, counts, wait = every, n, []
+    return known, counts
+
+
+def _dealt(codes: np.ndarray, shards: int) -> tuple[np.ndarray, np.ndarray]:
+    """The order of codes by shard of their last four context symbols, and where shards start in it."""
+    x = ((codes // A) % A**4).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+    to = ((x >> np.uint64(32)) % np.uint64(shards)).astype(np.int32)
+    order = np.argsort(to, kind="stable")
+    return order, np.searchsorted(to[order], np.arange(shards + 1))
+
+
+def _packed(x: np.ndarray) -> bytes:
+    return pa.compress(x.astype("<i8").view(np.uint8).reshape(-1, 8).T.tobytes(), "zstd", asbytes=True)
+
+
+def _unpacked(x: bytes, n: int) -> np.ndarray:
+    return np.frombuffer(pa.decompress(x, 8 * n, "zstd", asbytes=True), np.uint8).reshape(8, n).T.copy().view("<i8").ravel()
+
+
 def _counted(of: np.ndarray, order: int):
     """Counts of the codes of a partition, summed before they leave it."""
 
@@ -232,24 +240,15 @@ def _counted(of: np.ndarray, order: int):
     return count
 
 
-def train(docs: DataFrame, most_long: int = 1_500_000) -> Model:
-    """docs: (text).  Counts cover all of them; at most 64**4 short leaves and most_long long ones reach the driver."""
+def train(docs: DataFrame) -> Model:
+    """The part of up to three bytes.  docs: (text).  Counts cover all of them; at most 64**4 leaves reach the driver."""
     bytes_ = summed(docs.select("text"), lambda b: np.bincount(blob(b["text"])[0], minlength=256).astype(float), 256)
     of = np.ones(256, np.uint8)
     for k, c in enumerate(np.argsort(-bytes_, kind="stable")[: A - 2].tolist()):
         if bytes_[c]:
             of[c] = k + 2
-    long = saved(docs.select("text").mapInArrow(_counted(of, LONG), "code long, n long").groupBy("code").agg(F.sum("n").alias("n")), "contexts")
-    short = long.groupBy(F.pmod("code", F.lit(A ** (ORDER + 1))).alias("code")).agg(F.sum("n").alias("n")).toArrow()
-    sizes = sorted(long.groupBy(F.least("n", F.lit(5000)).alias("size")).count().collect(), reverse=True)
-    least, total = 5001, 0
-    for size, count in sizes:
-        if total + count > most_long:
-            break
-        least, total = size, total + count
-    got = long.where(F.col("n") >= least).toArrow()
-    number = lambda t, c: t[c].to_numpy().astype(np.int64)
-    return Model(bytes_, number(short, "code"), number(short, "n").astype(float), of, number(got, "code"), number(got, "n").astype(float))
+    short = docs.select("text").mapInArrow(_counted(of, ORDER), "code long, n long").groupBy("code").agg(F.sum("n").alias("n")).toArrow()
+    return Model(bytes_, short["code"].to_numpy().astype(np.int64), short["n"].to_numpy().astype(float), of)
 
 
 SCHEMA = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
@@ -259,7 +258,7 @@ def score_documents(docs: DataFrame, modulus: int = 10, shard_bytes: int = 16 <<
     """(doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score) per row of docs."""
     spark = docs.sparkSession
     docs = doc_text(docs).withColumn("held_out", held_out(modulus))
-    model = spark.sparkContext.broadcast(train(docs.where("NOT held_out")))  # some megabytes, at most 64**4 numbers
+    model = spark.sparkContext.broadcast(train(docs.where("NOT held_out")))  # at most 64**4 numbers
     size, train_docs = docs.agg(F.sum(F.octet_length("text")), F.sum((~F.col("held_out")).cast("long"))).first()
     n = max(1, -(-(size or 0) // shard_bytes))
     base = docs.select(F.pmod(F.xxhash64("doc_id", F.length("text")), F.lit(n)).cast("int").alias("shard"), "doc_id", "held_out", "text").repartition(n, "shard")
@@ -278,7 +277,46 @@ def score_documents(docs: DataFrame, modulus: int = 10, shard_bytes: int = 16 <<
     total, kinds = int(total or 0) + ends, int(kinds or 0) + (ends > 0)
     low = total + 0.1 * (kinds + 1)
 
+    def ask(t: pa.Table) -> pa.Table:
+        data, starts = blob(t["text"])
+        known, counts = leaves(data, starts, model.value.of, ~t["held_out"].to_numpy())
+        order, at = _dealt(known, n)
+        rows = [(k, order[at[k] : at[k + 1]]) for k in range(n) if at[k] < at[k + 1]]
+        return pa.table({
+            "part": pa.array([k for k, _ in rows], pa.int32()), "shard": pa.array([t["shard"][0].as_py()] * len(rows), pa.int32()), "size": pa.array([len(x) for _, x in rows], pa.int32()),
+            "codes": pa.array([_packed(np.diff(known[x], prepend=0)) for _, x in rows], pa.binary()), "counts": pa.array([_packed(counts[x]) for _, x in rows], pa.binary()),
+        })
+
+    def reply(t: pa.Table) -> pa.Table:
+        size = t["size"].to_pylist()
+        codes = np.concatenate([np.cumsum(_unpacked(x.as_py(), k)) for x, k in zip(t["codes"], size, strict=True)])
+        counts = np.concatenate([_unpacked(x.as_py(), k) for x, k in zip(t["counts"], size, strict=True)])
+        log = np.zeros(len(codes), "<f4")
+        few = ((codes // A) % A**4 * 0x9E3779B1 >> 20) % 8  # contexts of the part that are looked at together
+        for k in range(8):
+            at = np.flatnonzero(few == k)
+            if len(at):
+                every, index = np.unique(codes[at], return_inverse=True)
+                log[at] = model.value.lengthened(every, np.bincount(index, counts[at], len(every)))[index]
+        ends = np.cumsum(size)
+        return pa.table({"part": t["part"], "shard": t["shard"], "log": pa.array([log[e - k : e].tobytes() for e, k in zip(ends, size, strict=True)], pa.binary())})
+
+    asked = base.groupBy("shard").applyInArrow(ask, "part int, shard int, size int, codes binary, counts binary")
+    replies = saved(asked.repartition(n, "part").groupBy("part").applyInArrow(reply, "part int, shard int, log binary"), "contexts")
+
     def score(t: pa.Table, known: pa.Table) -> pa.Table:
+        replied = known.filter(known["part"].is_valid())
+        log = {k: x for k, x in zip(replied["part"].to_pylist(), replied["log"], strict=True)}
+        known = known.filter(known["word"].is_valid())
+
+        def answer(codes: np.ndarray) -> np.ndarray:
+            order, at = _dealt(codes, n)
+            out = np.zeros(len(codes))
+            for k in range(n):
+                if at[k] < at[k + 1]:
+                    out[order[at[k] : at[k + 1]]] = np.frombuffer(log[k].as_buffer(), "<f4")
+            return out
+
         data, starts = blob(t["text"])
         h, k = word_hashes(data, starts)
         words, index = np.unique(h, return_inverse=True)
@@ -290,10 +328,11 @@ def score_documents(docs: DataFrame, modulus: int = 10, shard_bytes: int = 16 <<
         base_score = np.bincount(row, p[index], len(k)) + np.log10((ends + 0.1) / low)
         return pa.table({
             "doc_id": t["doc_id"], "held_out": t["held_out"], "n_tokens": k + 1, "n_known": np.bincount(row, c[index] > 0, len(k)).astype(np.int64) + (ends > 0),
-            "train_tokens": np.full(len(k), total), "base_score": base_score, "score": model.value.score(data, starts),
+            "train_tokens": np.full(len(k), total), "base_score": base_score, "score": model.value.score(data, starts, answer),
         })
 
-    return base.groupBy("shard").cogroup(counts.select("shard", "word", "c").groupBy("shard")).applyInArrow(lambda t, c: score(t, c), SCHEMA)
+    told = counts.select("shard", "word", "c").unionByName(replies, allowMissingColumns=True)
+    return base.groupBy("shard").cogroup(told.groupBy("shard")).applyInArrow(lambda t, c: score(t, c), SCHEMA)
 
 
 def adaptive(docs: DataFrame, order: int = 4) -> DataFrame:

@@ -440,6 +440,33 @@ def test_ppm_probabilities_sum_to_one(spark):
     assert score(b"abababab") > score(b"abbaabba")
 
 
+def test_ppm_keeps_every_context(spark):
+    rng = random.Random(4)
+    texts = ["".join(rng.choice("abcdefgh") for _ in range(150)) for _ in range(60)] + ["", None]
+    seen = {k: Counter() for k in range(ppm.LONG + 1)}
+    raw = lambda t: b"\0" * ppm.LONG + (t or "").encode() + b"\0"
+    held = [zlib.crc32(str(i).encode()) % 10 == 0 for i in range(len(texts))]
+    for t in (t for t, h in zip(texts, held, strict=True) if not h):
+        for j in range(ppm.LONG, len(raw(t))):
+            for k in seen:
+                seen[k][raw(t)[j - k : j + 1]] += 1
+    every = bytes({*b"abcdefgh", 0})
+
+    def probability(context, symbol):
+        p = dict.fromkeys(every, 1 / ppm.A)
+        for k in range(ppm.LONG + 1):
+            c = {s: n for s in every if (n := seen[k][context[len(context) - k :] + bytes([s])])}
+            left = 1 - sum(p[s] for s in c)
+            if c:
+                p = {s: c[s] / (sum(c.values()) + len(c)) if s in c else len(c) / (sum(c.values()) + len(c)) * p[s] / left for s in every}
+        return p[symbol]
+
+    want = [sum(math.log10(probability(raw(t)[j - ppm.LONG : j], raw(t)[j])) for j in range(ppm.LONG, len(raw(t)))) for t in texts]
+    for size in (1 << 11, 1 << 20):
+        got = {r.doc_id: r.score for r in ppm.score_documents(frame(spark, list(enumerate(texts))), shard_bytes=size).collect()}
+        assert np.allclose([got[i] for i in range(len(texts))], want, rtol=1e-4)
+
+
 # nearest neighbours
 
 
