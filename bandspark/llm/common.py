@@ -32,12 +32,30 @@ def shared_dir(spark: SparkSession) -> str:
     return named
 
 
+#: Spark's own switch that removes a query's shuffle files when the query ends
+_TIDY = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
 def saved(df: DataFrame, name: str) -> DataFrame:
-    """df written to the shared folder and read again: later readers start from files, not from lineage."""
+    """df written to the shared folder and read again: later readers start from files, not from lineage, so its shuffle files go at once."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    before = spark.conf.get(_TIDY, None)
+    spark.conf.set(_TIDY, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.unset(_TIDY) if before is None else spark.conf.set(_TIDY, before)
+    out = spark.read.schema(df.schema).parquet(path)
+    out.saved_at = path
+    return out
+
+
+def discard(*frames: DataFrame) -> None:
+    """Deletes tables that saved() made and nobody reads any more."""
+    for df in frames:
+        path = df.sparkSession._jvm.org.apache.hadoop.fs.Path(df.saved_at)
+        path.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def doc_text(docs: DataFrame, *more: str) -> DataFrame:
@@ -117,16 +135,22 @@ def components(links: DataFrame, name: str = "components") -> DataFrame:
     have links; rounds end when no link is left.  Each round is joins and min() with map-side combination.
     """
     edges = saved(links.selectExpr("greatest(a, b) AS a", "least(a, b) AS b").where("a <> b").distinct(), name)
-    labels = edges.selectExpr("a AS id").union(edges.selectExpr("b AS id")).distinct().selectExpr("id", "id AS label")
+    labels = saved(edges.selectExpr("a AS id").union(edges.selectExpr("b AS id")).distinct().selectExpr("id", "id AS label"), name)
     while edges.limit(1).count():
         tree = saved(edges.groupBy("a").agg(F.min("b").alias("up")), name)
         while True:
             jump = tree.join(tree.selectExpr("a AS up", "up AS higher"), "up", "left").selectExpr("a", "coalesce(higher, up) AS up", "higher IS NOT NULL AS moved")
-            jump = saved(jump, name)
+            jump, old = saved(jump, name), tree
+            discard(old)
             tree = jump.select("a", "up")
+            tree.saved_at = jump.saved_at
             if not jump.where("moved").limit(1).count():
                 break
+        old = labels, edges, tree
         labels = saved(labels.join(tree.selectExpr("a AS label", "up"), "label", "left").selectExpr("id", "coalesce(up, label) AS label"), name)
         ends = edges.join(tree, "a").selectExpr("up AS x", "b").join(tree.selectExpr("a AS b", "up AS y"), "b", "left").selectExpr("x", "coalesce(y, b) AS y")
         edges = saved(ends.where("x <> y").selectExpr("greatest(x, y) AS a", "least(x, y) AS b").distinct(), name)
-    return labels.select("id", F.col("label").alias("component_id"))
+        discard(*old)
+    out = labels.select("id", F.col("label").alias("component_id"))
+    out.saved_at = labels.saved_at
+    return out

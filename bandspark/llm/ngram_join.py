@@ -9,11 +9,12 @@ Two documents link when the Jaccard similarity of their shingle sets is at least
 3. Classes that share their most frequent prefix token form a group.  The matrix holds, for each token of a group's union, the group and its range of
    sizes.  A class opens the groups whose union shares enough of its prefix for the needed overlap, and whose sizes can reach it.
 4. An opened group's task holds the sets of its members and of the classes that opened it, and finds all their links by posting lists
-   and products of matrices; a group of more than ``most`` rows is dealt into blocks, and pairs of
+   and products of matrices; a group of more than ``most`` rows or ``most_tokens`` shingles is dealt into blocks, and pairs of
    blocks are searched, each by a task of its own.  A task gives the number of links of each class, and those links that connect it.
 5. Components of the links name each document's cluster.
 
-A pair counts in the smallest group that both have opened.  Every link is between stored sets, so no false links come from the filters.
+A pair counts in the smallest group that both have opened.  Every link is between whole sets, compared by two independent 64-bit hashes of
+each shingle, so no false links come from the filters.
 
 Cases: null, empty and wordless texts have no shingles and link with nothing; rows that share a doc_id are one node, and an id with several texts
 counts as a link of each text that is similar; null ids get their size and neither component nor links; no documents give no rows.
@@ -27,23 +28,17 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from bandspark.llm.common import blob, components, doc_text, row_ranges, saved, small_batches, table
+from bandspark.llm.common import blob, components, discard, doc_text, row_ranges, saved, small_batches, table, words_at
 
 _SPACE = np.zeros(256, bool)
 _SPACE[[9, 10, 11, 12, 13, 32]] = True
 _LOW = np.arange(256, dtype=np.uint8)
 _LOW[65:91] += 32
-_BASE = 0x9E3779B97F4A7C15 | 1
-_BACK = pow(_BASE, -1, 1 << 64)
-_BYTE = np.random.default_rng(20240611).integers(1, 1 << 63, 256, np.uint64)
 _M1, _M2 = np.uint64(0xFF51AFD7ED558CCD), np.uint64(0xC4CEB9FE1A85EC53)
-_BLOCK = 1 << 16
-#: powers of the base and of its inverse, for places within a block of bytes
-_UP = np.multiply.accumulate(np.concatenate([[np.uint64(1)], np.full(_BLOCK - 1, _BASE, np.uint64)]))
-_DOWN = np.multiply.accumulate(np.concatenate([[np.uint64(1)], np.full(_BLOCK - 1, _BACK, np.uint64)]))
+_ALL = np.uint64(0xFFFFFFFFFFFFFFFF)
+_LONG_WORD = 512
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -54,13 +49,13 @@ def _mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(33))
 
 
-def word_hashes(data: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+def word_hashes(data: np.ndarray, starts: np.ndarray, seed: int = 0) -> tuple[np.ndarray, np.ndarray]:
     """A hash of each lowered word, and how many words each row has."""
-    parts = [_word_hashes(data[starts[a] : starts[b]], starts[a : b + 1] - starts[a]) for a, b in row_ranges(starts, 1 << 19)]
+    parts = [_word_hashes(data[starts[a] : starts[b]], starts[a : b + 1] - starts[a], seed) for a, b in row_ranges(starts, 1 << 19)]
     return (np.concatenate([h for h, _ in parts]), np.concatenate([n for _, n in parts])) if parts else (np.zeros(0, np.uint64), np.zeros(0, np.int64))
 
 
-def _word_hashes(data: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+def _word_hashes(data: np.ndarray, starts: np.ndarray, seed: int) -> tuple[np.ndarray, np.ndarray]:
     n = len(data)
     if not n:
         return np.zeros(0, np.uint64), np.zeros(len(starts) - 1, np.int64)
@@ -72,51 +67,65 @@ def _word_hashes(data: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.n
     end = ~space
     end[:-1] &= space[1:] | edge[1:-1]
     a, b = np.flatnonzero(begin), np.flatnonzero(end) + 1
-    # running sums of bytes times powers of the base; a word's sum over the power at its start is its hash
-    value = _BYTE[_LOW[data]]
-    at = np.arange(n) % _BLOCK
-    total = np.concatenate([[np.uint64(0)], np.cumsum(value * _UP[at], dtype=np.uint64)])
-    whole = a // _BLOCK == (b - 1) // _BLOCK
-    h = (total[b] - total[a]) * _DOWN[a % _BLOCK]
-    for k in np.flatnonzero(~whole):  # a word across blocks
-        h[k] = 0
-        up = 1
-        acc = 0
-        for c in value[a[k] : b[k]].tolist():
-            acc, up = (acc + c * up) & (1 << 64) - 1, up * _BASE & (1 << 64) - 1
-        h[k] = acc
-    h = _mix(h + (b - a).astype(np.uint64) * _M2)
-    first = np.searchsorted(a, starts)
-    return h, np.diff(first)
-
-
-def shingle_sets(column, width: int) -> tuple[np.ndarray, np.ndarray]:
-    """All rows' distinct shingle hashes, rising within a row, and where rows start."""
-    h, n = word_hashes(*blob(column))
+    low = _LOW[data]
+    head = words_at(low, 8)
+    size = b - a
+    h = _mix(size.astype(np.uint64) * _M2 + np.uint64(seed))
+    live, k = np.flatnonzero(size <= _LONG_WORD), 0
+    while len(live):  # all words' next eight bytes, those beyond a word's end as zeros
+        left = size[live] - 8 * k
+        x = head[a[live] + 8 * k]
+        last = left < 8
+        x[last] &= ~(_ALL >> (8 * left[last]).astype(np.uint64))
+        h[live] = _mix(h[live] * _M1 + x)
+        live, k = live[left > 8], k + 1
+    for w in np.flatnonzero(size > _LONG_WORD).tolist():
+        h[w] = int.from_bytes(hashlib.blake2b(low[a[w] : b[w]].tobytes(), digest_size=8, salt=bytes([seed])).digest(), "little")
+    return h, np.diff(np.searchsorted(a, starts))
+
+
+def _shingles(h: np.ndarray, n: np.ndarray, width: int) -> np.ndarray:
+    """The hash of the width words from each word on, and after them for each row with fewer words that of all its words."""
+    m = max(0, len(h) - width + 1)
+    s = h[:m].copy()
+    for k in range(1, width):
+        s = _mix(s * _M1 + h[k : m + k])
+    first = np.cumsum(n) - n
+    few = np.full(len(n), 0, np.uint64)
+    for k in range(width - 1):
+        more = np.flatnonzero((n < width) & (n > k))
+        few[more] = _mix((few[more] + np.uint64(k + 1)) * _M1 + h[first[more] + k])
+    return np.concatenate([s, few])
+
+
+def shingle_sets(column, width: int, twice: bool = False):
+    """All rows' distinct shingle hashes, rising within a row, and where rows start; twice: and a second hash of each."""
+    data, starts = blob(column)
+    h, n = word_hashes(data, starts)
+    s = _shingles(h, n, width)
+    t = _shingles(word_hashes(data, starts, 1)[0], n, width) if twice else None
     ends = np.cumsum(n)
-    first = ends - n
-    rows, out = len(n), []
-    if len(h) >= width:
-        m = len(h) - width + 1
-        s = h[:m].copy()
-        for k in range(1, width):
-            s = _mix(s * _M1 + h[k : m + k])
-    else:
-        s = np.zeros(0, np.uint64)
-    sizes = np.zeros(rows, np.int64)
-    for r in range(rows):
-        if n[r] >= width:
-            got = np.unique(s[first[r] : ends[r] - width + 1])
-        elif n[r]:
-            x = np.uint64(n[r] + 0x5EED)
-            got = np.array([x], np.uint64)
-            for k in range(first[r], ends[r]):
-                got = _mix(got * _M1 + h[k])
-        else:
-            got = h[:0]
+    first, beyond = ends - n, len(s) - len(n)
+    sizes, out, other = np.zeros(len(n), np.int64), [], []
+    for r in range(len(n)):
+        x, y = (first[r], ends[r] - width + 1) if n[r] >= width else (beyond + r, beyond + r + (n[r] > 0))
+        got, at = np.unique(s[x:y], return_index=True) if twice else (np.unique(s[x:y]), None)
         out.append(got)
         sizes[r] = len(got)
-    return np.concatenate(out) if out else h[:0], np.concatenate([[0], np.cumsum(sizes)])
+        if twice:
+            other.append(t[x:y][at])
+    every = lambda parts: np.concatenate(parts) if parts else np.zeros(0, np.uint64)
+    bounds = np.concatenate([[0], np.cumsum(sizes)])
+    return (every(out), bounds, every(other)) if twice else (every(out), bounds)
+
+
+def confirmed(tokens: np.ndarray, other: np.ndarray) -> np.ndarray:
+    """The tokens, or if two shingles share a hash and differ in the second one, numbers that tell them apart."""
+    order = np.argsort(tokens, kind="stable")
+    t, o = tokens[order], other[order]
+    if not ((t[1:] == t[:-1]) & (o[1:] != o[:-1])).any():
+        return tokens
+    return np.unique(np.stack([tokens, other], 1), axis=0, return_inverse=True)[1].ravel().astype(np.uint64)
 
 
 def _key(tokens: np.ndarray) -> bytes:
@@ -237,18 +246,24 @@ def _links(sets: list[np.ndarray], part: int, whole: int, weight: np.ndarray, be
     return out, linked
 
 
-def similar(docs: DataFrame, width: int = 5, part: int = 80, whole: int = 100, hot: int = 64, most: int = 8192) -> DataFrame:
+def similar(docs: DataFrame, width: int = 5, part: int = 80, whole: int = 100, hot: int = 64, most: int = 8192, most_tokens: int = 1 << 22) -> DataFrame:
     """(doc_id, n_shingles, component_id, links) per row of docs; links counts the other ids whose texts are similar enough."""
     spark, docs = docs.sparkSession, doc_text(docs)
     # tokens that would crowd a bucket, looked for in prefixes of twice the length, as those that move away let others in
     size = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     limit = max(hot, -(-size * 2 * (whole - part) // (2 * whole * 1_000_000)))  # a word takes two bytes, so at most a million tokens are hot
     counted = _first_tokens(docs, width, part, whole).groupBy("token").count().where(F.col("count") > limit)
-    known = np.sort(counted.select("token").toArrow()["token"].to_numpy().view(np.uint64))
-    rows = saved(_prefixes(docs, width, part, whole, known), "prefixes")
-    classes = saved(rows.where("n > 0 AND doc_id IS NOT NULL").groupBy("key").agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"), F.first("prefix").alias("prefix")), "classes")
-    tokens = classes.select(F.xxhash64("key").alias("key"), "n", F.explode("prefix").alias("token"))
-    shared = saved(tokens.withColumn("d", F.count("*").over(W.partitionBy("token"))).where("d > 1"), "shared")
+    counted = saved(counted.select("token"), "hot")
+    known = np.sort(counted.toArrow()["token"].to_numpy().view(np.uint64))
+    prefixes = saved(_prefixes(docs, width, part, whole, known), "prefixes")
+    rows = saved(prefixes.select("doc_id", "n", "key"), "rows")
+    named_rows = rows.where("n > 0 AND doc_id IS NOT NULL")
+    every = saved(prefixes.where("n > 0 AND doc_id IS NOT NULL").groupBy("key").agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"), F.first("prefix").alias("prefix")), "every")
+    classes = saved(every.select("key", "rep"), "classes")
+    tokens = every.select(F.xxhash64("key").alias("key"), "n", F.explode("prefix").alias("token"))
+    # both sides of each join below are stored or freshly shuffled, so that a key with very many rows is split at run time
+    per = saved(tokens.groupBy("token").agg(F.count("*").alias("d")).where("d > 1"), "per")
+    shared = saved(tokens.join(per, "token"), "shared")
     home = saved(shared.groupBy("key").agg(F.max(F.struct("d", "token"))["token"].alias("g")), "home")
     inside = shared.join(home, "key")
     matrix = inside.groupBy("token", "g").agg(F.min("n").alias("low"), F.max("n").alias("high"))
@@ -261,21 +276,22 @@ def similar(docs: DataFrame, width: int = 5, part: int = 80, whole: int = 100, h
     enough = (F.col("c") + rest >= need) | (F.col("c") * (whole * (part + whole)) >= part * (whole * F.col("n") - part * largest))
     fits = (F.col("high") * whole >= F.col("n") * part) & (F.col("low") * part <= F.col("n") * whole)
     asked = inside.withColumnRenamed("g", "own").join(matrix, "token").where(fits & (F.col("g") <= F.col("own")))
-    opened = asked.groupBy("key", "g", "n", "own").agg(F.count("*").alias("c"), F.min("low").alias("low"), F.max("high").alias("high")).where((F.col("g") == F.col("own")) | enough).select("key", "g")
+    opened = asked.groupBy("key", "g", "n", "own").agg(F.count("*").alias("c"), F.min("low").alias("low"), F.max("high").alias("high")).where((F.col("g") == F.col("own")) | enough).select("key", "g", "n")
     opened = saved(opened, "opened")
-    sizes = opened.groupBy("g").agg(F.count("*").alias("m")).where("m > 1")
-    copies = saved(rows.where("n > 0 AND doc_id IS NOT NULL").select("key", "doc_id").distinct().groupBy("key").agg(F.count("*").alias("copies")), "copies")
-    every = opened.join(sizes, "g").groupBy("key").agg(F.collect_list("g").alias("groups")).withColumnRenamed("key", "short")
+    discard(counted, prefixes, every, per, shared, home)  # before texts move
+    blocks = F.greatest(F.ceil(F.col("m") / most), F.ceil(F.col("held") / most_tokens)).cast("int")
+    sizes = saved(opened.groupBy("g").agg(F.count("*").alias("m"), F.sum("n").alias("held")).where("m > 1").select("g", blocks.alias("blocks")), "sizes")
+    copies = saved(named_rows.select("key", "doc_id").distinct().groupBy("key").agg(F.count("*").alias("copies")), "copies")
+    every = saved(opened.join(sizes, "g").groupBy("key").agg(F.collect_list("g").alias("groups")).withColumnRenamed("key", "short"), "groups")
     named = classes.select("key", "rep", F.xxhash64("key").alias("short")).join(copies, "key").join(every, "short")
     seats = named.select(F.explode("groups").alias("g"), "groups", "key", "rep", "copies").join(sizes, "g").withColumn("below", F.filter("groups", lambda x: x < F.col("g"))).drop("groups")
     texts = docs.join(seats.withColumnRenamed("rep", "doc_id"), "doc_id")
-    blocks = F.ceil(F.col("m") / most).cast("int")
-    mine = F.pmod(F.xxhash64("key"), blocks).cast("int")
-    other = F.sequence(F.lit(0), blocks - 1)
+    mine = F.pmod(F.xxhash64("key"), F.col("blocks")).cast("int")
+    other = F.sequence(F.lit(0), F.col("blocks") - 1)
     dealt = texts.withColumn("mine", mine).withColumn("other", F.explode(other)).select("g", F.least("mine", "other").alias("x"), F.greatest("mine", "other").alias("y"), "mine", "key", "copies", "below", "doc_id", "text")
 
     def find(t: pa.Table) -> pa.Table:
-        tokens, starts = shingle_sets(t["text"], width)
+        tokens, starts, other = shingle_sets(t["text"], width, twice=True)
         keys = t["key"].to_pylist()
         seen, pick = set(), []
         for k in range(len(keys)):  # other texts under the same id, and repeated rows, are not this class's
@@ -283,6 +299,7 @@ def similar(docs: DataFrame, width: int = 5, part: int = 80, whole: int = 100, h
             if keys[k] not in seen and _key(s) == keys[k]:
                 seen.add(keys[k])
                 pick.append(k)
+        tokens = confirmed(tokens, other)
         x, y = t["x"][0].as_py(), t["y"][0].as_py()
         mine, rows = t["mine"].to_numpy(), None
         if x < y:  # a pair of blocks: pairs within one of them are another task's
@@ -299,17 +316,19 @@ def similar(docs: DataFrame, width: int = 5, part: int = 80, whole: int = 100, h
         })
 
     found = saved(dealt.groupBy("g", "x", "y").applyInArrow(find, "a long, b long, key binary, n long"), "links")
-    links = found.where("key IS NULL").select("a", "b").distinct()
-    degree = copies.join(found.where("key IS NOT NULL").groupBy("key").agg(F.sum("n").alias("far")), "key", "left").selectExpr("key", "copies - 1 + coalesce(far, 0) AS links")
-    ids = rows.join(classes.select("key", "rep").join(degree, "key"), "key", "left").select("doc_id", "n", "rep", F.when(F.col("doc_id").isNotNull(), F.col("links")).alias("links"))
-    # one id can stand for several classes, and one class for several ids
-    same = ids.where("rep IS NOT NULL AND doc_id IS NOT NULL AND doc_id <> rep").select(F.col("doc_id").alias("a"), F.col("rep").alias("b"))
-    several = ids.where("doc_id IS NOT NULL").groupBy("doc_id").agg(F.count("*").alias("k")).where("k > 1").limit(1).count()
-    edges = links.unionByName(same) if several else links
-    named = components(edges, "links")
-    out = ids.join(named.withColumnRenamed("id", "rep").withColumnRenamed("component_id", "c"), "rep", "left")
-    own = F.when(F.col("doc_id").isNotNull(), F.coalesce("c", "rep", "doc_id"))
-    return out.select("doc_id", F.col("n").cast("long").alias("n_shingles"), own.alias("component_id"), F.coalesce("links", F.lit(0)).alias("links"))
+    links = found.where("key IS NULL").select("a", "b")
+    # ids with several texts connect the classes of these
+    several = saved(named_rows.groupBy("doc_id").agg(F.count("*").alias("k")).where("k > 1").select("doc_id"), "several")
+    more = named_rows.join(several, "doc_id").join(classes.select("key", "rep"), "key").select(F.col("doc_id").alias("a"), F.col("rep").alias("b"))
+    named = components(links.unionByName(more).distinct(), "links")
+    far = found.where("key IS NOT NULL").groupBy("key").agg(F.sum("n").alias("far"))
+    known = classes.select("key", "rep").join(copies, "key").join(far, "key", "left").selectExpr("key", "rep", "copies - 1 + coalesce(far, 0) AS links")
+    known = known.join(named.withColumnRenamed("id", "rep"), "rep", "left").select("key", "links", F.coalesce("component_id", "rep").alias("component"))
+    known = saved(known, "known")
+    discard(classes, opened, sizes, copies, every, found, several, named)
+    out = rows.select("doc_id", "n", "key").join(known, "key", "left")
+    there = F.col("doc_id").isNotNull()
+    return out.select("doc_id", F.col("n").cast("long").alias("n_shingles"), F.when(there, F.coalesce("component", "doc_id")).alias("component_id"), F.coalesce(F.when(there, F.col("links")), F.lit(0)).alias("links"))
 
 
 def first_of_each(docs: DataFrame, **options) -> DataFrame:
@@ -324,4 +343,16 @@ def op6_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {"op6_ngram_join": op6_ngram_join}
-ORACLE: dict[str, str] = {}
+ORACLE = {
+    "op6_ngram_join": """
+WITH RECURSIVE docs AS (
+    SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\\x20\\x09-\\x0D]+') AS w FROM documents
+), sets AS (
+    SELECT doc_id, list_distinct(CASE WHEN len(w) >= 3 THEN [w[k] || ' ' || w[k + 1] || ' ' || w[k + 2] for k in range(1, len(w) - 1)] WHEN len(w) > 0 THEN [array_to_string(w, ' ')] ELSE [] END) AS s FROM docs
+), items AS (SELECT doc_id, len(s) AS n, unnest(s) AS x FROM sets),
+both_ AS (SELECT a.doc_id AS a, b.doc_id AS b, a.n AS m, b.n AS n, count(*) AS c FROM items a JOIN items b ON a.x = b.x AND a.doc_id <> b.doc_id AND 100 * least(a.n, b.n) >= 90 * greatest(a.n, b.n) GROUP BY ALL),
+links AS (SELECT a, b FROM both_ WHERE 100 * c >= 90 * (m + n - c)),
+reach(a, b) AS (SELECT doc_id, doc_id FROM docs UNION SELECT r.a, l.b FROM reach r JOIN links l ON r.b = l.a)
+SELECT s.doc_id, CAST(len(s) AS BIGINT) AS n_shingles, c.component_id, coalesce(l.links, 0) AS links
+FROM sets s JOIN (SELECT a, min(b) AS component_id FROM reach GROUP BY a) c ON c.a = s.doc_id LEFT JOIN (SELECT a, count(*) AS links FROM links GROUP BY a) l ON l.a = s.doc_id"""
+}
