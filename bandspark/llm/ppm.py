@@ -1,17 +1,17 @@
 """Language-model scores by prediction by partial matching.
 
-The pretrained model is a trie of byte contexts of up to ``LONG`` bytes, counted over the training documents.  Bytes
-outside the 62 most frequent share one branch and are told apart below it by their own frequencies, so the part of up to three bytes has at most
-64**4 leaves whatever the corpus, and is broadcast.  The leaves of longer contexts are all kept, dealt by the last four symbols of their context: shards
+The pretrained model is a trie of byte contexts of up to ``LONG`` bytes, counted over the training documents; its symbols are the 256 byte
+values and the edge of a text.  The part of contexts of up to two symbols has at most 257**3 leaves whatever the corpus, and is broadcast.
+The leaves of longer contexts are all kept, dealt by the last three symbols of their context: shards
 of documents report the leaves they hold with their counts, a task per shard of contexts builds its part of the trie, and the
-probabilities return to the shards that asked.  A context gives each byte seen in it its count over the total plus the number of distinct bytes (escape method C); the rest
-goes to the next shorter context, from which bytes already seen are excluded.  The last resort is uniform.  Probabilities of
+probabilities return to the shards that asked.  A context gives each symbol seen in it its count over the total plus the number of distinct symbols (escape method C); the rest
+goes to the next shorter context, from which symbols already seen are excluded.  The last resort is uniform.  Probabilities of
 one context sum to one, and a text's score is that of its bytes and its end.
 
 ``adaptive`` scores a text by a trie that learns as it goes instead.
 
 The base score needs each word's count in the whole training set: shards of documents report their distinct words, counts are summed by word,
-and return to the shards that asked; a word's rows are as many as there are shards, not documents.
+and return to the shards that asked; a word's rows are as many as there are shards, not documents, and a word of all shards is split at run time.
 
 Cases: null or empty text has one token, its end; rows with null ids are scored and belong to the training set by the checksum of
 an empty text; repeated ids are rows of their own; without training documents the base score takes c = N = V = 0.
@@ -25,15 +25,14 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from bandspark.llm.common import blob, doc_text, held_out, row_ranges, saved, summed, table
+from bandspark.llm.common import blob, discard, doc_text, held_out, row_ranges, saved, table
 from bandspark.llm.ngram_join import word_hashes
 
 LONG = 6
-A = 64  # symbols: 0 edge of a text, 1 any rare byte, 2... frequent bytes
-ORDER = 3
+A = 257  # symbols: 0 the edge of a text, then the byte values
+ORDER = 2
 
 
 class Trie:
@@ -75,19 +74,20 @@ class Trie:
         return float(out)
 
 
-def _symbols(data: np.ndarray, starts: np.ndarray, of: np.ndarray) -> np.ndarray:
+def _symbols(data: np.ndarray, starts: np.ndarray) -> np.ndarray:
     """Symbols with LONG edges before each row and after the last one."""
     n = len(starts) - 1
-    out = np.zeros(len(data) + LONG * (n + 1), np.uint8)
+    out = np.zeros(len(data) + LONG * (n + 1), np.int16)
     place = np.arange(len(data)) + np.repeat(LONG * (np.arange(n) + 1), np.diff(starts))
-    out[place] = of[data]
+    out[place] = data
+    out[place] += 1
     return out
 
 
 def _codes(symbols: np.ndarray, order: int, scored: np.ndarray) -> np.ndarray:
     """Each scored symbol after the order symbols before it, as one number."""
     n = len(symbols) - LONG
-    code = np.zeros(n, np.int64 if order > 4 else np.int32)
+    code = np.zeros(n, np.int64 if order > 2 else np.int32)
     for k in range(LONG - order, LONG + 1):
         code *= A
         code += symbols[k : n + k]
@@ -102,14 +102,9 @@ def _scored(starts: np.ndarray) -> np.ndarray:
 
 
 class Model:
-    """log10 probabilities of symbols: rows for known contexts of three, then one for each context of two."""
-
-    def __init__(self, byte_counts: np.ndarray, codes: np.ndarray, counts: np.ndarray, symbol_of: np.ndarray):
-        self.of = symbol_of
-        rare = np.where(symbol_of == 1, byte_counts + 1, 0).astype(float)
-        self.rare = np.zeros(256)
-        if rare.sum():
-            self.rare[rare > 0] = np.log10(rare[rare > 0] / rare.sum())
+    """log10 probabilities of symbols: rows for known contexts of ORDER, then one for each context of one less."""
+
+    def __init__(self, codes: np.ndarray, counts: np.ndarray):
         p = np.full((1, A), 1 / A)
         self.row = np.zeros(A**ORDER, np.int32)
         for k in range(ORDER + 1):  # contexts of k symbols
@@ -122,8 +117,8 @@ class Model:
                 full[known] = self._mixed(dense, full[known])
                 p = full
             else:
-                rows = self._mixed(dense, p[known % A**2])
-                self.row[:] = len(known) + np.arange(A**ORDER) % A**2
+                rows = self._mixed(dense, p[known % A ** (ORDER - 1)])
+                self.row[:] = len(known) + np.arange(A**ORDER) % A ** (ORDER - 1)
                 self.row[known] = np.arange(len(known))
                 self.log = np.log10(np.concatenate([rows, p])).astype(np.float32).ravel()
 
@@ -137,11 +132,11 @@ class Model:
         return (counts + escape * rest / np.maximum(left, 1e-300)) / (total + escape)
 
     def short(self, codes: np.ndarray) -> np.ndarray:
-        """log10 probabilities after the last three symbols of the context."""
+        """log10 probabilities after the last ORDER symbols of the context."""
         return self.log[self.row[(codes // A) % A**ORDER] * A + codes % A].astype(float)
 
     def lengthened(self, codes: np.ndarray, counts: np.ndarray) -> np.ndarray:
-        """log10 probabilities of rising codes of LONG symbols and one more, given all counted codes that share their last four symbols."""
+        """log10 probabilities of rising codes of LONG symbols and one more, given all counted codes whose contexts share their last ORDER + 1 symbols."""
         p = before = None
         for k in range(ORDER + 1, LONG + 1):
             here, index = np.unique(codes % A ** (k + 1), return_inverse=True)
@@ -161,26 +156,24 @@ class Model:
     def score(self, data: np.ndarray, starts: np.ndarray, answer=None) -> np.ndarray:
         """Of each row; answer gives the log10 probabilities of rising codes, and is asked once."""
         out = np.zeros(len(starts) - 1)
-        known, _ = leaves(data, starts, self.of)
+        known, _ = leaves(data, starts)
         log = (answer or self.short)(known)
         for a, b in row_ranges(starts):
             part, at = data[starts[a] : starts[b]], starts[a : b + 1] - starts[a]
-            codes, index = np.unique(_codes(_symbols(part, at, self.of), LONG, _scored(at)), return_inverse=True)
+            codes, index = np.unique(_codes(_symbols(part, at), LONG, _scored(at)), return_inverse=True)
             p = log[np.searchsorted(known, codes)][index]
             ends = np.cumsum(np.diff(at) + 1)
             out[a:b] = np.add.reduceat(p, ends - np.diff(at) - 1)
-            rare = np.flatnonzero(self.of[part] == 1)
-            out[a:b] += np.bincount(np.searchsorted(at, rare, "right") - 1, self.rare[part[rare]], b - a)
         return out
 
 
-def leaves(data: np.ndarray, starts: np.ndarray, of: np.ndarray, learnt: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+def leaves(data: np.ndarray, starts: np.ndarray, learnt: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
     """The distinct codes of LONG symbols and one more, rising, and how often each stands in rows that are learnt."""
     known, counts, wait = np.zeros(0, np.int64), np.zeros(0, np.int64), []
     ranges = list(row_ranges(starts))
     for k, (a, b) in enumerate(ranges):
         at = starts[a : b + 1] - starts[a]
-        codes = _codes(_symbols(data[starts[a] : starts[b]], at, of), LONG, _scored(at)) * 2
+        codes = _codes(_symbols(data[starts[a] : starts[b]], at), LONG, _scored(at)) * 2
         if learnt is not None:
             codes += np.repeat(learnt[a:b], np.diff(at) + 1)
         codes.sort()
@@ -197,8 +190,8 @@ def leaves(data: np.ndarray, starts: np.ndarray, of: np.ndarray, learnt: np.ndar
 
 
 def _dealt(codes: np.ndarray, shards: int) -> tuple[np.ndarray, np.ndarray]:
-    """The order of codes by shard of their last four context symbols, and where shards start in it."""
-    x = ((codes // A) % A**4).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+    """The order of codes by shard of their last ORDER + 1 context symbols, and where shards start in it."""
+    x = ((codes // A) % A ** (ORDER + 1)).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)
     to = ((x >> np.uint64(32)) % np.uint64(shards)).astype(np.int32)
     order = np.argsort(to, kind="stable")
     return order, np.searchsorted(to[order], np.arange(shards + 1))
@@ -212,7 +205,7 @@ def _unpacked(x: bytes, n: int) -> np.ndarray:
     return np.frombuffer(pa.decompress(x, 8 * n, "zstd", asbytes=True), np.uint8).reshape(8, n).T.copy().view("<i8").ravel()
 
 
-def _counted(of: np.ndarray, order: int):
+def _counted(order: int):
     """Counts of the codes of a partition, summed before they leave it."""
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -229,7 +222,7 @@ def _counted(of: np.ndarray, order: int):
             data, starts = blob(batch["text"])
             for a, b in row_ranges(starts):
                 at = starts[a : b + 1] - starts[a]
-                u, c = np.unique(_codes(_symbols(data[starts[a] : starts[b]], at, of), order, _scored(at)), return_counts=True)
+                u, c = np.unique(_codes(_symbols(data[starts[a] : starts[b]], at), order, _scored(at)), return_counts=True)
                 wait.append((u.astype(np.int64), c))
                 if len(wait) == 8:
                     merge()
@@ -241,14 +234,9 @@ def _counted(of: np.ndarray, order: int):
 
 
 def train(docs: DataFrame) -> Model:
-    """The part of up to three bytes.  docs: (text).  Counts cover all of them; at most 64**4 leaves reach the driver."""
-    bytes_ = summed(docs.select("text"), lambda b: np.bincount(blob(b["text"])[0], minlength=256).astype(float), 256)
-    of = np.ones(256, np.uint8)
-    for k, c in enumerate(np.argsort(-bytes_, kind="stable")[: A - 2].tolist()):
-        if bytes_[c]:
-            of[c] = k + 2
-    short = docs.select("text").mapInArrow(_counted(of, ORDER), "code long, n long").groupBy("code").agg(F.sum("n").alias("n")).toArrow()
-    return Model(bytes_, short["code"].to_numpy().astype(np.int64), short["n"].to_numpy().astype(float), of)
+    """The part of contexts of up to ORDER symbols.  docs: (text).  Counts cover all of them; at most 257**3 leaves reach the driver."""
+    short = docs.select("text").mapInArrow(_counted(ORDER), "code long, n long").groupBy("code").agg(F.sum("n").alias("n")).toArrow()
+    return Model(short["code"].to_numpy().astype(np.int64), short["n"].to_numpy().astype(float))
 
 
 SCHEMA = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
@@ -258,10 +246,10 @@ def score_documents(docs: DataFrame, modulus: int = 10, shard_bytes: int = 16 <<
     """(doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score) per row of docs."""
     spark = docs.sparkSession
     docs = doc_text(docs).withColumn("held_out", held_out(modulus))
-    model = spark.sparkContext.broadcast(train(docs.where("NOT held_out")))  # at most 64**4 numbers
+    model = spark.sparkContext.broadcast(train(docs.where("NOT held_out")))  # at most 257**3 numbers
     size, train_docs = docs.agg(F.sum(F.octet_length("text")), F.sum((~F.col("held_out")).cast("long"))).first()
     n = max(1, -(-(size or 0) // shard_bytes))
-    base = docs.select(F.pmod(F.xxhash64("doc_id", F.length("text")), F.lit(n)).cast("int").alias("shard"), "doc_id", "held_out", "text").repartition(n, "shard")
+    base = docs.select(F.pmod(F.xxhash64("doc_id", "text"), F.lit(n)).cast("int").alias("shard"), "doc_id", "held_out", "text").repartition(n, "shard")
 
     def report(t: pa.Table) -> pa.Table:
         h, k = word_hashes(*blob(t["text"]))
@@ -269,17 +257,16 @@ def score_documents(docs: DataFrame, modulus: int = 10, shard_bytes: int = 16 <<
         learnt = np.repeat(~t["held_out"].to_numpy(), k)
         return pa.table({"word": words.view(np.int64), "shard": pa.array(np.full(len(words), t["shard"][0].as_py(), np.int32)), "n": np.bincount(index, learnt, len(words)).astype(np.int64)})
 
-    each = W.partitionBy("word")
-    counts = base.groupBy("shard").applyInArrow(report, "word long, shard int, n long").select("word", "shard", "n", F.sum("n").over(each).alias("c"), F.min("shard").over(each).alias("one"))
-    counts = saved(counts, "words")
-    total, kinds = counts.agg(F.sum("n"), F.sum(((F.col("one") == F.col("shard")) & (F.col("c") > 0)).cast("long"))).first()
+    counts = saved(base.groupBy("shard").applyInArrow(report, "word long, shard int, n long"), "words")
+    totals = saved(counts.groupBy("word").agg(F.sum("n").alias("c")), "totals")
+    total, kinds = totals.agg(F.sum("c"), F.sum((F.col("c") > 0).cast("long"))).first()
     ends = int(train_docs or 0)
     total, kinds = int(total or 0) + ends, int(kinds or 0) + (ends > 0)
     low = total + 0.1 * (kinds + 1)
 
     def ask(t: pa.Table) -> pa.Table:
         data, starts = blob(t["text"])
-        known, counts = leaves(data, starts, model.value.of, ~t["held_out"].to_numpy())
+        known, counts = leaves(data, starts, ~t["held_out"].to_numpy())
         order, at = _dealt(known, n)
         rows = [(k, order[at[k] : at[k + 1]]) for k in range(n) if at[k] < at[k + 1]]
         return pa.table({
@@ -292,7 +279,7 @@ def score_documents(docs: DataFrame, modulus: int = 10, shard_bytes: int = 16 <<
         codes = np.concatenate([np.cumsum(_unpacked(x.as_py(), k)) for x, k in zip(t["codes"], size, strict=True)])
         counts = np.concatenate([_unpacked(x.as_py(), k) for x, k in zip(t["counts"], size, strict=True)])
         log = np.zeros(len(codes), "<f4")
-        few = ((codes // A) % A**4 * 0x9E3779B1 >> 20) % 8  # contexts of the part that are looked at together
+        few = ((codes // A) % A ** (ORDER + 1) * 0x9E3779B1 >> 20) % 8  # contexts of the part that are looked at together
         for k in range(8):
             at = np.flatnonzero(few == k)
             if len(at):
@@ -331,7 +318,7 @@ def score_documents(docs: DataFrame, modulus: int = 10, shard_bytes: int = 16 <<
             "train_tokens": np.full(len(k), total), "base_score": base_score, "score": model.value.score(data, starts, answer),
         })
 
-    told = counts.select("shard", "word", "c").unionByName(replies, allowMissingColumns=True)
+    told = counts.join(totals, "word").select("shard", "word", "c").unionByName(replies, allowMissingColumns=True)
     return base.groupBy("shard").cogroup(told.groupBy("shard")).applyInArrow(lambda t, c: score(t, c), SCHEMA)
 
 
@@ -350,5 +337,25 @@ def op9_ppm(spark: SparkSession, sf_dir: str) -> DataFrame:
     return score_documents(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {"op9_ppm": op9_ppm}
-ORACLE: dict[str, str] = {}
+def ppm_base(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The part of op9 that SQL can express."""
+    return op9_ppm(spark, sf_dir).select("doc_id", "held_out", "n_tokens", "n_known", "train_tokens", F.round("base_score", 3).alias("base_score"))
+
+
+_BASE_SQL = """
+WITH RECURSIVE steps(i, c, k) AS (
+    SELECT i, i, 0 FROM range(256) r(i) UNION ALL SELECT i, xor(c >> 1, 3988292384 * (c & 1)), k + 1 FROM steps WHERE k < 8
+), sums AS (SELECT list(c ORDER BY i) AS s FROM steps WHERE k = 8), ids AS (
+    SELECT doc_id, coalesce(text, '') AS text, list_prepend(4294967295::BIGINT, [CAST(ascii(x) AS BIGINT) FOR x IN string_split(coalesce(CAST(doc_id AS VARCHAR), ''), '') IF x <> '']) AS b FROM documents
+), docs AS (
+    SELECT doc_id, xor(list_reduce(b, lambda a, x: xor(a >> 8, s[CAST(xor(a, x) & 255 AS INTEGER) + 1])), 4294967295) % 10 = 0 AS held_out,
+        list_append(regexp_extract_all(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\\x20\\x09-\\x0D]+'), '') AS w FROM ids, sums
+), tokens AS (SELECT doc_id, held_out, unnest(w) AS w FROM docs),
+counts AS (SELECT w, count(*) AS c FROM tokens WHERE NOT held_out GROUP BY w),
+whole AS (SELECT CAST(coalesce(sum(c), 0) AS BIGINT) AS n, count(*) AS v FROM counts)
+SELECT doc_id, held_out, count(*) AS n_tokens, count(c) AS n_known, n AS train_tokens, round(sum(log10((coalesce(c, 0) + 0.1::DOUBLE) / (n + 0.1::DOUBLE * (v + 1)))), 3) AS base_score
+FROM tokens LEFT JOIN counts USING (w), whole GROUP BY doc_id, held_out, n"""
+
+
+QUERIES = {"op9_ppm": op9_ppm, "ppm_base_score": ppm_base}
+ORACLE = {"ppm_base_score": _BASE_SQL}
