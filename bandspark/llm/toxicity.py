@@ -14,6 +14,7 @@ rows with null ids are scored; with labels of one kind only every score is that
 
 from __future__ import annotations
 
+import math
 import re
 from collections.abc import Iterator
 
@@ -26,13 +27,17 @@ from bandspark.llm.common import blob, doc_text, held_out, saved, summed, table
 
 # fixed values: the letters that a sign may stand for
 STANDS_FOR = {"0": "o", "1": "il", "2": "z", "3": "e", "4": "a", "5": "s", "6": "g", "7": "t", "8": "b", "9": "g", "@": "a", "$": "s", "!": "i", "|": "il", "+": "t", "(": "c", "€": "e"}
+# fixed values: how likely a sign is noise that stands for nothing
+NOISE = {"(": 0.3, "|": 0.1, "+": 0.1, "!": 0.05, "$": 0.002, "@": 0.002}
 _SIGNS = re.escape("".join(STANDS_FOR))
+# Each way starts only where a word or a run of letters does and goes on without looking back, so that any text takes linear time.
 _DISGUISED = re.compile(
     rf"(?<![^\W_])(?:[^\W\d_](?P<gap>[ .\-_*])(?:[^\W\d_]|[{_SIGNS}])(?:(?P=gap)(?:[^\W\d_]|[{_SIGNS}]))+)(?![^\W_])"  # letters dealt out
-    rf"|[^\s{_SIGNS}\d][^\s]*[{_SIGNS}][^\W\d_][^\s]*|[{_SIGNS}]+[^\W\d_][^\s]*"  # signs inside words
-    r"|[^\W\d_]*(?P<same>[^\W\d_])(?P=same){2,}[^\W\d_]*"  # letters repeated
-    r"|[^\W\d_]+(?:[.\-_*][^\W\d_]+){2,}"  # parts joined by signs
+    rf"|(?<!\S)\S*?[{_SIGNS}][^\W\d_]\S*+"  # signs inside words
+    r"|(?<![^\W\d_])[^\W\d_]*?(?P<same>[^\W\d_])(?P=same){2}[^\W\d_]*+"  # letters repeated
+    r"|(?<![^\W\d_])[^\W\d_]++(?:[.\-_*][^\W\d_]++){2,}+"  # parts joined by signs
 )
+_TRIPLE = re.compile(r"(.)\1\1")
 N = 28  # edge, 26 letters, any other letter
 _EDGE, _OTHER = 0, 27
 _CODE = np.zeros(256, np.int64)
@@ -42,6 +47,9 @@ _CODE[128:] = _OTHER
 _STRIP = ".,;:!?#$%&*|()\"'-_[]{}<>~^=+@/\\"
 
 
+_RUN = re.compile(r"(.)\1*", re.S)
+
+
 def code(c: str) -> int:
     return ord(c) - 96 if "a" <= c <= "z" else _OTHER if c.isalpha() else _EDGE
 
@@ -66,25 +74,34 @@ class CharModel:
         self.log = np.log(three).tolist()
 
     def decode(self, word: str) -> str:
-        """The likeliest letters of a lattice: each sign's letters or itself dropped, each run of letters once or twice."""
-        runs = [(m.group(0)[0], len(m.group(0))) for m in re.finditer(r"(.)\1*", word.lower())]
+        """The likeliest letters of a lattice: each sign's letters, or none where it may be noise; each long run of letters once or twice."""
         log = self.log
-        best = {(_EDGE, _EDGE): (0.0, "")}
-        for c, n in runs:
-            letters = STANDS_FOR.get(c, c)
-            options = [x * k for x in letters for k in ((1, 2) if n > 2 else (n,))]
+        best = {(_EDGE, _EDGE): (0.0, None)}  # by the last two letters: log probability, and the options taken, the last one first
+        for m in _RUN.finditer(word.lower()):
+            c, n = m.group(1), len(m.group())
+            drop = NOISE.get(c)
+            keep = math.log(1 - drop) if drop else 0.0
+            options = [(x * k, keep) for x in STANDS_FOR.get(c, c) for k in ((1, 2) if n > 2 else (n,))]
+            if drop:
+                options.append(("", math.log(drop)))
             after: dict = {}
-            for (a, b), (p, text) in best.items():
-                for option in options:
-                    x, y, q = a, b, p
+            for (a, b), (p, path) in best.items():
+                for option, q in options:
+                    x, y = a, b
+                    q += p
                     for letter in option:
                         z = code(letter)
                         q += log[x][y][z]
                         x, y = y, z
                     if (x, y) not in after or after[x, y][0] < q:
-                        after[x, y] = (q, text + option)
+                        after[x, y] = (q, (path, option))
             best = after
-        return max(((p + log[a][b][_EDGE], t) for (a, b), (p, t) in best.items()), default=(0.0, word))[1]
+        path = max(((p + log[a][b][_EDGE], k, path) for k, ((a, b), (p, path)) in enumerate(best.items())), key=lambda x: x[:2])[2]
+        out = []
+        while path:
+            path, option = path
+            out.append(option)
+        return "".join(reversed(out))
 
 
 class Restorer:
@@ -98,8 +115,7 @@ class Restorer:
             gap = m.group("gap")
             core = whole.replace(gap, "") if gap else whole
             core = core.strip(".,;:?\"'#%&*-_")
-            letters = sum(c.isalpha() for c in core)
-            if not letters or len(core) > 64 and letters < 0.75 * len(core):  # digests and numbers hold no words
+            if not any(c.isalpha() for c in core):
                 got = whole
             else:
                 core = re.sub(r"(?<=[^\W\d_])[.\-_*](?=[^\W\d_])", "", core)
@@ -122,6 +138,9 @@ def words(text: str) -> set[str]:
     return {w.strip(_STRIP) for w in set(text.lower().split())}
 
 
+#: signs that stand for no letter: a word of letters between them is no disguise
+_ENDS = "".join(c for c in _STRIP if c not in STANDS_FOR)
+
 # three or more signs or letters with spaces between them
 _SPACED = re.compile(r"(?<!\S)\S \S \S(?!\S)")
 
@@ -141,7 +160,9 @@ class Features:
         if got is None:
             if len(self.known) > self.most:
                 self.known.clear()
-            got = self.known[raw] = tuple(f for w in words(self.restorer.restore(raw)) for f in features(w))
+            word = raw.strip(_ENDS)
+            found = {word} if word.isalpha() and not _TRIPLE.search(word) else words(self.restorer.restore(raw))
+            got = self.known[raw] = tuple(f for w in found for f in features(w))
         return got
 
     def of(self, text: str) -> set[str]:
@@ -197,8 +218,8 @@ def logistic(rows: list[list[int]], y: np.ndarray, n: int, ridge: float = 0.01,
     return w, float(b)
 
 
-def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", folds: int = 5, max_labelled: int = 20_000, max_features: int = 20_000) -> tuple[CharModel, Weights]:
-    """docs: (doc_id, text).  What reaches the driver is bounded: trigram counts, chosen features, and the sample's lists of them."""
+def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", folds: int = 5, max_labelled: int = 20_000) -> tuple[CharModel, Weights]:
+    """docs: (doc_id, text).  What reaches the driver: trigram counts, and of the sample the features of toxic documents that pass the test, with their lists."""
     spark = docs.sparkSession
     model = CharModel(summed(docs.select("text"), trigram_counts, N**3))
     shared = spark.sparkContext.broadcast(model)
@@ -221,8 +242,8 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", folds: int =
     counted = found.select("y", F.explode("f").alias("f")).groupBy("f").agg(F.sum("y").alias("hit"), F.count("*").alias("all"))
     lift = (F.col("hit") + 0.1) / good / ((F.col("all") - F.col("hit") + 0.5) / (n - good))
     gain = F.col("hit") * F.log(lift)  # chance alone gives many features below this
-    best = counted.where((F.col("hit") >= 3) & (lift > 4) & (gain > float(np.log(n)) + 4)).orderBy(gain, "f", ascending=[False, True]).limit(max_features)
-    names = [r[0] for r in best.select("f").collect()]
+    best = counted.where((F.col("hit") >= 3) & (lift > 4) & (gain > float(np.log(n)) + 4))
+    names = sorted(r[0] for r in best.select("f").collect())
     number = {f: k for k, f in enumerate(names)}
     table_ = spark.sparkContext.broadcast(number)
 
