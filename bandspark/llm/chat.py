@@ -15,6 +15,7 @@ conversation; no rows give only conversation -1 in the query.
 from __future__ import annotations
 
 import hashlib
+import re
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
@@ -67,7 +68,12 @@ TEMPLATES: dict[str, Renderer] = {
     "bracketed": Marked("[INST]{role}[/INST] ", "</s>"),
     "counting": counting,
 }
-_PROBE = "\ue0f1\ue0f2"
+
+
+def probe_for(out: str) -> str:
+    """A text that out does not hold and that cannot begin within what stands before it."""
+    return "\ue0f1" + "\ue0f2" * (1 + max((len(x) for x in re.findall("\ue0f2+", out)), default=0))
+
 
 
 class Spans:
@@ -86,12 +92,13 @@ class Spans:
         out = self.render([*before, turn])
         if not out.startswith(last):
             raise RewritesHistory(f"turn {self.n} changes the output for the turns before it")
-        probe = self.render([*before, (turn[0], _PROBE)])
-        at = probe.find(_PROBE, len(last)) if probe.startswith(last) else -1
+        sign = probe_for(out)
+        probe = self.render([*before, (turn[0], sign)])
+        at = probe.find(sign, len(last)) if probe.startswith(last) else -1
         if at < 0:
             raise RewritesHistory(f"turn {self.n} changes the output for the turns before it")
-        end = len(out) - (len(probe) - at - len(_PROBE))
-        if out[:at] != probe[:at] or out[end:] != probe[at + len(_PROBE) :]:
+        end = len(out) - (len(probe) - at - len(sign))
+        if out[:at] != probe[:at] or out[end:] != probe[at + len(sign) :]:
             raise RewritesHistory(f"turn {self.n} changes what is around its text")
         return out, out[len(last) :], at - len(last), end - len(last)
 
