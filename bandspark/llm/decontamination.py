@@ -1,19 +1,22 @@
 """Benchmark passages in documents, found by q-gram counting and banded alignment.
 
-Texts are compared as UTF-8 bytes after Latin capitals are lowered and runs of white space become one space.  Items are cut into
-overlapping segments; a document is contaminated by an item when a region of it is within ``budget`` of a whole
-segment in edit distance (share of the segment's length).
+Texts are compared as UTF-8 bytes after Latin capitals are lowered and runs of white space become one space.  The segments of an item
+are its stretches of ``segment`` bytes from every ``stride``-th byte on and the last one (all of it, if it is shorter); a document is
+contaminated by an item when a region of it is within ``budget`` of a whole segment in edit distance (share of the segment's length).
+So a verbatim quote of segment + stride - 1 bytes is always found, wherever in the item it starts.
 
 1. A segment of m bytes and a region with at most e edits share at least m - q + 1 - q * e q-grams.  A bit table over
-   all q-grams of the benchmark, and a running count, drop every region whose window has fewer known q-grams than any
-   segment needs; this reads each byte a constant number of times.
-2. What is left is counted per segment in overlapping bands of diagonals; bands that reach the segment's bound stay.
+   all q-grams of the benchmark, of a fixed size, and a running count leave only documents with a window that has as many known q-grams as
+   some segment needs; this reads each byte a constant number of times.
+2. The q-grams of these few documents are counted per item in overlapping bands of diagonals; segments whose own stretch of a band
+   reaches their bound stay.
 3. Banded alignment of the whole segment verifies them, all candidates of a batch at once.
 
-Documents are read once per block of the benchmark; a block's index has a fixed largest size, so nothing that grows is broadcast.
+The first step reads the documents once.  The others go over what it left, once per block of the benchmark; a block's index has a fixed
+largest size, and one is broadcast at a time.
 
-Cases: null or empty texts match nothing, and items shorter than ``least`` bytes are no evidence and are not searched; null
-items are empty; rows are judged one by one, whatever their ids; an empty benchmark or no documents give no rows.
+Cases: null or empty texts match nothing, and items shorter than ``least`` bytes (by default those without a q-gram) are no evidence and
+are not searched; null items are empty; rows are judged by their texts, whatever their ids; an empty benchmark or no documents give no rows.
 """
 
 from __future__ import annotations
@@ -25,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from bandspark.llm.common import blob, doc_text, small_batches, table, words_at
+from bandspark.llm.common import blob, discard, doc_text, saved, small_batches, table, words_at
 
 Q = 8
 _SPACE = np.zeros(256, bool)
@@ -52,57 +55,92 @@ def normal(data: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray
     return low[place], np.searchsorted(place, starts), place
 
 
+def _normal_text(text: str | None) -> bytes:
+    raw = np.frombuffer((text or "").encode(), np.uint8)
+    return normal(raw, np.array([0, len(raw)]))[0].tobytes().strip()
+
+
+class Rule:
+    """What a match is: lengths of segments, their distance, and the edits they may have."""
+
+    def __init__(self, segment: int = 100, stride: int = 10, budget: float = 0.05, least: int = Q):
+        self.segment, self.stride, self.budget, self.least = segment, stride, budget, max(least, Q)
+
+    def of(self, length: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Of items of these lengths: bytes of a segment, its edits, and the q-grams it must share."""
+        size = np.minimum(length, self.segment)
+        edits = (self.budget * size).astype(np.int64)
+        return size, edits, size - Q + 1 - Q * edits
+
+
+def _known(bits: np.ndarray, gram: np.ndarray, starts: np.ndarray) -> np.ndarray:
+    known = bits[(gram * _MULT) >> np.uint64(64 - _BITS)]
+    for k in range(1, Q):  # no q-gram crosses the end of a row
+        known[np.maximum(starts[1:] - k, 0)] = False
+    return known
+
+
+def _windows(known: np.ndarray, window: int, least: int) -> np.ndarray:
+    """Places of known q-grams from which a window has at least the least number of them."""
+    total = np.concatenate([[0], np.cumsum(known, dtype=np.int32)])
+    dense = total[np.minimum(np.arange(len(known)) + window, len(known))] - total[:-1] >= least
+    return np.flatnonzero(dense & known)  # a region may start at its first shared q-gram
+
+
+class Table:
+    """The q-grams of a whole benchmark as bits, the least bound of its segments and their widest window."""
+
+    def __init__(self, bits: np.ndarray, window: int, least: int):
+        self.bits, self.window, self.least = bits, window, least
+
+    def suspects(self, data: np.ndarray, starts: np.ndarray) -> np.ndarray:
+        """Rows that may hold a segment."""
+        if not self.window or len(data) < Q:
+            return np.zeros(0, np.int64)
+        at = _windows(_known(self.bits, words_at(data)[: len(data)], starts), self.window, self.least)
+        return np.unique(np.searchsorted(starts, at, "right") - 1)
+
+
 class Index:
-    """Segments of a block of items and their q-grams."""
-
-    def __init__(self, items: list[tuple[int, str]], segment: int = 100, stride: int = 50, budget: float = 0.05, least: int = 24):
-        self.item, self.at, self.text, self.edits = [], [], [], []
-        for item, text in items:
-            raw = np.frombuffer((text or "").encode(), np.uint8)
-            low = normal(raw, np.array([0, len(raw)]))[0].tobytes().strip()
-            if len(low) < least:
-                continue
-            cuts = [0] if len(low) <= segment else sorted({*range(0, len(low) - segment, stride), len(low) - segment})
-            for k in cuts:
-                self.item.append(item)
-                self.at.append(k)
-                self.text.append(low[k : k + segment])
-                self.edits.append(int(budget * len(self.text[-1])))
-        self.edits = np.array(self.edits, np.int64)
-        self.size = np.array([len(t) for t in self.text], np.int64)
-        self.bound = self.size - Q + 1 - Q * self.edits
-        if not self.text:
+    """The q-grams of a block of items by item and place."""
+
+    def __init__(self, items: list[tuple[int, str]], rule: Rule):
+        self.rule = rule
+        kept = [(i, t) for i, t in ((i, _normal_text(t)) for i, t in items) if len(t) >= rule.least]
+        self.item, self.text = [i for i, _ in kept], [t for _, t in kept]
+        self.length = np.array([len(t) for t in self.text], np.int64)
+        self.size, self.edits, self.bound = rule.of(self.length)
+        if not kept:
             return
-        grams = [words_at(np.frombuffer(t, np.uint8))[: len(t) - Q + 1] for t in self.text]
-        which = np.repeat(np.arange(len(grams)), [len(g) for g in grams])
-        offset = np.concatenate([np.arange(len(g)) for g in grams])
-        flat = np.concatenate(grams)
-        order = np.argsort(flat, kind="stable")
-        self.gram, self.first = np.unique(flat[order], return_index=True)
-        self.count = np.diff(np.append(self.first, len(flat)))
+        self.flat = np.frombuffer(b"".join(self.text), np.uint8)
+        self.begin = np.cumsum(self.length) - self.length
+        n = self.length - Q + 1
+        which = np.repeat(np.arange(len(n)), n)
+        offset = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
+        gram = words_at(self.flat)[self.begin[which] + offset]
+        order = np.argsort(gram, kind="stable")
+        self.gram, self.first = np.unique(gram[order], return_index=True)
+        self.count = np.diff(np.append(self.first, len(gram)))
         self.which, self.offset = which[order], offset[order]
         self.bits = np.zeros(1 << _BITS, bool)
         self.bits[(self.gram * _MULT) >> np.uint64(64 - _BITS)] = True
         self.window = int((self.size + self.edits).max())
         self.longest = int(self.size.max())
 
-    def search(self, data: np.ndarray, starts: np.ndarray) -> list[tuple[int, int, int, int, int]]:
-        """(row, segment, start, end, edits): the best place of each segment in each row that holds it."""
+    def segments(self, item: int) -> np.ndarray:
+        last = int(self.length[item] - self.size[item])
+        return np.unique(np.append(np.arange(0, last, self.rule.stride), last))
+
+    def search(self, data: np.ndarray, starts: np.ndarray) -> list[tuple[int, int, int, int, int, int]]:
+        """(row, item's number, segment's start in it, start, end, edits): the best place of each segment in each row that holds it."""
         if not self.text or len(data) < Q:
             return []
         gram = words_at(data)[: len(data)]
-        known = self.bits[(gram * _MULT) >> np.uint64(64 - _BITS)]
-        for k in range(1, Q):  # no q-gram crosses the end of a row
-            known[np.maximum(starts[1:] - k, 0)] = False
-        # a window that holds the region of some segment has at least the least bound of known q-grams
-        total = np.concatenate([[0], np.cumsum(known, dtype=np.int32)])
-        least = int(self.bound.min())
-        dense = total[np.minimum(np.arange(len(data)) + self.window, len(data))] - total[:-1] >= least
-        dense &= known  # a region may start at its first shared q-gram
-        if not dense.any():
+        known = _known(self.bits, gram, starts)
+        a = _windows(known, self.window, int(self.bound.min()))
+        if not len(a):
             return []
         edge = np.zeros(len(data) + 1, np.int32)
-        a = np.flatnonzero(dense)
         np.add.at(edge, a, 1)
         np.add.at(edge, np.minimum(a + self.window, len(data)), -1)
         hits = np.flatnonzero(known & (np.cumsum(edge[:-1]) > 0))
@@ -114,35 +152,39 @@ class Index:
         n = self.count[near]
         index = np.repeat(self.first[near] - (np.cumsum(n) - n), n) + np.arange(n.sum())
         place = np.repeat(hits, n)
-        segment, diagonal = self.which[index], place - self.offset[index]
+        item, offset = self.which[index], self.offset[index]
         half = int(self.edits.max()) + 1  # bands of two halves overlap by one, so each region's diagonals lie in one of them
         row = np.searchsorted(starts, place, "right") - 1
-        band = np.floor_divide(diagonal, half)
-        key = np.stack([np.tile(row, 2), np.tile(segment, 2), np.concatenate([band, band - 1]), np.tile(place, 2)])
+        band = np.floor_divide(place - offset, half)
+        key = np.stack([np.tile(row, 2), np.tile(item, 2), np.concatenate([band, band - 1]), np.tile(offset, 2)])
         key = key[:, np.lexsort(key[::-1])]
         fresh = np.ones(key.shape[1], bool)
         fresh[1:] = (key[:, 1:] != key[:, :-1]).any(0)
-        key = key[:3, fresh]
+        key = key[:, fresh]
         new = np.ones(key.shape[1], bool)
-        new[1:] = (key[:, 1:] != key[:, :-1]).any(0)
+        new[1:] = (key[:3, 1:] != key[:3, :-1]).any(0)
         first = np.flatnonzero(new)
         n = np.diff(np.append(first, key.shape[1]))
-        found = key[:, first[n >= self.bound[key[1, first]]]]
-        if not found.shape[1]:
-            return []
-        return self._align(data, starts, found, 2 * half)
-
-    def _align(self, data, starts, found, width: int) -> list[tuple[int, int, int, int, int]]:
-        out: dict[tuple[int, int], tuple[int, int, int]] = {}
+        found = []
+        for f, m in zip(first.tolist(), n.tolist(), strict=True):
+            row, item, band, _ = key[:, f].tolist()
+            if m >= self.bound[item]:
+                at, s = key[3, f : f + m], self.segments(item)
+                held = np.searchsorted(at, s + self.size[item] - Q, "right") - np.searchsorted(at, s)
+                found += [(row, item, band, x) for x in s[held >= self.bound[item]].tolist()]
+        return self._align(data, starts, np.array(found, np.int64).T, 2 * half) if found else []
+
+    def _align(self, data, starts, found, width: int) -> list[tuple[int, int, int, int, int, int]]:
+        out: dict[tuple[int, int, int], tuple[int, int, int]] = {}
         half = width // 2
         slack = int(self.edits.max())
         span = width + 2 * slack  # diagonals that a path through the band can visit
         for k in range(0, found.shape[1], 4096):
-            row, segment, low = found[:, k : k + 4096]
-            begin = low * half - slack  # the first diagonal
-            text = np.zeros((len(row), self.longest), np.int16)
-            for j, s in enumerate(segment):
-                text[j, : self.size[s]] = np.frombuffer(self.text[s], np.uint8)
+            row, item, low, at = found[:, k : k + 4096]
+            size = self.size[item]
+            begin = low * half + at - slack  # the first diagonal
+            j = np.arange(self.longest)
+            text = np.where(j < size[:, None], self.flat[np.minimum((self.begin[item] + at)[:, None] + j, len(self.flat) - 1)], 0).astype(np.int16)
             cell = np.arange(span)
             from_, to = starts[row][:, None], starts[row + 1][:, None]
             inside0 = begin[:, None] + cell
@@ -164,71 +206,106 @@ class Index:
                 low_run = np.minimum.accumulate(run, 1)
                 source = np.maximum.accumulate(np.where(run == low_run, cell, 0), 1)
                 cost, origin = low_run + cell, np.take_along_axis(origin, source, 1)
-                end = self.size[segment] == i + 1
+                end = size == i + 1
                 if end.any():
-                    at = cost[end].argmin(1)
-                    done[end] = cost[end, at]
-                    best[end] = np.stack([origin[end, at], begin[end] + i + 1 + at], 1)
-            for r, s, c, (x, y) in zip(row.tolist(), segment.tolist(), done.tolist(), best.tolist(), strict=True):
-                if c <= self.edits[s] and ((r, s) not in out or c < out[r, s][2]):
-                    out[r, s] = (x, y, c)
-        return [(r, s, x, y, c) for (r, s), (x, y, c) in sorted(out.items())]
-
-
-def indexes(benchmark: DataFrame, block_bytes: int = 4 << 20, **options) -> list[Index]:
-    """The benchmark's index in blocks of a fixed largest size (one item at least)."""
-    items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    n = max(1, -(-(items.agg(F.sum(F.octet_length("text"))).first()[0] or 0) // block_bytes))
-    block = F.pmod(F.xxhash64("item_id", "text"), F.lit(n))
-    return [Index([tuple(r) for r in items.where(block == k).orderBy("item_id", "text").collect()], **options) for k in range(n)]
+                    where = cost[end].argmin(1)
+                    done[end] = cost[end, where]
+                    best[end] = np.stack([origin[end, where], begin[end] + i + 1 + where], 1)
+            for r, m, s, c, (x, y) in zip(row.tolist(), item.tolist(), at.tolist(), done.tolist(), best.tolist(), strict=True):
+                if c <= self.edits[m] and ((r, m, s) not in out or c < out[r, m, s][2]):
+                    out[r, m, s] = (x, y, c)
+        return [(r, m, s, x, y, c) for (r, m, s), (x, y, c) in sorted(out.items())]
+
+
+def _items(benchmark: DataFrame) -> DataFrame:
+    return benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
+
+
+def table_of(benchmark: DataFrame, rule: Rule) -> Table:
+    """Bits of all items' q-grams: each task's are joined, and eight tables of half a megabyte reach the driver."""
+
+    def merged(parts) -> pa.RecordBatch:
+        bits, window, least = np.zeros(1 << (_BITS - 3), np.uint8), 0, 1 << 40
+        for b, w, n in parts:
+            bits |= b
+            window, least = max(window, w), min(least, n)
+        return pa.RecordBatch.from_pydict({"bits": [bits.tobytes()], "window": [window], "least": [least]})
+
+    def one(text: bytes):
+        bits = np.zeros(1 << _BITS, bool)
+        size, edits, bound = rule.of(np.array([len(text)]))
+        bits[(words_at(np.frombuffer(text, np.uint8))[: len(text) - Q + 1] * _MULT) >> np.uint64(64 - _BITS)] = True
+        return np.packbits(bits), int(size[0] + edits[0]), int(bound[0])
+
+    def partial(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        texts = (t for b in batches for t in map(_normal_text, b["text"].to_pylist()) if len(t) >= rule.least)
+        yield merged(map(one, texts))
+
+    def again(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        yield merged((np.frombuffer(x["bits"], np.uint8), x["window"], x["least"]) for b in batches for x in b.to_pylist())
+
+    kind = "bits binary, window long, least long"
+    got = _items(benchmark).select("text").mapInArrow(partial, kind).repartition(8).mapInArrow(again, kind).collect()
+    all_ = merged((np.frombuffer(x["bits"], np.uint8), x["window"], x["least"]) for x in got).to_pylist()[0]
+    return Table(np.unpackbits(np.frombuffer(all_["bits"], np.uint8)).astype(bool), all_["window"], all_["least"])
 
 
 HITS = "doc_id long, item_id long, start long, end long, edits int, segment_start int, segment_bytes int"
+_TEXT = "print1 long, print2 long"
 
 
-def leaks(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
-    """(doc_id, item_id, start, end, edits, segment_start, segment_bytes): bytes of the document that hold the item's best segment."""
-    spark, docs = docs.sparkSession, doc_text(docs)
-    out = None
-    for index in indexes(benchmark, **options):
-        shared = spark.sparkContext.broadcast(index)
+def _found(docs: DataFrame, benchmark: DataFrame, block_bytes: int = 4 << 20, **options) -> DataFrame:
+    """HITS and two prints of the text, per document and item."""
+    spark, rule = docs.sparkSession, Rule(**options)
+    shared = spark.sparkContext.broadcast(table_of(benchmark, rule))
 
-        def find(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
-            index = shared.value
+    def first(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in small_batches(batches):
+            data, starts, _ = normal(*blob(b["text"]))
+            yield b.take(pa.array(shared.value.suspects(data, starts)))
+
+    text = doc_text(docs)
+    some = text.mapInArrow(first, text.schema).select("*", F.xxhash64("text").alias("print1"), F.xxhash64(F.lit(1), "text").alias("print2"))
+    some = saved(some, "suspects")
+    items = _items(benchmark)
+    n = max(1, -(-(items.agg(F.sum(F.octet_length("text"))).first()[0] or 0) // block_bytes))
+    block = F.pmod(F.xxhash64("item_id", "text"), F.lit(n))
+    parts = []
+    for k in range(n):
+        part = spark.sparkContext.broadcast(Index([tuple(r) for r in items.where(block == k).orderBy("item_id", "text").collect()], rule))
+
+        def find(batches: Iterator[pa.RecordBatch], part=part) -> Iterator[pa.RecordBatch]:
+            index = part.value
             for b in small_batches(batches):
-                ids = b["doc_id"].to_pylist()
                 raw, raw_starts = blob(b["text"])
                 data, starts, place = normal(raw, raw_starts)
                 best: dict = {}
-                for r, s, x, y, c in index.search(data, starts):
-                    rank = (-int(index.size[s]), c, s)
-                    if (r, index.item[s]) not in best or rank < best[r, index.item[s]][0]:
-                        best[r, index.item[s]] = (rank, place[x] - raw_starts[r], place[y - 1] + 1 - raw_starts[r], c, index.at[s], int(index.size[s]))
+                for r, m, s, x, y, c in index.search(data, starts):
+                    if (r, m) not in best or (c, s) < best[r, m][0]:
+                        best[r, m] = ((c, s), place[x] - raw_starts[r], place[y - 1] + 1 - raw_starts[r])
                 if best:
-                    rows = [(ids[r], item, int(x), int(y), c, at, n) for (r, item), (_, x, y, c, at, n) in best.items()]
-                    kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32())
-                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], [x.split()[0] for x in HITS.split(", ")])
+                    rows = b.take(pa.array([r for r, _ in best], pa.int64()))
+                    hit = [(index.item[m], int(x), int(y), c, s, int(index.size[m])) for (_, m), ((c, s), x, y) in best.items()]
+                    kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32())
+                    columns = [pa.array(c, t) for c, t in zip(zip(*hit, strict=True), kinds, strict=True)]
+                    yield pa.RecordBatch.from_arrays([rows["doc_id"], *columns, rows["print1"], rows["print2"]], [x.split()[0] for x in f"{HITS}, {_TEXT}".split(", ")])
 
-        part = docs.mapInArrow(find, HITS)
-        out = part if out is None else out.unionByName(part)
-    return out
+        parts.append(saved(some.mapInArrow(find, f"{HITS}, {_TEXT}"), "leaks"))
+        part.unpersist()
+    discard(some)
+    return spark.read.schema(f"{HITS}, {_TEXT}").parquet(*(x.saved_at for x in parts))
 
 
-def decontaminated(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
-    """The rows of docs, all columns, that hold no item; one pass, no join."""
-    out = docs
-    for index in indexes(benchmark, **options):
-        shared = docs.sparkSession.sparkContext.broadcast(index)
+def leaks(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
+    """(doc_id, item_id, start, end, edits, segment_start, segment_bytes): bytes of the document that hold the item's best segment."""
+    return _found(docs, benchmark, **options).drop("print1", "print2")
 
-        def clean(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
-            for b in small_batches(batches):
-                data, starts, _ = normal(*blob(b["text"]))
-                keep = np.ones(b.num_rows, bool)
-                keep[[r for r, *_ in shared.value.search(data, starts)]] = False
-                yield b.filter(pa.array(keep))
 
-        out = out.mapInArrow(clean, docs.schema)
-    return out
+def decontaminated(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
+    """The rows of docs, all columns, whose texts hold no item."""
+    bad = _found(docs, benchmark, **options).selectExpr("print1 AS _print1", "print2 AS _print2").distinct()
+    text = F.coalesce(docs["text"].cast("string"), F.lit(""))
+    return docs.join(bad, (F.xxhash64(text) == bad["_print1"]) & (F.xxhash64(F.lit(1), text) == bad["_print2"]), "left_anti")
 
 
 def op5_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
