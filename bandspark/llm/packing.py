@@ -2,9 +2,9 @@
 
 Every partition tokenises its documents, cuts only those longer than a sequence, and packs its pieces best fit, longest
 first.  Full and nearly full bins are final there.  Underfull bins move up a tree of tasks as items as long as
-their fill, where best fit packs them again; each round joins ``fan`` tasks of the one before.  A task that holds
-more than ``most_open`` underfull bins emits the fullest, so that memory stays bounded when nothing fits together; every
-piece has its place either way.
+their fill, where best fit packs them again; each round joins ``fan`` tasks of the one before.  Bins of a task that would hold
+more than ``most_open`` of them are dealt by hash over as many parts as it takes, each packed for itself, so that memory stays
+bounded and all underfull bins go on to the next round.
 
 Cases: a null or empty text is one piece that holds only the end id; rows with null or repeated ids are packed as
 documents of their own; no documents give no rows.
@@ -25,6 +25,7 @@ import pandas as pd
 import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from bandspark.llm.common import doc_text, saved, table
@@ -158,8 +159,8 @@ def pack(docs: DataFrame, tokenizer_path: str, capacity: int = CAPACITY, slack:
             task = int(items["task"].iloc[0])
             fill = np.bincount(at, items["fill"].to_numpy()).astype(np.int64)
             final = fill >= capacity - slack
-            final[np.argsort(-fill, kind="stable")[: max(0, len(fill) - most_open)]] = True
-            return pd.DataFrame({"bin": items["bin"], "parent": (level << 56) + (task << 32) + at, "base": base, "fill": fill[at], "final": final[at], "task": task})
+            first = int(items["first"].iloc[0])  # bins that lower parts of the task can make
+            return pd.DataFrame({"bin": items["bin"], "parent": (level << 56) + (task << 32) + first + at, "base": base, "fill": fill[at], "final": final[at], "task": task})
 
         return one
 
@@ -168,8 +169,13 @@ def pack(docs: DataFrame, tokenizer_path: str, capacity: int = CAPACITY, slack:
     where, level = None, 0
     while top is not None and (top > 0 or level == 0):
         level += 1
-        grouped = bins.withColumn("task", F.floor(F.col("task") / fan).cast("long"))
-        moved = saved(grouped.groupBy("task").applyInPandas(again(level), MOVED), "moved")
+        open_ = bins.select("bin", "fill", F.floor(F.col("task") / fan).cast("long").alias("task"))
+        many = open_.groupBy("task").agg(F.ceil(F.count("*") / most_open).alias("parts"))
+        dealt = open_.join(many, "task").withColumn("part", F.pmod(F.xxhash64("bin"), "parts"))
+        sizes = dealt.groupBy("task", "part").agg(F.count("*").alias("m"))
+        first = F.coalesce(F.sum("m").over(W.partitionBy("task").orderBy("part").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
+        numbered = saved(sizes.select("task", "part", first.alias("first")), "parts")  # a row for each part
+        moved = saved(dealt.join(numbered, ["task", "part"]).groupBy("task", "part").applyInPandas(again(level), MOVED), "moved")
         bins = moved.where("NOT final").groupBy(F.col("parent").alias("bin")).agg(F.first("fill").alias("fill"), F.first("task").alias("task"))
         step = moved.select("bin", "parent", "base")
         if where is None:
