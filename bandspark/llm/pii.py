@@ -220,26 +220,48 @@ def find_pii(docs: DataFrame, threshold: float = 0.5, keep: tuple[str, ...] = ()
     return found.withColumn("spans", chosen)
 
 
+PIECE = 4096
+
+
 def redacted(docs: DataFrame, threshold: float = 0.5) -> DataFrame:
     """docs with each span replaced by its kind in brackets; spans that overlap an earlier one are covered by it.
 
-    All columns stay as they were but text and, if there is one, n_chars.
+    All columns stay as they were but text and, if there is one, n_chars.  Texts are cut into pieces once and what is
+    between spans is taken from those, so that time does not grow with the square of a text's length or spans.
     """
     row = docs.select(F.struct(*docs.columns).alias("_row"), F.col("text").cast("string").alias("text"))
-    spans = find_pii(row, threshold, ("_row", "text"))
-    start = F.struct(F.lit(0).alias("at"), F.array().cast("array<string>").alias("out"))
-    kinds = F.lit(list(KINDS))
-
-    def step(s: Column, x: Column) -> Column:
-        fresh = F.concat(F.substring(F.col("text"), s["at"] + 1, F.greatest(x["start"] - s["at"], F.lit(0))), F.lit("["), F.upper(F.get(kinds, x["kind"])), F.lit("]"))
-        return F.struct(F.greatest(s["at"], x["end"]).alias("at"), F.when(x["start"] >= s["at"], F.array_append(s["out"], fresh)).otherwise(s["out"]).alias("out"))
-
-    text = F.aggregate("spans", start, step, lambda s: F.concat(F.array_join(s["out"], ""), F.substring(F.col("text"), s["at"] + 1, F.length("text"))))
-    new = F.when(F.size("spans") > 0, text).otherwise(F.col("text"))
-    changed = {"text": new}
+    found = find_pii(row, threshold, ("_row", "text"))
+    some = F.size("spans") > 0
+    kinds = F.lit([f"[{k.upper()}]" for k in KINDS])
+    every = lambda n: F.sequence(F.lit(0), n - 1)
+    blocks = F.ceil(F.size("spans") / BLOCK).cast("int")
+    zero = F.array().cast("array<int>")
+
+    def between(a: Column, b: Column) -> Column:
+        first, last = F.floor(a / PIECE).cast("int"), F.floor((b - 1) / PIECE).cast("int")
+        joined = F.array_join(F.slice("_pieces", first + 1, last - first + 1), "")
+        return F.when(b > a, F.substring(joined, a - first * PIECE + 1, b - a)).otherwise("")
+
+    # before each span: the largest end of those before it, from blocks' largest ends
+    steps = (
+        {"_pieces": F.when(some, F.regexp_extract_all("text", F.lit(f"(?s).{{1,{PIECE}}}"), F.lit(0))), "_ends": F.when(some, F.transform("spans", lambda x: x["end"])).otherwise(zero)},
+        {"_most": F.when(some, F.transform(every(blocks), lambda k: F.array_max(F.slice("_ends", k * BLOCK + 1, F.lit(BLOCK))))).otherwise(zero)},
+        {"_before": F.when(some, F.transform(every(blocks), lambda k: F.coalesce(F.array_max(F.slice("_most", F.lit(1), k)), F.lit(0)))).otherwise(zero)},
+    )
+    for step in steps:
+        found = found.withColumns(step)
+
+    def reached(k: Column) -> Column:
+        block = F.floor(k / BLOCK).cast("int")
+        return F.greatest(F.get("_before", block), F.coalesce(F.array_max(F.slice("_ends", block * BLOCK + 1, k - block * BLOCK)), F.lit(0)))
+
+    found = found.withColumn("_at", F.when(some, F.transform(every(F.size("spans")), reached)).otherwise(zero))
+    parts = F.transform(F.arrays_zip(F.col("spans").alias("x"), F.col("_at").alias("at")), lambda z: F.when(z["x"]["start"] >= z["at"], F.concat(between(z["at"], z["x"]["start"]), F.get(kinds, z["x"]["kind"]))).otherwise(""))
+    found = found.withColumn("_new", F.when(some, F.concat(F.array_join(parts, ""), between(F.array_max("_ends"), F.length("text")))).otherwise(F.col("text")))
+    changed = {"text": F.col("_new")}
     if "n_chars" in docs.columns:
-        changed["n_chars"] = F.when(F.size("spans") > 0, F.length(text).cast(docs.schema["n_chars"].dataType)).otherwise(F.col("_row.n_chars"))
-    return spans.select(*(changed.get(c, F.col("_row")[c]).alias(c) for c in docs.columns))
+        changed["n_chars"] = F.when(some, F.length("_new").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("_row.n_chars"))
+    return found.select(*(changed.get(c, F.col("_row")[c]).alias(c) for c in docs.columns))
 
 
 def digests(found: DataFrame) -> DataFrame:
@@ -254,5 +276,29 @@ def op2_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return digests(find_pii(table(spark, sf_dir, "documents")))
 
 
-QUERIES = {"op2_pii": op2_pii}
-ORACLE: dict[str, str] = {}
+def pii_base(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The part of op2 that patterns alone decide, which SQL can express."""
+    return op2_pii(spark, sf_dir).drop("spans")
+
+
+def _base_sql() -> str:
+    # fixed values: the base patterns
+    rules = {"email": "[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(?:\\.[A-Za-z0-9-]+)+", "ip": "[0-9]+\\.[0-9]+\\.[0-9]+\\.[0-9]+", "card": "[0-9](?:[\\x20-]?[0-9])+", "phone": "\\+[0-9][\\x20().0-9-]+[0-9]"}
+    digits = "regexp_replace(hit, '[^0-9]', '', 'g')"
+    luhn = f"list_sum([CASE WHEN i % 2 = 1 THEN d WHEN d > 4 THEN 2 * d - 9 ELSE 2 * d END for d, i in [CAST(x AS INTEGER) for x in string_split(reverse({digits}), '')]]) % 10 = 0"
+    good = {
+        "email": "true", "ip": "len([p for p in string_split(hit, '.') if length(ltrim(p, '0')) > 3 OR CAST('0' || left(ltrim(p, '0'), 3) AS INTEGER) > 255]) = 0",
+        "card": f"CASE WHEN length({digits}) BETWEEN 14 AND 19 THEN {luhn} ELSE false END", "phone": f"length({digits}) BETWEEN 10 AND 15",
+    }
+    each = " UNION ALL ".join(
+        f"SELECT doc_id, '{kind}' AS kind, {n} AS number, hit, spot, {good[kind]} AS ok FROM (SELECT doc_id, unnest(hits) AS hit, unnest([CAST(list_sum([length(g) for g in gaps[1:k]]) + coalesce(list_sum([length(h) for h in hits[1:k - 1]]), 0) AS BIGINT) for k in range(1, len(hits) + 1)]) AS spot "
+        f"FROM (SELECT doc_id, regexp_extract_all(t, '{rule}') AS hits, string_split_regex(t, '{rule}') AS gaps FROM docs) WHERE len(hits) > 0)"
+        for n, (kind, rule) in enumerate(rules.items())
+    )
+    counts = ", ".join(f"count(*) FILTER (kind = '{kind}') AS n_{kind}" for kind in rules)
+    named = "string_agg(kind || ':' || spot || ':' || (spot + length(hit)), ',' ORDER BY spot, number)"
+    return f"WITH docs AS (SELECT doc_id, coalesce(text, '') AS t FROM documents), found AS ({each}) SELECT doc_id, {counts}, sha256(coalesce({named}, '')) AS base_sha256 FROM docs LEFT JOIN (SELECT * FROM found WHERE ok) USING (doc_id) GROUP BY doc_id"
+
+
+QUERIES = {"op2_pii": op2_pii, "pii_base_spans": pii_base}
+ORACLE = {"pii_base_spans": _base_sql()}
