@@ -4,9 +4,10 @@ Vectors are cut into subspaces of two numbers, each coded in four bits.  Codeboo
 along the vector, which shifts inner products with queries near it, weighs more than error across it.  A query's tables of
 16 products a subspace are summed over codes; the best by that estimate are ranked by their exact inner products.
 
-Codebooks are fitted on a sample of at most ``fit_rows`` vectors (fewest hash first); every vector is indexed and scanned.  Queries
-go out in blocks of ``block`` (a bounded broadcast), and each task gives one short list per query, so what is shuffled grows with queries and
-tasks, not with pairs.
+Codebooks are fitted on a sample of at most ``fit_rows`` vectors (least hash first); every vector is indexed and scanned.  Queries
+go out in blocks of ``block``, one broadcast at a time; a block's answers are stored before the next one starts, so neither the driver nor the
+plan grows with the number of queries.  Each task gives one short list per query, so what is shuffled grows with queries and tasks, not
+with pairs.
 
 Cases: vectors that are null, zero, of another length than most, or hold nulls or non-finite numbers take no part; null ids neither;
 rows that share an id are rows of their own, and none of them is a neighbour of that id; ties go to the smaller id; fewer candidates
@@ -23,7 +24,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from bandspark.llm.common import table
+from bandspark.llm.common import saved, table
 
 
 class Codebook:
@@ -124,15 +125,18 @@ def nearest(vectors: DataFrame, queries: DataFrame, k: int = 20, rerank: int = 3
     book = Codebook(x)
     n_blocks = max(1, -(-asked.count() // block))
     part = F.pmod(F.xxhash64("id"), F.lit(n_blocks))
-    out = None
+    stored = []
     for b in range(n_blocks):
         got = asked.where(part == b).toArrow()
         rows, q = _matrix(got["v"], dim)
         ids = got["id"].to_numpy()[rows]
         shared = spark.sparkContext.broadcast((book, ids, q))
         found = data.mapInArrow(_scan(shared, dim, k, rerank), "query int, ids array<long>, scores array<double>").groupBy("query").applyInArrow(_best(shared, k), OUT)
-        out = found if out is None else out.unionByName(found)
-    return out
+        if n_blocks == 1:
+            return found
+        stored.append(saved(found, "nearest").saved_at)
+        shared.unpersist()
+    return spark.read.schema(OUT).parquet(*stored)
 
 
 def _scan(shared, dim: int, k: int, rerank: int):
