@@ -3,7 +3,7 @@
 Every byte that lies in a string of ``min_len`` bytes which also starts earlier in the corpus
 (smaller doc_id, or the same document further left) is marked for removal.
 
-1. Documents are dealt into shards of some megabytes by a hash of doc_id.
+1. Documents are dealt into shards of some megabytes by a hash of their id and text.
 2. Each window of ``min_len`` bytes gets the least hash of its 32-byte grams as its key.  Equal
    windows have equal keys, so a key seen once in the whole corpus needs no further work.  Runs of
    neighbouring windows share a key (35 on average), which makes the table of keys a fraction
@@ -20,7 +20,7 @@ Every byte that lies in a string of ``min_len`` bytes which also starts earlier
 
 Cases: a null text is empty and gives the digest of no bytes; texts shorter than ``min_len`` are kept whole;
 a null doc_id counts as smaller than all others; rows that share a doc_id count as separate documents in
-the order of their texts.  Memory of a task follows the shard size and the longest document, not the corpus.
+a fixed order, by shard and then by text.  Memory of a task follows the shard size and the longest document, not the corpus.
 """
 
 from __future__ import annotations
@@ -437,7 +437,7 @@ def suffix_dedup(docs: DataFrame, min_len: int = 100, shard_bytes: int = 4 << 20
     docs = doc_text(docs)
     size = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     n = max(1, -(-size // shard_bytes))
-    base = docs.select(F.pmod(F.xxhash64("doc_id"), F.lit(n)).cast("int").alias("shard"), "doc_id", F.col("text").cast("binary").alias("text")).repartition(n, "shard")
+    base = docs.select(F.pmod(F.xxhash64("doc_id", "text"), F.lit(n)).cast("int").alias("shard"), "doc_id", F.col("text").cast("binary").alias("text")).repartition(n, "shard")
 
     def keys(t: pa.Table) -> pa.Table:
         t = _in_order(t)
@@ -475,4 +475,17 @@ def op1_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {"op1_suffix_dedup": op1_suffix_dedup}
-ORACLE: dict[str, str] = {}
+ORACLE = {
+    "op1_suffix_dedup": """
+WITH docs AS (SELECT doc_id, hex(encode(coalesce(text, ''))) AS h FROM documents),
+windows AS (SELECT doc_id, p, substr(h, 2 * p + 1, 200) AS s FROM (SELECT doc_id, h, unnest(range(0, length(h) // 2 - 99)) AS p FROM docs WHERE length(h) >= 200)),
+late AS (SELECT doc_id, p FROM windows QUALIFY row_number() OVER (PARTITION BY s ORDER BY doc_id, p) > 1),
+steps AS (SELECT doc_id, p, CASE WHEN p - lag(p) OVER (PARTITION BY doc_id ORDER BY p) <= 100 THEN 0 ELSE 1 END AS new FROM late),
+runs AS (SELECT doc_id, p, sum(new) OVER (PARTITION BY doc_id ORDER BY p) AS g FROM steps),
+spans AS (SELECT doc_id, min(p) AS a, max(p) + 100 AS b FROM runs GROUP BY doc_id, g),
+gaps AS (SELECT doc_id, a, b, coalesce(lag(b) OVER (PARTITION BY doc_id ORDER BY a), 0) AS z FROM spans),
+cut AS (SELECT doc_id, sum(b - a) AS n_removed, count(*) AS n_spans, max(b) AS last, string_agg(substr(h, 2 * z + 1, 2 * (a - z)), '' ORDER BY a) AS kept FROM gaps JOIN docs USING (doc_id) GROUP BY doc_id)
+SELECT doc_id, length(h) // 2 AS n_bytes, CAST(coalesce(n_removed, 0) AS BIGINT) AS n_removed, coalesce(n_spans, 0) AS n_spans,
+    sha256(unhex(CASE WHEN kept IS NULL THEN h ELSE kept || substr(h, 2 * last + 1) END)) AS kept_sha256
+FROM docs LEFT JOIN cut USING (doc_id)"""
+}
