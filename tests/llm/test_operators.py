@@ -4,6 +4,7 @@ import hashlib
 import math
 import random
 import re
+import time
 import zlib
 from collections import Counter
 
@@ -124,6 +125,30 @@ def test_long_secrets_are_covered_whole(spark):
         assert "a1B2" not in r.text and "x y" not in r.text and r.text.startswith("use ") and r.text.endswith(" now")
 
 
+def test_redaction_of_many_spans_in_a_long_text(spark):
+    one = "some words 日本 before it a.b@c-d.com and 10.0.0.1 then +49 (30) 123-4567 😀 end. "
+    text = one * 3000
+    began = time.perf_counter()
+    got = {r.doc_id: r.text for r in pii.redacted(frame(spark, [(1, text), (2, one)])).collect()}
+    assert got[1] == got[2] * 3000 and got[2] == "some words 日本 before it [EMAIL] and [IP] then [PHONE] 😀 end. "
+    assert time.perf_counter() - began < 60
+
+
+def test_added_spans_follow_the_weak_labels(spark, small):
+    """Candidates that fail the base rules are added where their votes' posterior is good, and nowhere else."""
+    found = pii.candidates(documents(spark, small)).collect()
+    every = Counter((s.kind, s.pattern, s.gazetteer, s.context, s["size"]) for r in found for s in r.spans)
+    votes = Counter()
+    for b, n in every.items():
+        votes[b[:4]] += n
+    post, _ = pii.reliabilities(dict(votes))
+    w = pii.train([(b, n, post[b[:4]]) for b, n in every.items()])
+    good = {b for b in every if 1 / (1 + math.exp(-sum(w[x] for x in pii._features(*b)))) >= 0.5}
+    want = {r.doc_id: [(s.start, s.kind, s.end) for s in r.spans if s.base or (s.kind, s.pattern, s.gazetteer, s.context, s["size"]) in good] for r in found}
+    got = {r.doc_id: [(s.start, s.kind, s.end) for s in r.spans] for r in pii.find_pii(documents(spark, small)).collect()}
+    assert got == want
+
+
 def test_em_tells_reliable_labelers():
     counts = {(0, 1, 1, 1): 900, (0, 0, 0, 0): 300, (0, 1, 1, 0): 40, (0, 0, 0, 1): 30}
     post, model = pii.reliabilities(counts)
@@ -150,8 +175,11 @@ def test_quality_held_out(spark):
 def test_toxicity_held_out(spark):
     at = "/root/testdata/sf0.01"
     got = toxicity.op7_toxicity(spark, at).join(spark.read.parquet(f"{at}/labels.parquet"), "doc_id").toPandas()
-    assert auc(got.toxic.to_numpy(), got.score.to_numpy()) > 0.9
-    assert (got.predicted[got.toxic == 0] == 1).mean() < 0.03
+    held = got[got.held_out]
+    assert 40 < len(held) < len(got) / 3
+    assert auc(held.toxic.to_numpy(), held.score.to_numpy()) > 0.9
+    assert (held.predicted[held.toxic == 0] == 1).mean() < 0.03
+    assert (got.held_out == [zlib.crc32(str(i).encode()) % 5 == 0 for i in got.doc_id]).all()
 
 
 def test_scores_on_odd_rows(spark):
@@ -169,8 +197,17 @@ def test_scores_on_odd_rows(spark):
 def test_restoring_disguised_words(spark, small):
     model = toxicity.CharModel(sum(toxicity.trigram_counts(b) for b in documents(spark, small).select("text").toArrow().to_batches()))
     r = toxicity.Restorer(model)
-    for text, want in (("you 1d10t go", "you idiot go"), ("s t u p i d", "stupid"), ("w.o.r.t.h.l.e.s.s", "worthless"), ("stuuuuupid", "stupid"), ("plain words stay.", "plain words stay."), ("4111111111111111", "4111111111111111")):
+    for text, want in (("you 1d10t go", "you idiot go"), ("s t u p i d", "stupid"), ("w.o.r.t.h.l.e.s.s", "worthless"), ("stuuuuupid", "stupid"), ("plain words stay.", "plain words stay."), ("4111111111111111", "4111111111111111"), ("st$upid", "stupid"), ("(word", "word")):
         assert r.restore(text) == want
+    each = toxicity.Features(model)
+    began = time.perf_counter()
+    for text in ("中" * 200_000, "ab" * 100_000, "1," * 100_000, "a-" * 100_000, "4#" * 100_000, "x1" * 100_000, "é" * 200_000 + "4a"):
+        each.of(text)
+    assert time.perf_counter() - began < 30
+    assert "=idiot" in each.of("x" * 100 + " 1d10t") and r.restore("h" + "1d10t" * 20).startswith("hidiot")
+    for text in ("a (word) of 1d10t!", "s t u p i d, w.o.r.t.h", "x 1d10t #$a4b (a) +t"):  # word by word as whole
+        whole = {f for w in toxicity.words(r.restore(text.lower())) for f in toxicity.features(w)}
+        assert each.of(text) == whole
 
 
 # packing
@@ -216,6 +253,17 @@ def test_packing(spark, small):
     assert packing.pack(odd.limit(0), path).count() == 0
 
 
+def test_packing_in_parts(spark, small):
+    from bandspark import _tokenizer_assets
+
+    path = str(_tokenizer_assets.path("word_bpe_49k.json"))
+    whole, parts = (packing.pack(documents(spark, small).repartition(5), path, fan=2, most_open=m).toPandas() for m in (100_000, 4))
+    for got in (whole, parts):
+        assert got.groupby("sequence_id").length.sum().max() <= 2048
+        assert got.groupby("sequence_id").apply(lambda g: sorted(g.offset) == [0, *np.cumsum(g.sort_values("offset").length)[:-1]]).all()
+    assert parts.length.sum() == whole.length.sum() and parts.sequence_id.nunique() <= 1.2 * whole.sequence_id.nunique()
+
+
 # decontamination
 
 
@@ -246,6 +294,21 @@ def test_leaks_on_odd_rows(spark, small):
     assert decontamination.leaks(df, items.limit(0)).count() == 0 and decontamination.leaks(df.limit(0), items).count() == 0
 
 
+def test_quotes_from_anywhere_in_an_item(spark):
+    rng = random.Random(6)
+    word = lambda: "".join(rng.choice("abcdefghijkl") for _ in range(rng.randrange(2, 9)))
+    item = " ".join(word() for _ in range(60))[:300].strip()
+    filler = " ".join(word() for _ in range(50))
+    quotes = [(k, filler + " " + item[k : k + 109] + " " + filler) for k in range(len(item) - 109)]
+    short = [(1000, "xx tiny item yy"), (1001, "xx tiny  ITEM"), (1002, "tiny itm")]
+    items = spark.createDataFrame([(7, item), (8, "tiny item"), (9, "tiny")], "item_id long, text string")
+    docs = frame(spark, [*quotes, *short, (2000, filler), (None, quotes[5][1]), (2001, None)])
+    for options in ({}, {"block_bytes": 200}):
+        got = {(r.doc_id, r.item_id) for r in decontamination.leaks(docs, items, **options).collect()}
+        assert got == {(k, 7) for k, _ in quotes} | {(1000, 8), (1001, 8), (None, 7)}
+        assert {r.doc_id for r in decontamination.decontaminated(docs, items, **options).collect()} == {1002, 2000, 2001}
+
+
 def plain_edits(a, b):
     """Least edits between all of a and any part of b."""
     row = [0] * (len(b) + 1)
@@ -266,7 +329,7 @@ def test_alignment_counts_edits():
             p = rng.randrange(len(s))
             s[p] = rng.choice(["", "z", s[p] + "y"])
         text = "before the text " + "".join(s) + " after it"
-        index = decontamination.Index([(1, item)])
+        index = decontamination.Index([(1, item)], decontamination.Rule())
         data, starts, _ = decontamination.normal(np.frombuffer(text.encode(), np.uint8), np.array([0, len(text)]))
         want = plain_edits(index.text[0].decode(), data.tobytes().decode())
         got = index.search(data, starts)
@@ -336,6 +399,35 @@ def test_ngram_join_finds_a_copy_plus_a_common_passage(spark):
     assert {r.doc_id: r.component_id for r in ngram_join.similar(frame(spark, rows), 3, 90).collect()} == want
 
 
+def test_word_hashes_tell_patterned_words_apart(spark):
+    one, two = "ab", "ba"
+    for _ in range(9):
+        one, two = one + two, two + one  # words on which polynomial hashes modulo a power of two agree
+    words_ = [one, two, one + two, "a" * 600, "a" * 601, "A" * 600, "x", "", "aaaaaaaa", "aaaaaaaab", "a\0", "a"]
+    text = " ".join(words_).encode()
+    h, n = ngram_join.word_hashes(np.frombuffer(text, np.uint8), np.array([0, len(text)]))
+    assert n.tolist() == [11] and len(set(h.tolist())) == 10
+    rows = [(1, " ".join([one] * 5)), (2, " ".join([two] * 5)), (3, " ".join([one.upper()] * 7))]
+    assert {r.doc_id: r.component_id for r in ngram_join.similar(frame(spark, rows), 3, 90).collect()} == {1: 1, 2: 2, 3: 1}
+
+
+def test_tokens_are_confirmed_by_a_second_hash():
+    t = np.array([5, 7, 5, 9], np.uint64)
+    assert ngram_join.confirmed(t, np.array([1, 2, 1, 3], np.uint64)).tolist() == t.tolist()
+    got = ngram_join.confirmed(t, np.array([1, 2, 8, 3], np.uint64)).tolist()
+    assert len(set(got)) == 4
+
+
+def test_ngram_join_of_a_long_chain(spark):
+    rng = random.Random(2)
+    words_ = [f"c{k}" for k in range(900)]
+    rows = [(i, " ".join(words_[4 * k : 4 * k + 120])) for k, i in enumerate(rng.sample(range(10_000), 190))]
+    want = plain_join(rows, 3, 90)
+    assert len({c for _, c in want.values()}) == 1
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in ngram_join.similar(frame(spark, rows), 3, 90, most_tokens=4000).collect()}
+    assert got == want
+
+
 @pytest.mark.parametrize("options", [{}, {"hot": 3, "most": 4}])
 def test_ngram_join_counts_every_link(spark, small, options):
     rng = random.Random(9)
@@ -396,6 +488,20 @@ def test_rewriting_template_is_found():
         late.add("user", "c")
 
 
+def test_probe_is_never_part_of_a_conversation(spark):
+    rows = [(1, 0, "a\ue0f1\ue0f2\ue0f2", "\ue0f2\ue0f1\ue0f2"), (1, 1, "assistant", "\ue0f1\ue0f2" * 3)]
+    got = chat.digested(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")).first()
+    assert got.turns_sha256 == hashlib.sha256("".join(f"{r}\n{t}\n" for *_, r, t in rows).encode()).hexdigest() and got.loss_chars == 6
+
+
+def test_extra_columns_do_not_clash(spark, small):
+    turns = spark.createDataFrame([(1, 0, "user", "a", 7, "x"), (1, 1, "assistant", "b", 8, "y")], "conv_id long, turn long, role string, text string, n_turns int, part string")
+    assert chat.digested(turns).first().loss_chars == 1 and chat.formatted(turns).count() == 2
+    v = spark.read.parquet(f"{small}/embeddings.parquet").limit(30)
+    more = v.selectExpr("*", "1 AS id", "2 AS rank", "3 AS query_id", "4 AS score")
+    assert ann.nearest(more, more, k=3).count() == 90 == ann.nearest(more, more, k=3, block=8).count()
+
+
 def test_templates_are_followed_over_long_conversations():
     latest = chat.Spans(lambda turns: "".join(t + ";" for _, t in turns[-100:]))
     for k in range(100):
