@@ -5,23 +5,23 @@ from __future__ import annotations
 from collections.abc import Callable
 from functools import partial
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession, Window
 from pyspark.sql import functions as F
 
 from bandspark import experiments, metrics, routing, sampling
-from bandspark.functions.sql import ks_error
-from bandspark.operators import kinds
+from bandspark.functions.sql import band_sql, ks_error
+from bandspark.operators import joins, kinds
 from bandspark.operators.joins import band_join
-from bandspark.plans.cost import CostParams, Sizes, cost_sortmerge, figure1
+from bandspark.plans.cost import CostParams, Sizes, choose_algorithm, cost_dual_sorted, cost_grace, cost_hybrid, cost_nested_loop, cost_sortmerge, figure1
 from bandspark.routing import sides
-from bandspark.sources.tables import load
+from bandspark.sources.tables import drain, load
 from bandspark.sources.workloads import HEAVY, WORKLOADS
 from bandspark.spec import BandSpec
 
 # methods that each of the four main workloads runs by, and what they are given
 METHODS = {
-    "native": {}, "nested": {}, "grace": {"k": 6, "n": 200}, "hybrid": {"k": 6, "n": 200}, "parallel": {"p": 5, "n": 250, "key": "rk"}, "sm_fused": {"k": 6, "n": 200},
-    "sm_unfused": {"k": 4, "n": 100}, "sm_backup": {"k": 4}, "dual": {"k": 4}, "grid": {}, "resident": {},
+    "native": {}, "nested": {}, "grace": {"k": 6, "n": 200}, "hybrid": {"fraction": 0.5}, "hybrid_hottest": {"k": 6, "n": 200, "resident": "hottest"}, "parallel": {"p": 5, "n": 250, "key": "rk"}, "sm_fused": {"k": 6, "n": 200},
+    "sm_unfused": {"k": 4, "n": 100}, "sm_backup": {"k": 4}, "dual": {"k": 4}, "cogroup": {"k": 4}, "cell": {"k": 6, "n": 200}, "grid": {}, "resident": {},
 }
 MAIN = ("w01_equal", "w02_twenties", "w03_rangefilter", "w04_band10")
 
@@ -29,7 +29,12 @@ MAIN = ("w01_equal", "w02_twenties", "w03_rangefilter", "w04_band10")
 def workload(spark: SparkSession, sf_dir: str, name: str, strategy: str = "auto", **options) -> DataFrame:
     """The identifying columns of a workload's answer."""
     w = WORKLOADS[name]
-    out = band_join(w.inner(spark, sf_dir), w.outer(spark, sf_dir), w.spec, strategy, **options)
+    if strategy == "hybrid_hottest":
+        strategy = "hybrid"
+    return _ids(band_join(w.inner(spark, sf_dir), w.outer(spark, sf_dir), w.spec, strategy, **options))
+
+
+def _ids(out: DataFrame) -> DataFrame:
     return out.select(*[c for c in ("rk", "sk", "line", "a", "b") if c in out.columns])
 
 
@@ -78,6 +83,7 @@ def _agg_day(spark, sf_dir):
     return out.groupBy(F.to_date("a").alias("day")).agg(F.count("*").alias("matches"))
 
 
+SEGMENTS = ("AUTOMOBILE", "BUILDING", "FURNITURE", "HOUSEHOLD", "MACHINERY")  # fixed values: c_mktsegment
 FIXED = [1000.0 * x for x in (1, 2, 4, 8)]  # splits of c_acctbal or s_acctbal that the operator queries use
 
 
@@ -128,6 +134,125 @@ def _ks(spark, sf_dir):
     return load(spark, sf_dir, "customer", ["c_acctbal"]).agg(F.round(ks_error(F.col("c_acctbal"), FIXED), 9).alias("max_error"))
 
 
+def _swapped(spark, sf_dir):
+    w = WORKLOADS["w02_twenties"]
+    return _ids(joins.swapped_band_join(w.inner(spark, sf_dir), w.outer(spark, sf_dir), w.spec, joins.grace_band_join, k=4, n=200))
+
+
+def _other_band(spark, sf_dir, **spec):
+    w = WORKLOADS["w02_twenties"]
+    return _ids(band_join(w.inner(spark, sf_dir), w.outer(spark, sf_dir), BandSpec("a", "b", **spec)))
+
+
+def _by_sql(spark, sf_dir):
+    w = WORKLOADS["w02_twenties"]
+    w.inner(spark, sf_dir).createOrReplaceTempView("band_sql_inner")
+    w.outer(spark, sf_dir).createOrReplaceTempView("band_sql_outer")
+    return band_sql(spark, "band_sql_inner", "band_sql_outer", "s.b between r.a - 3 and r.a + 5e0", "rk, sk, a, b")
+
+
+def _parts(spark, sf_dir):
+    """Matches of W9 with the segment of R and the priority of S."""
+    w = WORKLOADS["w02_twenties"]
+    out = band_join(w.inner(spark, sf_dir), w.outer(spark, sf_dir), w.spec)
+    orders = load(spark, sf_dir, "orders", ["o_orderkey", "o_orderpriority"])
+    return out.join(orders, out["sk"] == orders["o_orderkey"]).select("segment", F.col("o_orderpriority").alias("priority"))
+
+
+def _grouped(spark, sf_dir, how):
+    df = _parts(spark, sf_dir)
+    if how == "pivot":
+        return df.groupBy("priority").pivot("segment", list(SEGMENTS)).agg(F.count(F.lit(1))).na.fill(0)
+    n = F.count("*").alias("matches")
+    if how == "sets":
+        return df.groupingSets([[F.col("segment")], [F.col("priority")]], "segment", "priority").agg(n)
+    return getattr(df, how)("segment", "priority").agg(n)
+
+
+def _lateral(spark, sf_dir):
+    r, s, _ = _acct(spark, sf_dir)
+    return spark.sql("SELECT rk, sk, a, b FROM {r} r, LATERAL (SELECT sk, b FROM {s} s WHERE r.a - 5.0D <= s.b AND s.b <= r.a + 5.0D)", r=r, s=s)
+
+
+def _gaps(spark, sf_dir):
+    """Each event's distance from its user's events before and after it, which are the nearest two of a self band join."""
+    w = Window.partitionBy("user_id").orderBy("ts", "event_id")
+    us = lambda a, b: F.timestamp_diff("MICROSECOND", a, b)
+    ev = load(spark, sf_dir, "events", ["event_id", "user_id", "ts"])
+    return ev.select("event_id", us(F.lag("ts").over(w), F.col("ts")).alias("since"), us(F.col("ts"), F.lead("ts").over(w)).alias("until"), F.first_value("event_id").over(w).alias("first"))
+
+
+def _ranks(spark, sf_dir):
+    w = Window.partitionBy("rk").orderBy(F.abs(F.col("b") - F.col("a")), "sk")
+    out = workload(spark, sf_dir, "w14_acctbal")
+    return out.select("rk", "sk", F.rank().over(w).alias("place"), F.dense_rank().over(w).alias("dense"), F.round(F.percent_rank().over(w), 9).alias("share"), F.ntile(3).over(w).alias("third"))
+
+
+def _json(spark, sf_dir):
+    ev = load(spark, sf_dir, "events", ["event_type", "props"]).select("event_type", F.get_json_object("props", "$.k").cast("long").alias("k"))
+    r, s = (ev.where(F.col("event_type") == t).select(F.col("k").alias(c)) for t, c in (("error", "a"), ("purchase", "b")))
+    return kinds.band_count_join(r, s, BandSpec("a", "b", 1, 2), "b")
+
+
+def _users(spark, sf_dir):
+    w = WORKLOADS["w12_events_self"]
+    out = band_join(w.inner(spark, sf_dir), w.outer(spark, sf_dir), w.spec)
+    return out.agg(F.count("*").alias("matches"), F.count_distinct("ru").alias("users"), (F.approx_count_distinct("ru", 0.01) > 0).alias("any"))
+
+
+def _sets(spark, sf_dir):
+    """Answers of a wider band that a narrower one lacks, and those that two halves share, as bags."""
+    wide, low, high = (_other_band(spark, sf_dir, c1=x, c2=y).select("rk", "b") for x, y in ((3, 3), (3, 0), (0, 3)))
+    return wide.exceptAll(low).withColumn("part", F.lit("above")).unionByName(low.intersectAll(high).withColumn("part", F.lit("both")))
+
+
+def _observed(spark, sf_dir):
+    r, s, spec = _acct(spark, sf_dir)
+    seen = Observation()
+    routed = routing.route_inner(sides(r, s, spec).inner, FIXED)
+    drain(routed.observe(seen, F.min("_x").alias("low"), F.max("_x").alias("high"), F.count("*").alias("inner_rows")))
+    return spark.createDataFrame([(seen.get["low"], seen.get["high"], seen.get["inner_rows"])], "low double, high double, inner_rows long")
+
+
+def _profile(spark, sf_dir):
+    p = metrics.match_profile(workload(spark, sf_dir, "w02_twenties"), "rk", "sk")
+    return p.select("rows", "inner_matched", "outer_matched", F.round("per_inner", 9).alias("per_inner"), F.round("per_outer", 9).alias("per_outer"))
+
+
+def _window_rows(spark, sf_dir):
+    ev = load(spark, sf_dir, "events", ["ts"]).select(F.timestamp_diff("SECOND", F.lit("2024-01-01").cast("timestamp_ntz"), F.col("ts")).alias("b"))
+    return metrics.window_rows(ev, BandSpec("b", "b", 300, 600), [86400 * d for d in range(1, 30)]).select("windows", "max_rows", F.round("avg_rows", 6).alias("avg_rows"))
+
+
+def _accuracy(spark, sf_dir):
+    rows = [(n, round(sampling.ks_halfwidth(n), 9), sampling.samples_for_error(1 / n**0.25), sampling.samples_constant_skew(n, 2, 30), sampling.samples_linear(n, 2, 30), sampling.resident_loss(n, 4, 5)) for n in (64, 256, 1024, 4096)]
+    return spark.createDataFrame(rows, "n int, halfwidth double, for_error int, constant_skew int, linear int, pages_lost double")
+
+
+GRID = [(f / 10, k, n) for f in (1, 3, 5, 8) for k, n in ((2, 50), (4, 382), (5, 150), (20, 1000))]
+
+
+def _cost_grid(spark, sf_dir):
+    rows = []
+    for f, k, n in GRID:
+        z = Sizes(500, 800, 40, f, result_rows=20_000, replicas=1.1, survive=0.5)
+        each = {
+            "grace": cost_grace(z, k, n), "grace with answer": cost_grace(z, k, n, include_answer=True), "hybrid": cost_hybrid(z, k, n), "hybrid printed": cost_hybrid(z, k, n, form="printed"),
+            "nested": cost_nested_loop(z), "dual": cost_dual_sorted(z, k, n),
+        }
+        rows += [(f, k, n, m, round(c.io_ms / 1000, 6), round(c.cpu_ms / 1000, 6)) for m, c in each.items()]
+    return spark.createDataFrame(rows, "fraction double, k int, n int, method string, io double, cpu double")
+
+
+def _figure(spark, sf_dir):
+    return figure1(spark).withColumn("seconds", F.round("seconds", 6))
+
+
+def _choice(spark, sf_dir):
+    rows = [(f / 10, p.method, p.k, p.n) for f in range(1, 11) for p in [choose_algorithm(Sizes(500, 500, 40, f / 10))]]
+    return spark.createDataFrame(rows, "fraction double, method string, k int, n int")
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     out = {f"{w}_{m}": partial(workload, name=w, strategy=m, **o) for w in MAIN for m, o in METHODS.items()}
     out |= {w: partial(workload, name=w) for w in WORKLOADS if w not in MAIN}
@@ -138,9 +263,19 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     out |= {
         "measure_partition_counts_exact": _exact_counts, "measure_range_vector": _range_vector, "measure_range_filter": _survivors, "measure_replication": _replication,
         "measure_band_occupancy": _occupancy, "measure_sample_size": _sample_size, "measure_cost_sortmerge": _cost_curve, "measure_ks_error": _ks,
-        "measure_cost_figure": lambda spark, d: figure1(spark), "experiment_memory_sweep": experiments.memory_sweep, "experiment_skew": experiments.skew,
+        "experiment_memory_sweep": experiments.memory_sweep, "experiment_skew": experiments.skew,
         "experiment_sampling": experiments.sampling_ablation,
     }
+    out |= {f"{w}_grouped": partial(workload, name=w, strategy="grouped", k=6, n=500) for w in ("w13_events_same_user", "w16_dates", "w19_doclen", "w21_next_turn")} | {"w19_doclen_native": partial(workload, name="w19_doclen", strategy="native")}
+    out |= {"w02_swapped": _swapped, "w00_equality": partial(_other_band, c1=0, c2=0), "w02_open_ends": partial(_other_band, c1=2, c2=3, closed="neither"), "w02_half_open": partial(_other_band, c1=2, c2=3, closed="left"), "w02_by_sql": _by_sql}
+    out |= {f"w09_{h}": partial(_grouped, how=h) for h in ("rollup", "cube", "sets", "pivot")}
+    out |= {"w14_lateral": _lateral, "w12_gaps": _gaps, "w14_ranks": _ranks, "json_band_count": _json, "w12_users": _users, "w02_set_operations": _sets}
+    out |= {
+        "measure_observed_range": _observed, "measure_match_profile": _profile, "measure_window_rows": _window_rows, "measure_accuracy": _accuracy, "measure_cost_grid": _cost_grid, "measure_cost_figure": _figure,
+        "measure_algorithm_choice": _choice, "experiment_memory_sweep_unequal": partial(experiments.memory_sweep, workload="w02_twenties"), "experiment_memory_sweep_rangefilter": partial(experiments.memory_sweep, workload="w03_rangefilter"),
+        "experiment_scaleup": experiments.scaleup, "experiment_scaleup_band10": partial(experiments.scaleup, workload="w04_band10"), "experiment_speedup": experiments.speedup, "experiment_sampling_share": experiments.sampling_share,
+        "experiment_messages": experiments.sites_and_messages,
+    }
     return {k: (lambda spark, sf_dir, f=f: f(spark, sf_dir)) for k, f in out.items()}
 
 
@@ -215,6 +350,57 @@ def oracle_sql() -> dict[str, str]:
 WITH f AS (SELECT i / 10.0::DOUBLE AS f FROM range(1, 11) t(i))
 SELECT f AS fraction, round((1000 * 45 + 40000 * log2(greatest(20000 * f, 1)) * 0.004 + 40000 * 0.01 + 40000 * log2(greatest(1 / f, 1)) * 0.031) / 1000, 6) AS seconds, 'corrected' AS form FROM f
 UNION ALL SELECT f, round((1000 * 45 + 40000 * log2(greatest(20000 * f, 1)) * 0.004 + 1000 * 0.01 + 40000 * log2(greatest(500 / f, 1)) * 0.031) / 1000, 6), 'printed' FROM f"""
+    more = {"w00_equality": "a = b", "w02_open_ends": "a - 2 < b AND b < a + 3", "w02_half_open": "a - 2 <= b AND b < a + 3", "w02_by_sql": "a - 3 <= b AND b <= a + 5", "w02_swapped": "a - 1 <= b AND b <= a + 1"}
+    r, s = (f"({x})" for x in _REL["w02"])
+    out |= {q: f"SELECT rk, sk, a, b FROM {r} r JOIN {s} s ON {p}" for q, p in more.items()}
+    out |= {f"{w}_grouped": _sql(w) for w in ("w13_events_same_user", "w16_dates", "w19_doclen", "w21_next_turn")} | {"w19_doclen_native": _sql("w19_doclen")}
+    parts = f"(SELECT segment, o_orderpriority AS priority FROM {_from('w02_twenties')} JOIN orders ON sk = o_orderkey)"
+    for q, g in {"rollup": "ROLLUP (segment, priority)", "cube": "CUBE (segment, priority)", "sets": "GROUPING SETS ((segment), (priority))"}.items():
+        out[f"w09_{q}"] = f"SELECT segment, priority, count(*) AS matches FROM {parts} GROUP BY {g}"
+    out["w09_pivot"] = f"SELECT priority, {', '.join(f'count(*) FILTER (segment = {x!r}) AS {chr(34)}{x}{chr(34)}' for x in SEGMENTS)} FROM {parts} GROUP BY priority"
+    out["w14_lateral"] = _sql("w14_acctbal")
+    out["w12_gaps"] = "SELECT event_id, date_diff('microsecond', lag(ts) OVER w, ts) AS since, date_diff('microsecond', ts, lead(ts) OVER w) AS until, first_value(event_id) OVER w AS first FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)"
+    out["w14_ranks"] = f"SELECT rk, sk, CAST(rank() OVER w AS INTEGER) AS place, CAST(dense_rank() OVER w AS INTEGER) AS dense, round(percent_rank() OVER w, 9) AS share, CAST(ntile(3) OVER w AS INTEGER) AS third FROM ({_sql('w14_acctbal')}) WINDOW w AS (PARTITION BY rk ORDER BY abs(b - a), sk)"
+    k = "CAST(regexp_extract(props, '([0-9]+)', 1) AS BIGINT)"
+    out["json_band_count"] = f"SELECT b, CAST(sum(m * n) AS BIGINT) AS matches FROM (SELECT {k} AS a, count(*) AS m FROM events WHERE event_type = 'error' GROUP BY 1) JOIN (SELECT {k} AS b, count(*) AS n FROM events WHERE event_type = 'purchase' GROUP BY 1) ON a - 1 <= b AND b <= a + 2 GROUP BY b"
+    out["w12_users"] = f"SELECT count(*) AS matches, count(DISTINCT ru) AS users, count(*) > 0 AS any FROM {_from('w12_events_self')}"
+    band = lambda x, y: f"SELECT rk, b FROM {r} r JOIN {s} s ON a - {x} <= b AND b <= a + {y}"
+    out["w02_set_operations"] = f"SELECT rk, b, 'above' AS part FROM (({band(3, 3)}) EXCEPT ALL ({band(3, 0)})) UNION ALL SELECT rk, b, 'both' FROM (({band(3, 0)}) INTERSECT ALL ({band(0, 3)}))"
+    out["measure_observed_range"] = "SELECT min(s_acctbal) AS low, max(s_acctbal) AS high, count(*) AS inner_rows FROM supplier"
+    out["measure_match_profile"] = f"SELECT count(*) AS rows, count(DISTINCT rk) AS inner_matched, count(DISTINCT sk) AS outer_matched, round(count(*) / count(DISTINCT rk), 9) AS per_inner, round(count(*) / count(DISTINCT sk), 9) AS per_outer FROM {_from('w02_twenties')}"
+    out["measure_window_rows"] = out["measure_band_occupancy"].replace("120 FOLLOWING", "900 FOLLOWING")
+    out["measure_accuracy"] = """
+SELECT CAST(n AS INTEGER) AS n, round(1.628::DOUBLE / sqrt(n), 9) AS halfwidth, CAST(ceil(round(power(1.628::DOUBLE * power(n, 0.25::DOUBLE), 2), 9)) AS INTEGER) AS for_error,
+    CAST(n * 225 AS INTEGER) AS constant_skew, CAST(n * 15 AS INTEGER) AS linear, n * (1.0::DOUBLE / 4 - 1.0::DOUBLE / 5) AS pages_lost FROM (VALUES (64), (256), (1024), (4096)) v(n)"""
+    # unit costs in ms: comparison .001, key exchange .003, move .01, page in order 10, page at random 25
+    out["measure_cost_grid"] = """
+WITH z AS (
+    SELECT f / 10.0::DOUBLE AS f, k, n, 500 * 1.0::DOUBLE AS r, 800 * 1.0::DOUBLE AS s, 800 * 1.1::DOUBLE * 0.5::DOUBLE AS t, log2(greatest(500 * 40.0::DOUBLE / k, 1)) AS own
+    FROM (VALUES (1), (3), (5), (8)) a(f), (VALUES (2, 50), (4, 382), (5, 150), (20, 1000)) b(k, n)
+), y AS (SELECT *, (r + s) * 40 * log2(k) * 0.001 + (r + t) * 40 * 0.01 + r * 40 * own * 0.004 + r * 40 * 0.01 + t * 40 * own * 0.001 AS part, n * 25 + (r + s) * 10 AS first FROM z),
+x AS (
+    SELECT *, 'grace' AS method, first + (r + t) * 35 AS io, part AS cpu FROM y
+    UNION ALL SELECT *, 'grace with answer', first + (r + t) * 35 + 20000 / 40 * 10, part + 20000 * 0.01 FROM y
+    UNION ALL SELECT *, 'hybrid', first + (k - 1) / k * (r + t) * 35, part FROM y
+    UNION ALL SELECT *, 'hybrid printed', first + (k - 1) / k * r * 2 + t * 35, part FROM y
+    UNION ALL SELECT *, 'nested', (r + ceil(r / (f * r)) * s) * 10, r * s * 1600 * 0.001 FROM y
+    UNION ALL SELECT *, 'dual', first + (r + t) * 35, part + s * 40 * log2(greatest(s * 40 / k, 1)) * 0.004 FROM y
+) SELECT f AS fraction, k, n, method, round(io / 1000, 6) AS io, round(cpu / 1000, 6) AS cpu FROM x"""
+    figure = """
+WITH f AS (SELECT i / 10.0::DOUBLE AS f FROM range(1, 11) t(i)),
+sizes AS (
+    SELECT f, v, k, f - 1.0::DOUBLE / k - CASE WHEN v = 'hybrid' THEN (k - 1) / 500.0::DOUBLE ELSE 0 END AS d FROM f, range(2, 501) t(k), (VALUES ('grace'), ('hybrid')) m(v) WHERE f < 1 AND k <= floor(500 * f)
+), plans AS (
+    SELECT f, v, k, greatest(ceil(round(power(1.628::DOUBLE / d, 2), 9)), k) AS n FROM sizes WHERE d > 0 AND ceil(round(power(1.628::DOUBLE / d, 2), 9)) <= 200000
+    UNION ALL SELECT f, v, 1, 0 FROM f, (VALUES ('grace'), ('hybrid')) m(v) WHERE f >= 1
+), priced AS (
+    SELECT f, v, k, n, (n * 25 + 10000 + CASE WHEN v = 'hybrid' THEN (k - 1) * 1.0::DOUBLE / k ELSE 1 END * 35000 + 40000 * log2(k) * 0.001 + 400 + 20000 * log2(20000.0::DOUBLE / k) * 0.004 + 200 + 20000 * log2(20000.0::DOUBLE / k) * 0.001) / 1000 AS seconds FROM plans
+), best AS (
+    SELECT f AS fraction, v AS method, CAST(k AS INTEGER) AS k, CAST(n AS INTEGER) AS n, round(seconds, 6) AS seconds FROM priced QUALIFY row_number() OVER (PARTITION BY f, v ORDER BY seconds, k) = 1
+    UNION ALL SELECT f, 'sortmerge', 1, 0, round((45000 + 40000 * log2(greatest(20000 * f, 1)) * 0.004 + 400 + 40000 * log2(greatest(1 / f, 1)) * 0.031) / 1000, 6) FROM f
+) """
+    out["measure_cost_figure"] = figure + "SELECT * FROM best"
+    out["measure_algorithm_choice"] = figure + "SELECT fraction, method, k, n FROM best QUALIFY row_number() OVER (PARTITION BY fraction ORDER BY seconds) = 1"
     errors = ", ".join(f"abs(count(*) FILTER (c_acctbal < {x}) / count(*)::DOUBLE - {(i + 1) / 5})" for i, x in enumerate(FIXED))
     out["measure_ks_error"] = f"SELECT round(greatest({errors}), 9) AS max_error FROM customer"
     return out

@@ -45,7 +45,7 @@ def register_probe(spark: SparkSession, name: str = "band_probe") -> None:
 
     from pyspark.sql.functions import udtf
 
-    @udtf(returnType="r_id bigint, s_id bigint")
+    @udtf(returnType="r_id bigint, s_id bigint", useArrow=True)  # rows travel in Arrow batches
     class Probe:
         def __init__(self):
             self.keys, self.ids = [], []

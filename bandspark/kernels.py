@@ -9,6 +9,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 
 
 def _numbers(column) -> np.ndarray:
@@ -31,24 +32,30 @@ def _joined(r: pa.Array, s: pa.Array, ri: np.ndarray, si: np.ndarray) -> pa.Reco
     return pa.RecordBatch.from_arrays([r.take(pa.array(ri)), s.take(pa.array(si))], ["r", "s"])
 
 
-def _runs(bucket: np.ndarray) -> Iterator[tuple[int, int]]:
-    cut = np.flatnonzero(np.diff(bucket)) + 1
+def _runs(bucket: np.ndarray, group: np.ndarray | None = None) -> Iterator[tuple[int, int]]:
+    new = np.diff(bucket) != 0
+    if group is not None:
+        new |= group[1:] != group[:-1]
+    cut = np.flatnonzero(new) + 1
     yield from zip([0, *cut.tolist()], [*cut.tolist(), len(bucket)], strict=True)
 
 
 def probe_sorted(most: int = 200_000):
     """Inner rows of a bucket are held in key order; outer batches stream past and bisect into them.
 
-    Rows come in the order of bucket, side, key.  Held: one bucket of the inner relation and one batch.
+    Rows come in the order of bucket, side, key; only the inner ones need the last.  With a column _g (equal columns as a number) a bucket
+    is searched group by group, in the order of bucket, _g, side, key.  Held: one bucket of the inner relation and one batch.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         now, keys, held, parts = None, None, None, []
         for b in batches:
             bucket, side, x, y = (_numbers(b[c]) for c in ("_bkt", "_side", "_x", "_y"))
-            for lo, hi in _runs(bucket) if len(bucket) else ():
-                if now != bucket[lo]:
-                    now, keys, held, parts = bucket[lo], None, None, []
+            group = _numbers(b["_g"]) if "_g" in b.schema.names else None
+            for lo, hi in _runs(bucket, group) if len(bucket) else ():
+                name = bucket[lo] if group is None else (bucket[lo], group[lo])
+                if now != name:
+                    now, keys, held, parts = name, None, None, []
                 inner = lo + int(np.searchsorted(side[lo:hi], 1))
                 if inner > lo:
                     parts.append((x[lo:inner], b["r"].slice(lo, inner - lo)))
@@ -139,10 +146,65 @@ def probe_resident(keys: np.ndarray, held: pa.Array, columns: list[str], most: i
     return run
 
 
-def count_sorted(c1, c2, exact: bool):
+def cogroup_probe(most: int = 200_000):
+    """Both sides of a small bucket as tables: the inner one is sorted, outer rows bisect into it as they come."""
+
+    def run(r: pa.Table, s: pa.Table) -> pa.Table:
+        none = pa.table({"r": pa.array([], r.schema.field("r").type), "s": pa.array([], s.schema.field("s").type)})
+        if not len(r) or not len(s):
+            return none
+        r = r.sort_by("_x")
+        probe = probe_resident(_numbers(r["_x"]), _one(r["r"]), [], most)
+        batch = pa.RecordBatch.from_arrays([_one(s[c]) for c in ("_x", "_y", "s")], ["_x", "_y", "s"])
+        parts = list(probe([batch]))
+        return pa.Table.from_batches(parts, none.schema) if parts else none
+
+    return run
+
+
+def _one(column: pa.ChunkedArray) -> pa.Array:
+    got = column.combine_chunks()
+    return got if not isinstance(got, pa.ChunkedArray) else pa.concat_arrays(got.chunks) if got.num_chunks else pa.array([], got.type)
+
+
+def nearest_sorted(tie: str):
+    """Of a bucket's inner rows, in the order of key and tie, for each outer row (its own key in _z) the nearest below or at it and above it.
+
+    Rows between their own ends _x and _y only; of equal keys the first.  At most two rows per outer row, so no pairs are made.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, keys, held, parts = None, None, None, []
+        for b in batches:
+            bucket, side, x, y, z = (_numbers(b[c]) for c in ("_bkt", "_side", "_x", "_y", "_z"))
+            for lo, hi in _runs(bucket) if len(bucket) else ():
+                if now != bucket[lo]:
+                    now, keys, held, parts = bucket[lo], None, None, []
+                inner = lo + int(np.searchsorted(side[lo:hi], 1))
+                if inner > lo:
+                    parts.append((x[lo:inner], b["r"].slice(lo, inner - lo)))
+                if inner < hi and parts:
+                    if held is None:
+                        keys = np.concatenate([p for p, _ in parts])
+                        held = pa.concat_arrays([p for _, p in parts])
+                        order = pc.sort_indices(pa.table({"k": keys, "t": held.field(tie)}), sort_keys=[("k", "ascending"), ("t", "ascending")])
+                        keys, held = keys[order.to_numpy()], held.take(order)
+                    v, low, high = z[inner:hi], x[inner:hi], y[inner:hi]
+                    below = np.searchsorted(keys, v, "right") - 1
+                    below = np.where(below >= 0, np.searchsorted(keys, keys[np.maximum(below, 0)], "left"), -1)
+                    above = np.searchsorted(keys, v, "right")
+                    left = (below >= 0) & (keys[np.maximum(below, 0)] >= low)
+                    right = (above < len(keys)) & (keys[np.minimum(above, len(keys) - 1)] <= high)
+                    row = np.concatenate([np.flatnonzero(left), np.flatnonzero(right)])
+                    yield _joined(held, b["s"].slice(inner, hi - inner), np.concatenate([below[left], above[right]]), row)
+
+    return run
+
+
+def count_sorted(c1, c2, exact: bool, weight: str | None = None):
     """How many inner rows each outer row (its key in _z) matches, without making the pairs.
 
-    In doubles the interval was widened; ends move in until the predicate itself holds, which selects a run as rounding is monotone.
+    weight names a field of r that says how many rows an inner row stands for.  In doubles the interval was widened; ends move in until the predicate itself holds, which selects a run as rounding is monotone.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -154,10 +216,11 @@ def count_sorted(c1, c2, exact: bool):
                     now, keys, parts = bucket[lo], None, []
                 inner = lo + int(np.searchsorted(side[lo:hi], 1))
                 if inner > lo:
-                    parts.append(x[lo:inner])
+                    parts.append((x[lo:inner], _numbers(b["r"].slice(lo, inner - lo).field(weight)) if weight else np.ones(inner - lo, np.int64)))
                 if inner < hi and parts:
                     if keys is None:
-                        keys = np.concatenate(parts)
+                        keys = np.concatenate([k for k, _ in parts])
+                        total = np.concatenate([[0], np.cumsum(np.concatenate([n for _, n in parts]))])
                     first = np.searchsorted(keys, x[inner:hi], "left")
                     last = np.searchsorted(keys, y[inner:hi], "right")
                     if not exact:
@@ -166,6 +229,6 @@ def count_sorted(c1, c2, exact: bool):
                             first = first + bad
                         while (bad := (first < last) & ~(keys[np.maximum(last - 1, 0)] - c1 <= v)).any():
                             last = last - bad
-                    yield pa.RecordBatch.from_arrays([b["s"].slice(inner, hi - inner), pa.array(np.maximum(last - first, 0))], ["s", "n"])
+                    yield pa.RecordBatch.from_arrays([b["s"].slice(inner, hi - inner), pa.array(total[np.maximum(last, first)] - total[first])], ["s", "n"])
 
     return run

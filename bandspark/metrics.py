@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from bandspark import sampling
 from bandspark.operators.joins import default_n
-from bandspark.routing import Slices, global_filter, range_vector, replication_factor, route_inner, route_outer, sides
+from bandspark.routing import Sides, replication_factor, route_inner, route_outer, sides
 from bandspark.spec import BandSpec
 
 
@@ -25,9 +25,9 @@ def bucket_sizes(r: DataFrame, s: DataFrame, spec: BandSpec, splits: list) -> Da
 def filter_rate(r: DataFrame, s: DataFrame, spec: BandSpec) -> DataFrame:
     """(outer_rows, surviving, discarded_share): what the global range of R leaves of S."""
     two = sides(r, s, spec)
-    slices = Slices.of(range_vector(route_inner(two.inner, [])), None)
+    low, high = two.inner.agg(F.min("_x"), F.max("_x")).first()
     n = s.agg(F.count("*").alias("outer_rows"))
-    left = global_filter(two.outer, slices).agg(F.count("*").alias("surviving"))
+    left = (two.pruned(low, high) if low is not None else two.outer.limit(0)).agg(F.count("*").alias("surviving"))
     return n.join(left).select("outer_rows", "surviving", (1 - F.col("surviving") / F.col("outer_rows")).alias("discarded_share"))
 
 
@@ -91,3 +91,43 @@ def sampling_time(r: DataFrame, s: DataFrame, spec: BandSpec, k: int, n: int | N
     sample = time.perf_counter() - began
     rest = timed(lambda: grace_band_join(r, s, spec, k, splits=splits))
     return {"sampling": sample, "total": sample + rest, "share": sample / (sample + rest)}
+
+
+def short_circuit(two: Sides, splits: list, p: int) -> DataFrame:
+    """(sites, rows, stay, share): routed outer rows whose bucket lies on the site that stores them, for rows dealt out by their contents; 1/p is expected."""
+    stored = F.pmod(F.xxhash64("s"), F.lit(p))
+    rows = route_outer(two.outer.withColumn("_site", stored).withColumn("s", F.struct("_site", "s")), splits)
+    same = (F.col("s._site") == F.col("_bkt")).cast("long")
+    return rows.agg(F.lit(p).alias("sites"), F.count("*").alias("rows"), F.sum(same).alias("stay")).withColumn("share", F.col("stay") / F.col("rows"))
+
+
+def startup_operators(p: int) -> int:
+    """Operators that one scheduler starts on p sites: two scans, the join, the store and the sampling on each."""
+    return 5 * p
+
+
+def window_rows(s: DataFrame, spec: BandSpec, splits: list | None = None) -> DataFrame:
+    """(windows, max_rows, avg_rows): outer rows within one band of an outer row, which is what sort-merge holds at once."""
+    from bandspark.routing import occupancy
+
+    two = sides(s, s, BandSpec(spec.right, spec.right, spec.c1, spec.c2))
+    d = two.domain
+    return occupancy(two.inner.select("_x"), "_x", d.width(spec.c1) + d.width(spec.c2), splits)
+
+
+def stage_measures(spark: SparkSession, path: str) -> DataFrame:
+    """(stage, tasks, rows_read, shuffle_read, shuffle_written, spilled, peak_memory, median_ms, max_ms) of an event log, whose path may name a folder."""
+    schema = (
+        "Event string, `Stage ID` long, `Task Info` struct<`Launch Time`: long, `Finish Time`: long>, `Task Metrics` struct<`Memory Bytes Spilled`: long, `Disk Bytes Spilled`: long, `Peak Execution Memory`: long,"
+        " `Input Metrics`: struct<`Records Read`: long>, `Shuffle Read Metrics`: struct<`Remote Bytes Read`: long, `Local Bytes Read`: long>, `Shuffle Write Metrics`: struct<`Shuffle Bytes Written`: long>>"
+    )
+    m = F.col("Task Metrics")
+    tasks = spark.read.schema(schema).json(path).where("Event = 'SparkListenerTaskEnd'").select(
+        F.col("Stage ID").alias("stage"), m["Input Metrics"]["Records Read"].alias("read"), (m["Shuffle Read Metrics"]["Remote Bytes Read"] + m["Shuffle Read Metrics"]["Local Bytes Read"]).alias("in"),
+        m["Shuffle Write Metrics"]["Shuffle Bytes Written"].alias("out"), (m["Memory Bytes Spilled"] + m["Disk Bytes Spilled"]).alias("spill"), m["Peak Execution Memory"].alias("peak"),
+        (F.col("Task Info")["Finish Time"] - F.col("Task Info")["Launch Time"]).alias("ms"),
+    )
+    return tasks.groupBy("stage").agg(
+        F.count("*").alias("tasks"), F.sum("read").alias("rows_read"), F.sum("in").alias("shuffle_read"), F.sum("out").alias("shuffle_written"), F.sum("spill").alias("spilled"),
+        F.max("peak").alias("peak_memory"), F.percentile("ms", F.lit(0.5)).alias("median_ms"), F.max("ms").alias("max_ms"),
+    )

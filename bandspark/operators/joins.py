@@ -2,12 +2,17 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+import uuid
+from dataclasses import replace
+
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from bandspark import kernels, sampling
-from bandspark.routing import Sides, Slices, bucket_interval, global_filter, pushed_range, range_vector, route_inner, route_outer, sides
+from bandspark.plans.choose import JoinPlan, plan_join
+from bandspark.routing import Sides, Slices, range_vector, route_inner, route_outer, row_bytes, sides
+from bandspark.sources.tables import shared_dir
 from bandspark.spec import BandSpec
 
 #: bytes of the inner side that may be held on every task
@@ -24,7 +29,7 @@ def _samples(inner: DataFrame, n: int, seed: int, sample: str, **how) -> list:
         key = f"r.{how['key']}"
         low, high = inner.agg(F.min(key), F.max(key)).first()
         rows = inner.select(F.col(key).alias("_key"), a)
-        got = sampling.sample_parallel(rows, "_key", a, n, low or 0, high or 0, seed)
+        got = sampling.sample_parallel(rows, "_key", a, n, low or 0, high or 0, seed, how.get("use_catalog", True))
     else:
         raise ValueError(f"no such sample: {sample!r}")
     return [x[0] for x in got.collect()]
@@ -40,27 +45,42 @@ def default_k(spark) -> int:
 
 
 def default_n(k: int) -> int:
-    return min(200_000, sampling.samples_relative(k, 0.5))
+    """Samples that keep every bucket within half of its mean: in proportion to k, times the logarithm of k."""
+    return sampling.samples_relative(k, 0.5)
 
 
 def _schema(two: Sides, *more: T.StructField) -> T.StructType:
     return T.StructType([T.StructField("r", two.inner.schema["r"].dataType), T.StructField("s", two.outer.schema["s"].dataType), *more])
 
 
-def _tagged(two: Sides, inner: DataFrame, outer: DataFrame, k: int) -> DataFrame:
-    """Both sides in one relation, a bucket to a partition, inner rows first and in order of their keys."""
+def _tagged(two: Sides, inner: DataFrame, outer: DataFrame, k: int, *more: str, ordered: bool = True) -> DataFrame:
+    """Both sides in one relation, a bucket to a partition, inner rows first and in order of their keys (outer ones too, if ordered)."""
     kinds = {"r": two.inner.schema["r"].dataType, "s": two.outer.schema["s"].dataType}
     none = F.lit(None)
-    a = inner.select("_bkt", F.lit(0).alias("_side"), "_x", F.col("_x").alias("_y"), F.col("_x").alias("_z"), "r", none.cast(kinds["s"]).alias("s"))
-    b = outer.select("_bkt", F.lit(1).alias("_side"), "_x", "_y", "_z", none.cast(kinds["r"]).alias("r"), "s")
-    return a.unionByName(b).repartitionById(max(1, k), F.col("_bkt")).sortWithinPartitions("_bkt", "_side", "_x")
+    a = inner.select("_bkt", *more, F.lit(0).alias("_side"), "_x", F.col("_x").alias("_y"), F.col("_x").alias("_z"), "r", none.cast(kinds["s"]).alias("s"))
+    b = outer.select("_bkt", *more, F.lit(1).alias("_side"), "_x", "_y", "_z", none.cast(kinds["r"]).alias("r"), "s")
+    key = F.col("_x") if ordered else F.when(F.col("_side") == 0, F.col("_x"))
+    return a.unionByName(b).repartitionById(max(1, k), F.col("_bkt")).sortWithinPartitions("_bkt", *more, "_side", key)
+
+
+def _spread(two: Sides, inner: DataFrame, vector: list[tuple], splits: list, range_filter: bool, most_rows: int | None) -> tuple[DataFrame, DataFrame, int]:
+    """Routed rows of both sides and the number of tasks, given the range vector of inner."""
+    slices = Slices.of(vector, most_rows)
+    if not slices.rows:
+        return inner.limit(0).select("_x", "r", "_bkt"), two.outer.limit(0).withColumn("_bkt", F.lit(0)), 0
+    ends = min(x[1] for x in slices.rows), max(x[2] for x in slices.rows)
+    outer = route_outer(two.pruned(*ends) if range_filter else two.outer, splits)
+    return slices.inner(inner), slices.outer(outer, range_filter), slices.total
+
+
+def _vector(inner: DataFrame) -> list[tuple]:
+    """The range vector, a row for each bucket."""
+    return sorted(tuple(x) for x in range_vector(inner).collect())
 
 
 def _routed(two: Sides, splits: list, range_filter: bool, most_rows: int | None) -> tuple[DataFrame, DataFrame, int]:
     inner = route_inner(two.inner, splits)
-    slices = Slices.of(range_vector(inner), most_rows)
-    outer = route_outer(global_filter(two.outer, slices) if range_filter else two.outer, splits)
-    return slices.inner(inner), slices.outer(outer, range_filter), slices.total
+    return _spread(two, inner, _vector(inner), splits, range_filter, most_rows)
 
 
 def grace_band_join(r: DataFrame, s: DataFrame, spec: BandSpec, k: int | None = None, n: int | None = None, seed: int = 0, sample: str = "exact", range_filter: bool = True, splits: list | None = None, most_rows: int | None = None, **how) -> DataFrame:
@@ -83,12 +103,6 @@ def _held(two: Sides, inner: DataFrame):
     return t["_x"].to_numpy(), rows
 
 
-def _bytes(rows: DataFrame) -> int:
-    """Estimated bytes: rows times the mean length of a row as text."""
-    n, size = rows.agg(F.count("*"), F.avg(F.length(F.to_json("r")))).first()
-    return int(n * (size or 0))
-
-
 def _probe(two: Sides, outer: DataFrame, held) -> DataFrame:
     keys, rows = held
     shared = outer.sparkSession.sparkContext.broadcast((keys, rows))
@@ -102,46 +116,59 @@ def _probe(two: Sides, outer: DataFrame, held) -> DataFrame:
 def resident_band_join(r: DataFrame, s: DataFrame, spec: BandSpec, budget: int = RESIDENT_BYTES) -> DataFrame:
     """R held whole on every task, no samples and no shuffle; beyond the budget the shuffled method takes over."""
     two = sides(r, s, spec)
-    if _bytes(two.inner) > budget:
-        return grace_band_join(r, s, spec)
-    ends = two.inner.agg(F.min("_x"), F.max("_x")).first()
-    if ends[0] is None:
+    low, high, size = two.inner.agg(F.min("_x"), F.max("_x"), F.sum(row_bytes(two.inner, "r"))).first()
+    if low is None:
         return two.result(r.sparkSession.createDataFrame([], _schema(two)))
-    pruned = sides(r, pushed_range(s, spec, two.domain, *ends), spec)
-    return two.result(_probe(two, pruned.outer, _held(two, two.inner)))
+    if size > budget:
+        return grace_band_join(r, s, spec)
+    return two.result(_probe(two, two.pruned(low, high), _held(two, two.inner)))
 
 
-def hybrid_band_join(r: DataFrame, s: DataFrame, spec: BandSpec, k: int | None = None, n: int | None = None, seed: int = 0, sample: str = "exact", resident: str = "first", budget: int = RESIDENT_BYTES, range_filter: bool = True, splits: list | None = None, most_rows: int | None = None, **how) -> DataFrame:
+def hybrid_band_join(r: DataFrame, s: DataFrame, spec: BandSpec, k: int | None = None, n: int | None = None, seed: int = 0, sample: str = "exact", resident: str = "first", budget: int = RESIDENT_BYTES, range_filter: bool = True, splits: list | None = None, most_rows: int | None = None, fraction: float | None = None, **how) -> DataFrame:
     """One bucket of R stays in memory everywhere and is probed where S is read; only the others are shuffled.
 
+    k and n come from the cost model, given the share of R that memory holds (fraction, or what the budget holds of R's estimated bytes);
+    with all of R in memory there is one bucket, no sample and no shuffle.  One pass over R gives every bucket's ends and bytes.  S is
+    filtered by literals to the resident bucket's range on one way and to the others' on the other, so what a scan can skip is read once.
+
     resident: first, or hottest (the bucket that most outer rows meet).  A resident bucket beyond the budget is shuffled like the rest.
     """
     two = sides(r, s, spec)
+    if k is None and splits is None:
+        plan = plan_join(r, s, spec, budget, fraction, ("hybrid",))
+        k, n = plan.k, n or plan.n
     k = k or default_k(r.sparkSession)
     splits = splits_for(two, k, n or default_n(k), seed, sample, **how) if splits is None else splits
+    inner = route_inner(two.inner, splits)
+    vector = _vector(inner)
     home = 0
     if resident == "hottest" and splits:
         met = route_outer(two.outer, splits).groupBy("_bkt").count().orderBy(F.desc("count"), "_bkt").first()
         home = met[0] if met else 0
-    inner = route_inner(two.inner, splits)
-    stays = inner.where(F.col("_bkt") == home)
-    if _bytes(stays) > budget:
-        return grace_band_join(r, s, spec, k, n, seed, range_filter=range_filter, splits=splits, most_rows=most_rows)
-    low, high = bucket_interval(splits)
-    near = _probe(two, two.outer.where((low <= home) & (high >= home)), _held(two, stays))
-    if not splits:
-        return two.result(near)
-    rest = inner.where(F.col("_bkt") != home)
-    slices = Slices.of(range_vector(rest), most_rows)
-    outer = route_outer(global_filter(two.outer, slices) if range_filter else two.outer, splits).where(F.col("_bkt") != home)
-    far = _tagged(two, slices.inner(rest), slices.outer(outer, range_filter), slices.total).mapInArrow(kernels.probe_sorted(), _schema(two))
-    return two.result(near.unionByName(far))
-
-
-def parallel_band_join(r: DataFrame, s: DataFrame, spec: BandSpec, p: int, n: int, key: str, seed: int = 0, **more) -> DataFrame:
-    """Shared-nothing form: every fragment draws the same keys and keeps those it stores, the coordinator sorts them into p - 1
-    splits, and each of p tasks joins one bucket."""
-    return grace_band_join(r, s, spec, k=p, n=n, seed=seed, sample="same_seed", key=key, **more)
+    held = [x for x in vector if x[0] == home and x[4] <= budget]
+    rest = [x for x in vector if x not in held]
+    out = []
+    if held:
+        stays = inner.where(F.col("_bkt") == home) if rest else inner
+        out.append(_probe(two, two.pruned(held[0][1], held[0][2]), _held(two, stays)))
+    if rest or not held:
+        far = inner.where(F.col("_bkt") != home) if held else inner
+        a, b, total = _spread(two, far, rest, splits, range_filter, most_rows)
+        out.append(_tagged(two, a, b, total).mapInArrow(kernels.probe_sorted(), _schema(two)))
+    return two.result(out[0] if len(out) == 1 else out[0].unionByName(out[1]))
+
+
+def parallel_band_join(r: DataFrame, s: DataFrame, spec: BandSpec, p: int, n: int, key: str, seed: int = 0, use_catalog: bool = True, splits: list | None = None, most_rows: int | None = None) -> DataFrame:
+    """The hybrid method on p sites, each of which keeps one bucket.
+
+    Every fragment of R draws the same keys and keeps those that it stores; the coordinator sorts their values into p - 1 splits.  R is dealt
+    out, and each site holds its bucket in memory in order; S is dealt out with its replicas, and its rows bisect into the bucket as they
+    come, in no order.  No bucket is stored again, which is what the method saves over Grace.
+    """
+    two = sides(r, s, spec)
+    splits = splits_for(two, p, n, seed, "same_seed", key=key, use_catalog=use_catalog) if splits is None else splits
+    inner, outer, total = _routed(two, splits, True, most_rows)
+    return two.result(_tagged(two, inner, outer, total, ordered=False).mapInArrow(kernels.probe_sorted(), _schema(two)))
 
 
 def _merged(two: Sides, splits: list, fused: bool, rescans=None) -> DataFrame:
@@ -159,18 +186,26 @@ def _merged(two: Sides, splits: list, fused: bool, rescans=None) -> DataFrame:
         high = F.coalesce(F.try_add("_x", F.lit(c2).cast("bigint")), edge if c2 > 0 else F.lit(-(1 << 63)))
     a = inner.select("_bkt", F.lit(1).alias("_side"), low.alias("_x"), high.alias("_y"), "r", F.lit(None).cast(kinds["s"]).alias("s"))
     b = outer.select("_bkt", F.lit(0).alias("_side"), F.col("_z").alias("_x"), F.col("_z").alias("_y"), F.lit(None).cast(kinds["r"]).alias("r"), "s")
-    if not fused:  # both relations sorted and stored before the join reads them
-        from bandspark.sources.tables import stored
-
-        a, b = (stored(x.repartitionById(max(1, total), F.col("_bkt")).sortWithinPartitions("_bkt", "_y"), "sorted") for x in (a, b))
+    if not fused:
+        return two.result(_from_stored_runs(two, inner, outer, total))
     rows = a.unionByName(b).repartitionById(max(1, total), F.col("_bkt")).sortWithinPartitions("_bkt", "_y", "_side")
     return two.result(rows.mapInArrow(kernels.merge_window(rescans=rescans), _schema(two)))
 
 
+def _from_stored_runs(two: Sides, inner: DataFrame, outer: DataFrame, k: int) -> DataFrame:
+    """Both relations sorted in full and stored, a bucket to a file, before the join reads them; it neither shuffles nor sorts them again."""
+    spark, name = two.inner.sparkSession, f"band_runs_{uuid.uuid4().hex}"
+    for side, rows in (("r", inner.select("_bkt", "_x", "r")), ("s", outer.select("_bkt", "_x", "_y", "s"))):
+        rows.repartition(max(1, k), "_bkt").write.bucketBy(max(1, k), "_bkt").sortBy("_bkt", "_x").option("path", f"{shared_dir(spark)}/{name}_{side}").saveAsTable(f"{name}_{side}")
+    kernel = kernels.dual_sorted()
+    a, b = (spark.table(f"{name}_{side}").groupBy("_bkt") for side in "rs")
+    return a.cogroup(b).applyInArrow(lambda x, y: kernel(x, y), _schema(two))
+
+
 def sortmerge_band_join(r: DataFrame, s: DataFrame, spec: BandSpec, k: int | None = None, n: int | None = None, seed: int = 0, fused: bool = True, splits: list | None = None) -> DataFrame:
     """Both sides in key order, S passing through a window that spans one band.
 
-    Fused: the last merge of the sort feeds the join.  Otherwise sorted relations are stored first.
+    Fused: the last merge of the sort feeds the join.  Otherwise sorted relations are stored first, as bucketed tables that the join reads.
     """
     two = sides(r, s, spec)
     k = k or default_k(r.sparkSession)
@@ -187,13 +222,13 @@ def sortmerge_backup(r: DataFrame, s: DataFrame, spec: BandSpec, k: int | None =
     return _merged(two, splits, True, rescans), rescans
 
 
-def dualsorted_band_join(r: DataFrame, s: DataFrame, spec: BandSpec, k: int | None = None, splits: list | None = None, seed: int = 0) -> DataFrame:
-    """Both sides of each bucket sorted and resident."""
+def dualsorted_band_join(r: DataFrame, s: DataFrame, spec: BandSpec, k: int | None = None, splits: list | None = None, seed: int = 0, sort_outer: bool = True) -> DataFrame:
+    """Both sides of each bucket sorted and resident; without sort_outer only the inner one is sorted, and outer rows bisect into it."""
     two = sides(r, s, spec)
     k = k or default_k(r.sparkSession)
     splits = splits_for(two, k, default_n(k), seed) if splits is None else splits
     inner, outer, _ = _routed(two, splits, True, None)
-    kernel = kernels.dual_sorted()
+    kernel = kernels.dual_sorted() if sort_outer else kernels.cogroup_probe()
 
     def run(a, b):
         return kernel(a, b)
@@ -264,19 +299,112 @@ def hash_partition_band_join(r: DataFrame, s: DataFrame, spec: BandSpec, k: int
     return two.result(_tagged(two, inner, outer, k).mapInArrow(kernels.probe_sorted(), _schema(two)))
 
 
+def cell_band_join(r: DataFrame, s: DataFrame, spec: BandSpec, k: int | None = None, n: int | None = None, seed: int = 0, splits: list | None = None) -> DataFrame:
+    """Sampled buckets, and within them cells as wide as the band that meet by equality: generated code alone, no Python."""
+    two = sides(r, s, spec)
+    k = k or default_k(r.sparkSession)
+    splits = splits_for(two, k, n or default_n(k), seed) if splits is None else splits
+    inner, outer, _ = _routed(two, splits, True, None)
+    d = two.domain
+    width = max(d.width(spec.c1) + d.width(spec.c2), 1 if d.kind != "double" else 1e-9)
+    at = lambda c: F.floor(F.col(c) / F.lit(width)).cast("bigint")
+    cells = outer.select("_bkt", F.explode(F.sequence(at("_x"), at("_y"))).alias("_cell"), "s")
+    return two.result(inner.withColumn("_cell", at("_x")).join(cells, ["_bkt", "_cell"]).select("r", "s"))
+
+
+def _lexical(c: Column, g: Column, splits: list[tuple]) -> Column:
+    """Number of splits (g, x) that are not above the pair, by bisection."""
+
+    def half(low: int, high: int) -> Column:
+        if low == high:
+            return F.lit(low)
+        mid = (low + high) // 2
+        group, value = splits[mid]
+        return F.when((g < F.lit(group)) | ((g == F.lit(group)) & (c < F.lit(value))), half(low, mid)).otherwise(half(mid + 1, high))
+
+    return half(0, len(splits))
+
+
+def grouped_band_join(r: DataFrame, s: DataFrame, spec: BandSpec, k: int | None = None, n: int | None = None, seed: int = 0, most_rows: int | None = None) -> DataFrame:
+    """Equal columns and a band: buckets are ranges of the pair (equal columns, key), so neither a large group nor all its pairs meet in one task.
+
+    Equal columns go by a 64-bit hash, whose order is as good as any; the canonical predicate tells groups apart that share one.
+    """
+    if not spec.equi:
+        raise ValueError("the spec has no equal columns")
+    two = sides(r, s, spec)
+    k = k or default_k(r.sparkSession)
+    there = lambda side, names: F.lit(True) if not names else sum((F.col(side)[c].isNull().cast("int") for c in names), F.lit(0)) == 0
+    left, right = [a for a, _ in spec.equi_pairs], [b for _, b in spec.equi_pairs]
+    kinds = [r.schema[a].dataType for a in left]
+    inner = two.inner.where(there("r", left)).withColumn("_g", F.xxhash64(*(F.col("r")[c] for c in left)))
+    outer = two.outer.where(there("s", right)).withColumn("_g", F.xxhash64(*(F.col("s")[c].cast(t) for c, t in zip(right, kinds, strict=True)))).where("_x <= _y")
+    h = F.xxhash64("_g", "_x", F.lit(seed))
+    got = sorted(tuple(x) for x in sampling.least_hashes(inner.select("_g", "_x", h.alias("_h")), n or default_n(k)).select("_g", "_x").collect())
+    splits = sorted({got[len(got) * i // k] for i in range(1, k)}) if got else []
+    routed = inner.withColumn("_bkt", _lexical(F.col("_x"), F.col("_g"), splits))
+    # rows of one pair beyond a share are dealt by their contents, as are heavy buckets of the plain methods
+    size = routed.groupBy("_bkt").agg(F.count("*").alias("n")).collect()  # a row for each bucket
+    limit = most_rows or max(1, -(-4 * sum(x["n"] for x in size) // max(1, len(size))))
+    rows, total = [], 0
+    for b, m in sorted(tuple(x) for x in size):
+        rows.append((b, total, -(-m // limit)))
+        total += rows[-1][2]
+    frame = F.broadcast(r.sparkSession.createDataFrame(rows, "_bkt int, _base int, _m int"))
+    a = routed.join(frame, "_bkt").select((F.col("_base") + F.pmod(F.xxhash64("r"), F.col("_m"))).cast("int").alias("_bkt"), "_g", "_x", "r")
+    ends = outer.withColumns({"_b1": _lexical(F.col("_x"), F.col("_g"), splits), "_b2": _lexical(F.col("_y"), F.col("_g"), splits)})
+    met = ends.withColumn("_bkt", F.explode(F.sequence("_b1", "_b2"))).join(frame, "_bkt")
+    b = met.select(F.explode(F.sequence(F.col("_base"), F.col("_base") + F.col("_m") - 1)).alias("_bkt"), "_g", "_x", "_y", "_z", "s")
+    return two.result(_tagged(two, a, b, total, "_g").mapInArrow(kernels.probe_sorted(), _schema(two)))
+
+
+def _largest_group(r: DataFrame, spec: BandSpec, n: int = 1000) -> float:
+    """Share of the most frequent equal columns among n sampled rows."""
+    rows = r.select(F.xxhash64(*(a for a, _ in spec.equi_pairs)).alias("g"), F.xxhash64(F.struct("*")).alias("_h"))
+    got = sampling.least_hashes(rows, n).groupBy("g").count().agg(F.max("count"), F.sum("count")).first()
+    return (got[0] or 0) / (got[1] or 1)
+
+
+def swapped_band_join(r: DataFrame, s: DataFrame, spec: BandSpec, join, **options) -> DataFrame:
+    """The same rows and columns with S as the inner relation."""
+    both = set(r.columns) & set(s.columns)
+    plain = replace(spec, residual=None).swap()
+    out = join(s, r, plain, **options)
+    mine = [F.col(f"s_{c}" if c in both else c).alias(f"r_{c}" if c in both else c) for c in r.columns]
+    out = out.select(*mine, *(F.col(f"r_{c}" if c in both else c).alias(f"s_{c}" if c in both else c) for c in s.columns))
+    return out.where(spec.residual) if spec.residual else out
+
+
 def band_join(r: DataFrame, s: DataFrame, spec: BandSpec, strategy: str = "auto", **options) -> DataFrame:
-    """auto: equal columns go to an equality join, an inner side within the budget stays resident, anything else is partitioned."""
-    if strategy == "auto":
-        if spec.equi:
-            return equality_band_join(r, s, spec)
-        if spec.is_equality:
-            return native_band_join(r, s, spec) if spec.resolve(r, s).kind == "double" else equi_hash_join(r, s, spec)
-        return resident_band_join(r, s, spec, **options)
-    return STRATEGIES[strategy](r, s, spec, **options)
+    """auto: the cost model chooses among the partitioned methods, sort-merge and a resident inner side, and which side is the inner one.
+
+    Equal columns go to Spark's equality join if no group is large, else to ranges of the pair of group and key; a band of width 0 is an equality.
+    """
+    if strategy != "auto":
+        return STRATEGIES[strategy](r, s, spec, **options)
+    if spec.equi:
+        large = _largest_group(r, spec) > 1 / default_k(r.sparkSession) / 4
+        return grouped_band_join(r, s, spec, **options) if large else equality_band_join(r, s, spec)
+    if spec.is_equality:
+        return native_band_join(r, s, spec) if spec.resolve(r, s).kind == "double" else equi_hash_join(r, s, spec)
+    plan = plan_join(r, s, spec, options.pop("budget", RESIDENT_BYTES), options.pop("fraction", None))
+    return run_plan(r, s, spec, plan, **options)
+
+
+def run_plan(r: DataFrame, s: DataFrame, spec: BandSpec, plan: JoinPlan, **options) -> DataFrame:
+    if plan.method == "sortmerge":
+        join, more = sortmerge_band_join, {}
+    elif plan.method == "resident":
+        join, more = resident_band_join, {}
+    else:
+        join, more = STRATEGIES[plan.method], {"k": plan.k, "n": plan.n}
+    if plan.swap:
+        return swapped_band_join(r, s, spec, join, **more, **options)
+    return join(r, s, spec, **more, **options)
 
 
 STRATEGIES = {
     "grace": grace_band_join, "hybrid": hybrid_band_join, "parallel": parallel_band_join, "resident": resident_band_join, "sm_fused": sortmerge_band_join,
     "sm_unfused": lambda r, s, spec, **o: sortmerge_band_join(r, s, spec, fused=False, **o), "sm_backup": lambda r, s, spec, **o: sortmerge_backup(r, s, spec, **o)[0],
-    "dual": dualsorted_band_join, "nested": nested_loop_band_join, "native": native_band_join, "grid": grid_band_join,
+    "cogroup": lambda r, s, spec, **o: dualsorted_band_join(r, s, spec, sort_outer=False, **o), "cell": cell_band_join, "grouped": grouped_band_join, "dual": dualsorted_band_join, "nested": nested_loop_band_join, "native": native_band_join, "grid": grid_band_join,
 }

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from dataclasses import replace
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -40,13 +40,17 @@ def band_join_kind(r: DataFrame, s: DataFrame, spec: BandSpec, how: str, r_key:
     b = s2.select(SID, F.col(spec.right).alias("_r"), *(F.col(c).alias(f"_eb{i}") for i, c in enumerate(extra_s)))
     if spec.residual:
         raise ValueError("a residual predicate is for inner joins")
-    pairs = band_join(a, b, narrow, **options).select(RID, SID)
-    if how in ("left_semi", "left_anti"):
-        return r2.join(pairs.select(RID).distinct(), RID, how).select(*r.columns)
-    if how in ("right_semi", "right_anti"):
-        return s2.join(pairs.select(SID).distinct(), SID, how.replace("right", "left")).select(*s.columns)
+    if how in ("left_semi", "left_anti", "right_semi", "right_anti"):
+        left = how.startswith("left")
+        if spec.equi or spec.closed != "both":
+            met = band_join(a, b, narrow, **options).select(RID if left else SID)
+        else:  # two bisections tell whether a row has a match, and no pair is made
+            counts = band_counts(b, a, narrow.swap(), options.get("k")) if left else band_counts(a, b, narrow, options.get("k"))
+            met = counts.select(F.col("s")[RID if left else SID].alias(RID if left else SID))
+        return r2.join(met.distinct(), RID, how).select(*r.columns) if left else s2.join(met.distinct(), SID, how.replace("right", "left")).select(*s.columns)
     if how not in ("left", "right", "full"):
         raise ValueError(f"no such kind of join: {how!r}")
+    pairs = band_join(a, b, narrow, **options).select(RID, SID)
     both = set(r.columns) & set(s.columns)
     rc = [F.col(c).alias(f"r_{c}" if c in both else c) for c in r.columns]
     sc = [F.col(c).alias(f"s_{c}" if c in both else c) for c in s.columns]
@@ -56,8 +60,11 @@ def band_join_kind(r: DataFrame, s: DataFrame, spec: BandSpec, how: str, r_key:
     return out.select(*names)
 
 
-def band_counts(r: DataFrame, s: DataFrame, spec: BandSpec, k: int | None = None, seed: int = 0) -> DataFrame:
-    """(s struct, n): inner rows that each outer row matches in a bucket, by two bisections and no pairs; zero is left out."""
+def band_counts(r: DataFrame, s: DataFrame, spec: BandSpec, k: int | None = None, seed: int = 0, weight: str | None = None) -> DataFrame:
+    """(s struct, n): inner rows that each outer row matches in a bucket, by two bisections and no pairs; zero is left out.
+
+    weight names an inner column that says how many rows each stands for.
+    """
     if spec.equi or spec.residual or spec.closed != "both":
         raise ValueError("counts are for plain closed bands")
     two = sides(r, s, spec)
@@ -66,7 +73,7 @@ def band_counts(r: DataFrame, s: DataFrame, spec: BandSpec, k: int | None = None
     inner, outer, total = _routed(two, splits, True, None)
     d = two.domain
     out = T.StructType([T.StructField("s", two.outer.schema["s"].dataType), T.StructField("n", T.LongType())])
-    kernel = kernels.count_sorted(d.width(spec.c1), d.width(spec.c2), d.kind != "double")
+    kernel = kernels.count_sorted(d.width(spec.c1), d.width(spec.c2), d.kind != "double", weight)
 
     def run(batches):
         yield from kernel(batches)
@@ -75,33 +82,48 @@ def band_counts(r: DataFrame, s: DataFrame, spec: BandSpec, k: int | None = None
 
 
 def band_count_join(r: DataFrame, s: DataFrame, spec: BandSpec, by: str | None = None, **options) -> DataFrame:
-    """(matches), or per value of an outer column: the size of a band join that need not be made."""
-    n = band_counts(r.select(spec.left), s.select(*dict.fromkeys([spec.right, *([by] if by else [])])), spec, **options)
-    total = F.coalesce(F.sum("n"), F.lit(0)).alias("matches")
+    """(matches), or per value of an outer column: the size of a band join that need not be made.
+
+    Both sides are counted by value first, so a value that very many rows share is one row from then on.
+    """
+    inner = r.groupBy(spec.left).agg(F.count("*").alias("_m"))
+    outer = s.groupBy(*dict.fromkeys([spec.right, *([by] if by else [])])).agg(F.count("*").alias("_n"))
+    n = band_counts(inner, outer, spec, weight="_m", **options)
+    total = F.coalesce(F.sum(F.col("n") * F.col("s._n")), F.lit(0)).alias("matches")
     return n.groupBy(F.col("s")[by].alias(by)).agg(total) if by else n.agg(total)
 
 
-def band_nearest(r: DataFrame, s: DataFrame, spec: BandSpec, key: str, s_key: str, direction: str = "nearest", **options) -> DataFrame:
+def band_nearest(r: DataFrame, s: DataFrame, spec: BandSpec, key: str, s_key: str, direction: str = "nearest", k: int | None = None, seed: int = 0) -> DataFrame:
     """For each inner row (by its key) the closest outer row within the band; equal distances go to the smaller s_key.
 
-    backward: only outer values up to the inner one, forward: only those from it on.
+    backward: only outer values up to the inner one, forward: only those from it on.  Each bucket gives a row its neighbour below and above,
+    found by bisection, and the better of a row's few candidates is an aggregate, so pairs are never made.  Bands with equal columns or a
+    residual, whose neighbours may not count, rank all their pairs instead.
     """
     zero = spec.c1 * 0
     spec = replace(spec, c2=zero) if direction == "backward" else replace(spec, c1=zero) if direction == "forward" else spec
-    d = spec.resolve(r, s)
     both = set(r.columns) & set(s.columns)
     name = lambda c, side: f"{side}_{c}" if c in both else c
-    pairs = band_join(r, s, spec, **options)
+    d = spec.resolve(r, s)
+    if spec.equi or spec.residual:
+        pairs = band_join(r, s, spec)
+    else:
+        two = sides(s, r, spec.swap())
+        k = k or default_k(r.sparkSession)
+        inner, outer, total = _routed(two, splits_for(two, k, default_n(k), seed), True, None)
+        schema = T.StructType([T.StructField("r", two.inner.schema["r"].dataType), T.StructField("s", two.outer.schema["s"].dataType)])
+        found = _tagged(two, inner, outer, total).mapInArrow(kernels.nearest_sorted(s_key), schema)
+        found = found.where(d.predicate(F.col("s")[spec.left], F.col("r")[spec.right]))
+        pairs = found.select(*(F.col("s")[c].alias(name(c, "r")) for c in r.columns), *(F.col("r")[c].alias(name(c, "s")) for c in s.columns))
     gap = F.abs(d.key(F.col(name(spec.right, "s"))) - d.key(F.col(name(spec.left, "r"))))
-    w = Window.partitionBy(name(key, "r")).orderBy(gap, name(s_key, "s"))
-    return pairs.withColumn("_n", F.row_number().over(w)).where("_n = 1").drop("_n")
+    best = pairs.groupBy(F.col(name(key, "r")).alias("_key")).agg(F.min_by(F.struct(*pairs.columns), F.struct(gap, F.col(name(s_key, "s")))).alias("_best"))
+    return best.select("_best.*")
 
 
 def variable_band_join(r: DataFrame, s: DataFrame, left: str, low: str, high: str, **options) -> DataFrame:
     """Pairs with s.low <= r.left <= s.high, each outer row with an interval of its own (equal ends and point lookups included)."""
-    from bandspark import sampling
     from bandspark.operators.joins import _schema
-    from bandspark.routing import Sides, Slices, global_filter, range_vector, route_inner, route_outer
+    from bandspark.routing import Sides
 
     spec = BandSpec(left, low, 0, 0)
     d = spec.resolve(r, s)
@@ -110,11 +132,8 @@ def variable_band_join(r: DataFrame, s: DataFrame, left: str, low: str, high: st
     outer = s.where(usable).select(d.key(F.col(low)).alias("_z"), d.key(F.col(low)).alias("_x"), d.key(F.col(high)).alias("_y"), F.struct(*s.columns).alias("s"))
     two = Sides(d, inner, outer, r.columns, s.columns)
     k = options.get("k") or default_k(r.sparkSession)
-    splits = sampling.split_vector([x[0] for x in sampling.sample_exact(inner, F.col("_x"), default_n(k)).collect()], k)
-    routed = route_inner(inner, splits)
-    slices = Slices.of(range_vector(routed), None)
-    far = slices.outer(route_outer(global_filter(outer, slices), splits))
-    rows = _tagged(two, slices.inner(routed), far, slices.total).mapInArrow(kernels.probe_sorted(), _schema(two))
+    inner, outer, total = _routed(two, splits_for(two, k, default_n(k)), True, None)
+    rows = _tagged(two, inner, outer, total).mapInArrow(kernels.probe_sorted(), _schema(two))
     both = set(r.columns) & set(s.columns)
     keep = (F.col("s")[low] <= F.col("r")[left]) & (F.col("r")[left] <= F.col("s")[high])
     return rows.where(keep).select(*(F.col("r")[c].alias(f"r_{c}" if c in both else c) for c in r.columns), *(F.col("s")[c].alias(f"s_{c}" if c in both else c) for c in s.columns))

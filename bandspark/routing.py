@@ -7,6 +7,7 @@ from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from bandspark.sampling import bucket_of
 from bandspark.spec import BandSpec, Domain
@@ -21,6 +22,12 @@ class Sides:
     outer: DataFrame
     r_names: list[str]
     s_names: list[str]
+    s: DataFrame | None = None
+
+    def pruned(self, low, high) -> DataFrame:
+        """The outer rows that inner values from low to high can match; literals on the outer column itself reach the scan."""
+        outer = self.outer if self.s is None else _outer(pushed_range(self.s, self.domain.spec, self.domain, low, high), self.domain)
+        return outer.where((F.col("_y") >= F.lit(low)) & (F.col("_x") <= F.lit(high)))
 
     def result(self, joined: DataFrame) -> DataFrame:
         """Concatenated rows that satisfy the canonical predicate; names on both sides get r_ and s_."""
@@ -35,13 +42,29 @@ class Sides:
         return rows.where(spec.residual) if spec.residual else rows
 
 
+def _outer(s: DataFrame, d: Domain) -> DataFrame:
+    key = d.key(F.col(d.spec.right))
+    low, high = d.interval(key)
+    return s.where(d.usable(F.col(d.spec.right))).select(key.alias("_z"), low.alias("_x"), high.alias("_y"), F.struct(*s.columns).alias("s"))
+
+
 def sides(r: DataFrame, s: DataFrame, spec: BandSpec) -> Sides:
     d = spec.resolve(r, s)
     inner = r.where(d.usable(F.col(spec.left))).select(d.key(F.col(spec.left)).alias("_x"), F.struct(*r.columns).alias("r"))
-    key = d.key(F.col(spec.right))
-    low, high = d.interval(key)
-    outer = s.where(d.usable(F.col(spec.right))).select(key.alias("_z"), low.alias("_x"), high.alias("_y"), F.struct(*s.columns).alias("s"))
-    return Sides(d, inner, outer, r.columns, s.columns)
+    return Sides(d, inner, _outer(s, d), r.columns, s.columns, s)
+
+
+def row_bytes(df: DataFrame, name: str) -> Column:
+    """Bytes of a column's values, within generated code: fixed kinds by their type, texts by their length, nested ones by their text."""
+
+    def size(c: Column, t: T.DataType) -> Column:
+        if isinstance(t, T.StructType):
+            return sum((size(c[f.name], f.dataType) for f in t.fields), F.lit(8))
+        if isinstance(t, (T.StringType, T.BinaryType)):
+            return F.coalesce(F.octet_length(c), F.lit(0)) + 8
+        return F.coalesce(F.octet_length(F.to_json(F.struct(c))), F.lit(0)) if isinstance(t, (T.ArrayType, T.MapType)) else F.lit(8)
+
+    return size(F.col(name), df.schema[name].dataType).cast("long")
 
 
 def route_inner(inner: DataFrame, splits: list) -> DataFrame:
@@ -68,8 +91,8 @@ def replication_factor(outer: DataFrame, splits: list) -> DataFrame:
 
 
 def range_vector(routed: DataFrame) -> DataFrame:
-    """(_bkt, _low, _high, _n): the actual ends of each bucket of the inner relation."""
-    return routed.groupBy("_bkt").agg(F.min("_x").alias("_low"), F.max("_x").alias("_high"), F.count("*").alias("_n"))
+    """(_bkt, _low, _high, _n, _bytes): the actual ends and the size of each bucket of the inner relation, in one pass."""
+    return routed.groupBy("_bkt").agg(F.min("_x").alias("_low"), F.max("_x").alias("_high"), F.count("*").alias("_n"), F.sum(row_bytes(routed, "r")).alias("_bytes"))
 
 
 @dataclass
@@ -80,11 +103,11 @@ class Slices:
     total: int
 
     @classmethod
-    def of(cls, vector: DataFrame, most_rows: int | None) -> Slices:
-        got = sorted(tuple(x) for x in vector.collect())
+    def of(cls, vector: DataFrame | list[tuple], most_rows: int | None) -> Slices:
+        got = vector if isinstance(vector, list) else sorted(tuple(x) for x in vector.collect())
         limit = most_rows or max(1, math.ceil(4 * sum(x[3] for x in got) / max(1, len(got))))
         out, base = [], 0
-        for b, low, high, n in got:
+        for b, low, high, n, *_ in got:
             m = max(1, math.ceil(n / limit))
             out.append((b, low, high, base, m))
             base += m
@@ -108,13 +131,6 @@ class Slices:
         return rows.select("_z", "_x", "_y", "s", F.explode(F.when(F.col("_m") == 1, F.array("_base")).otherwise(F.sequence("_base", last))).alias("_bkt"))
 
 
-def global_filter(outer: DataFrame, slices: Slices) -> DataFrame:
-    if not slices.rows:
-        return outer.limit(0)
-    low, high = min(x[1] for x in slices.rows), max(x[2] for x in slices.rows)
-    return outer.where((F.col("_y") >= F.lit(low)) & (F.col("_x") <= F.lit(high)))
-
-
 def pushed_range(s: DataFrame, spec: BandSpec, domain: Domain, low, high) -> DataFrame:
     """The global range as literals on the outer column itself, so that it reaches the scan and prunes row groups."""
     if domain.kind == "long":

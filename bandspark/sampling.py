@@ -16,10 +16,19 @@ KS_99 = 1.628
 # samples: each gives a DataFrame with the one column _a
 
 
+def least_hashes(rows: DataFrame, n: int) -> DataFrame:
+    """The n rows with the least _h.  A first cut by the count leaves a few more than n, so that no task sends n rows of its own to one place."""
+    count = rows.count()
+    if count > 2 * n + 100:
+        share = (n + 6 * math.sqrt(n) + 20) / count  # fewer than n pass once in a thousand million times
+        rows = rows.where(F.col("_h") < F.lit(-(1 << 63) + int(share * 2.0**64)))
+    return rows.orderBy(*rows.columns[::-1]).limit(n)
+
+
 def sample_exact(r: DataFrame, a: Column, n: int, seed: int = 0, key: str | None = None) -> DataFrame:
     """n rows, the least by a hash of the key (or of the whole row): the same rows under any partitioning."""
     h = F.xxhash64(F.col(key) if key else F.struct("*"), F.lit(seed))
-    return r.select(a.alias("_a"), h.alias("_h")).where("_a IS NOT NULL").orderBy("_h", "_a").limit(n).select("_a")
+    return least_hashes(r.select(a.alias("_a"), h.alias("_h")).where("_a IS NOT NULL"), n).select("_a")
 
 
 def sample_bernoulli(r: DataFrame, a: Column, fraction: float, seed: int = 0) -> DataFrame:
@@ -65,8 +74,14 @@ def fragment_catalog(r: DataFrame, key: str) -> DataFrame:
     return r.groupBy(F.spark_partition_id().alias("fragment")).agg(F.min(key).alias("low"), F.max(key).alias("high"), F.count("*").alias("rows"))
 
 
-def sample_parallel(r: DataFrame, key: str, a: Column, n: int, low: int, high: int, seed: int = 0) -> DataFrame:
-    """Every fragment draws the same keys and keeps those it stores: a global sample whatever the declustering."""
+def sample_parallel(r: DataFrame, key: str, a: Column, n: int, low: int, high: int, seed: int = 0, use_catalog: bool = True) -> DataFrame:
+    """Every fragment draws the same keys and keeps those it stores: a global sample whatever the declustering.
+
+    With the catalog, the drawn keys go to the scan as a filter, whose statistics of each file and row group say which of them can hold
+    any; without it every fragment is searched, with the same result.
+    """
+    if use_catalog:
+        r = r.where(F.col(key).isin(*sorted(set(random_keys(n, low, high, seed)))))
     return sample_by_key(r, key, a, n, seed, low, high)
 
 
@@ -104,10 +119,14 @@ def quantiles_exact(r: DataFrame, a: Column, k: int) -> list:
     return sorted({x for x in got if x is not None})
 
 
-def quantiles_sketch(r: DataFrame, a: Column, k: int, accuracy: int = 10_000) -> list:
-    """By a mergeable summary with a bounded rank error."""
+def quantiles_sketch(r: DataFrame, a: Column, k: int, accuracy: int = 10_000, method: str = "approx") -> list:
+    """By a mergeable summary with a bounded rank error: approx (Greenwald-Khanna) or kll."""
     if k <= 1:
         return []
+    if method == "kll":
+        sketch = r.select(a.cast("double").alias("_a")).where("_a IS NOT NULL").agg(F.expr("kll_sketch_agg_double(_a, 400)").alias("k"), F.count("*").alias("n"))
+        got = sketch.where("n > 0").selectExpr(*(f"kll_sketch_get_quantile_double(k, {i / k}D)" for i in range(1, k))).first()
+        return sorted(set(got or []))
     got = r.select(a.alias("_a")).agg(F.percentile_approx("_a", [i / k for i in range(1, k)], accuracy)).first()[0]
     return sorted(set(got or []))
 

@@ -28,12 +28,17 @@ def register(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = TABLES)
 
 
 def shared_dir(spark: SparkSession) -> str:
-    named = spark.conf.get("spark.checkpoint.dir", None)
+    """The folder all executors share; a local one is made only where the session names none."""
+    named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if named:
         return named
+    found = spark.sparkContext._jsc.sc().getCheckpointDir()
+    if found.isDefined():
+        return found.get()
     if not spark.sparkContext.master.startswith("local"):
         raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
-    return "file://" + tempfile.gettempdir() + "/bandspark-stored"
+    spark.sparkContext.setCheckpointDir("file://" + tempfile.mkdtemp(prefix="bandspark-"))
+    return spark.sparkContext._jsc.sc().getCheckpointDir().get()
 
 
 def stored(df: DataFrame, name: str) -> DataFrame:

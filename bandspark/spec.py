@@ -80,13 +80,21 @@ def _literal(c: Width) -> Column:
 
 
 _ATOM = r"([A-Za-z_]\w*)\.([A-Za-z_]\w*)"
-_BETWEEN = re.compile(rf"^\s*{_ATOM}\s+between\s+{_ATOM}\s*-\s*([\d.]+)\s+and\s+{_ATOM}\s*\+\s*([\d.]+)\s*$", re.I)
-_ABS = re.compile(rf"^\s*abs\(\s*{_ATOM}\s*-\s*{_ATOM}\s*\)\s*<=\s*([\d.]+)\s*$", re.I)
+_NUMBER = r"([\d.]+(?:e[+-]?\d+)?|interval\s+'?[\d.]+'?\s+(?:microsecond|millisecond|second|minute|hour|day)s?)"
+_BETWEEN = re.compile(rf"^\s*{_ATOM}\s+between\s+{_ATOM}\s*-\s*{_NUMBER}\s+and\s+{_ATOM}\s*\+\s*{_NUMBER}\s*$", re.I)
+_ABS = re.compile(rf"^\s*abs\(\s*{_ATOM}\s*-\s*{_ATOM}\s*\)\s*<=\s*{_NUMBER}\s*$", re.I)
+
+
+def _width(text: str) -> Width:
+    if text.lower().startswith("interval"):
+        _, n, unit = text.replace("'", "").lower().split()
+        return timedelta(**{unit.rstrip("s") + "s": float(n)})
+    return int(text) if text.isdigit() else int(float(text)) if float(text).is_integer() and "." not in text else float(text)
 
 
 def parse_band(text: str, left: str = "r", right: str = "s") -> BandSpec:
-    """A BandSpec from ``s.B between r.A - 2 and r.A + 3``, its mirror with r and s exchanged, or ``abs(r.A - s.B) <= 2``."""
-    number = lambda x: float(x) if "." in x else int(x)
+    """A BandSpec from ``s.B between r.A - 2 and r.A + 3``, its mirror with r and s exchanged, or ``abs(r.A - s.B) <= 2``; widths are numbers or intervals."""
+    number = _width
     if m := _ABS.match(text):
         t1, a, t2, b, c = m.groups()
         cols = {t1: a, t2: b}

@@ -13,12 +13,13 @@ from bandspark import metrics, sampling
 from bandspark.catalog import flagship
 from bandspark.functions.sql import band_sql, register_probe
 from bandspark.operators import joins, kinds
+from bandspark.plans.choose import plan_join
 from bandspark.routing import range_vector, route_inner, route_outer, sides
 from bandspark.sources.workloads import WORKLOADS
 from bandspark.spec import BandSpec, parse_band
 
 METHODS = {
-    "grace": {"k": 5, "n": 40}, "hybrid": {"k": 5, "n": 40}, "sm_fused": {"k": 4, "n": 30}, "sm_unfused": {"k": 3, "n": 30}, "sm_backup": {"k": 3}, "dual": {"k": 4}, "resident": {}, "native": {}, "nested": {}, "grid": {},
+    "grace": {"k": 5, "n": 40}, "hybrid": {"k": 5, "n": 40}, "sm_fused": {"k": 4, "n": 30}, "sm_unfused": {"k": 3, "n": 30}, "sm_backup": {"k": 3}, "dual": {"k": 4}, "cogroup": {"k": 3}, "cell": {"k": 4, "n": 30}, "resident": {}, "native": {}, "nested": {}, "grid": {},
 }
 
 
@@ -174,6 +175,81 @@ def test_same_names_and_equal_columns(spark):
     assert Counter((r.r_id, r.s_id) for r in joins.band_join(df, df, BandSpec("x", "x", 2, 2, equi=("g",), residual="r_id < s_id"), "grace", k=3).collect()) == want
 
 
+def test_equal_columns_and_a_band_by_ranges_of_the_pair(spark, small, capsys):
+    rng = random.Random(8)
+    rows = [(i, "big" if rng.random() < 0.7 else f"g{rng.randrange(9)}" if rng.random() < 0.9 else None, rng.randrange(200)) for i in range(500)]
+    df = spark.createDataFrame(rows, "id int, g string, x int")
+    spec = BandSpec("x", "x", 2, 1, equi=("g",), residual="r_id < s_id")
+    want = Counter((i, j) for i, g, x in rows for j, h, y in rows if i < j and g is not None and g == h and x - 2 <= y <= x + 1)
+    for options in ({"k": 7, "n": 200}, {"k": 3, "n": 50, "most_rows": 40}, {"k": 1}):
+        assert Counter((r.r_id, r.s_id) for r in joins.grouped_band_join(df, df, spec, **options).collect()) == want
+    assert joins.grouped_band_join(df.limit(0), df, spec, k=3).count() == joins.grouped_band_join(df, df.limit(0), spec, k=3).count() == 0
+    w = WORKLOADS["w19_doclen"]  # four languages: no join on the language alone
+    out = joins.band_join(w.inner(spark, small), w.outer(spark, small), w.spec)
+    out.explain()
+    plan = capsys.readouterr().out
+    assert "MapInArrow" in plan and "HashJoin [rl" not in plan and "SortMergeJoin [rl" not in plan
+    w = WORKLOADS["w16_dates"]  # a group per order: an equality join
+    joins.band_join(w.inner(spark, small), w.outer(spark, small), w.spec).explain()
+    assert "MapInArrow" not in capsys.readouterr().out
+
+
+def test_the_cost_model_chooses(spark, small):
+    w = WORKLOADS["w01_equal"]
+    r, s = w.inner(spark, small), w.outer(spark, small)
+    plan = lambda r, s, **o: plan_join(r, s, w.spec, o.pop("budget", 1 << 28), **o)
+    assert plan(r, s).method == "resident"
+    big = spark.range(40_000_000).selectExpr("id AS rk", "id AS a"), spark.range(40_000_000).selectExpr("id AS sk", "id AS b")
+    assert plan(*big, fraction=0.1).method == "sortmerge" and plan(*big, fraction=0.5).method == "hybrid"
+    half = plan(*big, fraction=0.5, methods=("hybrid",))
+    assert (half.k, half.swap) == (3, False) and 95 <= half.n <= 110
+    few = spark.range(1000).selectExpr("id AS sk", "id AS b")
+    assert plan(big[0], few).swap and not plan(few.selectExpr("sk AS rk", "b AS a"), big[1].selectExpr("sk", "b")).swap
+    a, b = [rng % 97 for rng in range(3000)], [k * 3 for k in range(40)]
+    r, s = frames(spark, a, b)
+    for strategy in (joins.grace_band_join, joins.resident_band_join):
+        out = joins.swapped_band_join(r, s, BandSpec("a", "b", 1, 2, residual="rk <> sk"), strategy)
+        assert out.columns == ["rk", "a", "sk", "b"] and pairs(out) == Counter({p: n for p, n in brute(a, b, 1, 2).items() if p[0] != p[1]})
+    df = spark.createDataFrame([(i, i % 50) for i in range(200)], "id int, x int")
+    out = joins.swapped_band_join(df, df, BandSpec("x", "x", 0, 2, residual="r_id < s_id"), joins.grace_band_join, k=3, n=50)
+    assert Counter((r.r_id, r.s_id) for r in out.collect()) == Counter((i, j) for i in range(200) for j in range(200) if i < j and i % 50 <= j % 50 <= i % 50 + 2)
+    for fraction in (0.05, 0.4, 0.9, 1.0):
+        assert pairs(joins.band_join(r, s, BandSpec("a", "b", 1, 2), fraction=fraction)) == brute(a, b, 1, 2)
+
+
+def test_hybrid_reads_what_it_needs(spark, small, capsys):
+    w = WORKLOADS["w15_price"]
+    r, s = w.inner(spark, small), w.outer(spark, small)
+    joins.hybrid_band_join(r, s, w.spec, k=3, n=100).explain()
+    plan = capsys.readouterr().out
+    assert plan.count("FileScan parquet") <= 3 and plan.count("PushedFilters: [IsNotNull(l_extendedprice)") == 2 and plan.count("Exchange") == 1
+    joins.hybrid_band_join(r, s, w.spec, fraction=1.0).explain()
+    plan = capsys.readouterr().out
+    assert plan.count("FileScan parquet") == 1 and "Exchange" not in plan
+    a, b = [rng % 97 for rng in range(300)], [k * 3 for k in range(40)]
+    r, s = frames(spark, a, b)
+    for options in ({"resident": "hottest", "k": 5, "n": 60}, {"budget": 10, "k": 4, "n": 60}, {"fraction": 0.5}, {"splits": [50], "budget": 10}):
+        assert pairs(joins.hybrid_band_join(r, s, BandSpec("a", "b", 1, 2), **options)) == brute(a, b, 1, 2)
+
+
+def test_heavy_values_are_counted_once(spark):
+    r, s = frames(spark, [5] * 4000 + [7], [5] * 50 + [6])
+    assert kinds.band_count_join(r, s, BandSpec("a", "b", 1, 1), k=3).first()[0] == 4000 * 51 + 1
+    a, b = [0.1 * k for k in range(50)] * 3, [0.1 * k + 0.3 for k in range(50)]
+    r, s = frames(spark, a, b, "double")
+    want = sum(x - 0.3 <= y and y <= x + 0.3 for x in a for y in b)
+    assert kinds.band_count_join(r, s, BandSpec("a", "b", 0.3, 0.3), k=4).first()[0] == want
+
+
+def test_nearest_with_ties(spark):
+    rng = random.Random(12)
+    a, b = [rng.randrange(50) for _ in range(60)], [rng.randrange(50) for _ in range(45)]
+    r, s = frames(spark, a, b)
+    for direction, (c1, c2) in {"nearest": (3, 6), "backward": (3, 0), "forward": (0, 6)}.items():
+        got = {x.rk: x.sk for x in kinds.band_nearest(r, s, BandSpec("a", "b", 3, 6), "rk", "sk", direction, k=4).collect()}
+        assert got == {i: min((abs(b[j] - a[i]), j) for k, j in brute(a, b, c1, c2) if k == i)[1] for i in {i for i, _ in brute(a, b, c1, c2)}}
+
+
 def test_result_sizes_of_the_constructed_relations(spark, small):
     n = {w: joins.band_join(WORKLOADS[w].inner(spark, small), WORKLOADS[w].outer(spark, small), WORKLOADS[w].spec, "hybrid", k=4, n=50).count() for w in ("w01_equal", "w02_twenties", "w03_rangefilter", "w04_band10")}
     assert n == {"w01_equal": 1500, "w02_twenties": 300, "w03_rangefilter": 1500, "w04_band10": 900}
@@ -199,7 +275,9 @@ def test_plans(spark, small, capsys):
         plan = capsys.readouterr().out
         assert "CartesianProduct" not in plan and "NestedLoop" not in plan and "MapInArrow" in plan
     w = WORKLOADS["w17_disjoint"]
+    spark.conf.set("spark.sql.maxMetadataStringLength", "1000")  # the default cuts the list of pushed filters
     joins.resident_band_join(w.inner(spark, small), w.outer(spark, small), w.spec).explain()
+    spark.conf.unset("spark.sql.maxMetadataStringLength")
     plan = capsys.readouterr().out
     assert "Exchange" not in plan and "PushedFilters: [" in plan and "LessThanOrEqual(o_totalprice" in plan
 
@@ -218,11 +296,47 @@ def test_sql(spark):
     assert Counter((x.r_id, x.s_id) for x in got) == brute([1, 5, 9], [2, 4, 6, 9], 1, 1)
 
 
+def test_more_of_sql(spark, small):
+    from bandspark.functions.sql import band_bucket, band_join_with, register_bucket
+
+    r, s = frames(spark, [1, 5, 9], [2, 4, 6, 9])
+    assert pairs(r.transform(band_join_with(s, BandSpec("a", "b", 1, 1), strategy="grace", k=2, n=5))) == brute([1, 5, 9], [2, 4, 6, 9], 1, 1)
+    register_bucket(spark, "bucket_of_price", [2.0, 5.0])
+    r.createOrReplaceTempView("r_rel")
+    assert [x[0] for x in spark.sql("SELECT bucket_of_price(CAST(a AS DOUBLE)) FROM r_rel ORDER BY a").collect()] == [0, 2, 2] == [x[0] for x in r.orderBy("a").select(band_bucket(F.col("a"), [2, 5])).collect()]
+    assert parse_band("abs(r.a - s.b) <= interval 90 seconds") == BandSpec("a", "b", timedelta(seconds=90), timedelta(seconds=90))
+    assert parse_band("s.b between r.a - 1.5 and r.a + 2e1") == BandSpec("a", "b", 1.5, 20)
+
+
+def test_sources(spark, small, tmp_path):
+    from bandspark.sources import tables
+
+    orders = tables.load(spark, small, "orders", ["o_orderkey", "o_totalprice"])
+    for fmt in ("csv", "json", "orc", "parquet"):
+        orders.write.format(fmt).save(str(tmp_path / fmt))
+        got = tables.read(spark, str(tmp_path / fmt), fmt, "o_orderkey long, o_totalprice double")
+        assert got.agg(F.sum("o_orderkey"), F.count("*")).first() == orders.agg(F.sum("o_orderkey"), F.count("*")).first()
+    assert tables.read(spark, str(tmp_path / "csv"), "text", "").columns == ["value"]
+    assert "length" in tables.read(spark, str(tmp_path / "csv"), "binaryFile", "").columns
+    for how in ("range", "hash", "roundrobin"):
+        parts = tables.decluster(orders, "o_orderkey", 4, how)
+        assert parts.rdd.getNumPartitions() == 4 and parts.count() == 1500
+    ends = sorted((x.low, x.high) for x in sampling.fragment_catalog(tables.decluster(orders, "o_orderkey", 4), "o_orderkey").collect())
+    assert all(x[1] < y[0] for x, y in zip(ends, ends[1:], strict=False))
+    tables.write_result(orders, str(tmp_path / "out"))
+    assert spark.read.parquet(str(tmp_path / "out")).count() == 1500 == tables.stored(orders, "copy").count()
+    tables.register(spark, small, ("region", "nation"))
+    assert spark.table("nation").count() == 25
+    tables.clustered_table(orders, "orders_by_key", "o_orderkey", 4)
+    assert spark.table("orders_by_key").count() == 1500
+
+
 def test_sampled_parallel_join_is_the_same_under_any_layout(spark, small):
     w = WORKLOADS["w02_twenties"]
     r = w.inner(spark, small)
     for n in (1, 3, 8):
         x = sampling.sample_parallel(r.repartition(n), "rk", F.col("a"), 40, 0, 149, 5)
+        assert sorted(v[0] for v in x.collect()) == sorted(v[0] for v in sampling.sample_parallel(r, "rk", F.col("a"), 40, 0, 149, 5, use_catalog=False).collect())
         y = sampling.sample_exact(r.repartition(n), F.col("a"), 40, 5)
         now = (sorted(v[0] for v in x.collect()), sorted(v[0] for v in y.collect()))
         assert n == 1 or now == before  # noqa: F821

@@ -105,6 +105,72 @@ def test_simulator_and_skew():
     assert cost.SparkCost().seconds(1e12, 1e12, 1e9, 1000) > cost.SparkCost().seconds(1e12, 1e11, 1e9, 1000)
 
 
+def test_buffers_and_more_passes():
+    b = cost.BufferPlan()
+    assert b.first_partition(100, 10) == 91 and b.most_partitions(100, True) == 100 and b.most_partitions(100, False) == 100 and b.most_runs(102) == 100
+    plenty, scarce = cost.Sizes(233, 2326, 43, 0.5), cost.Sizes(233, 2326, 43, 0.04)
+    assert cost.extra_merges(plenty, b) == (0, 0) and sum(cost.extra_merges(scarce, b)) > 0
+    assert cost.cost_sortmerge(plenty, buffers=b) == cost.cost_sortmerge(plenty) or cost.cost_sortmerge(plenty, buffers=b).total_ms == cost.cost_sortmerge(plenty).total_ms
+    assert cost.cost_sortmerge(scarce, buffers=b).io_ms > cost.cost_sortmerge(scarce).io_ms
+    assert cost.extra_merges(cost.Sizes(233, 2326, 43, 0.2), cost.BufferPlan(per_run=2, reserved=10))[1] >= 1
+    with_answer = cost.cost_grace(cost.Sizes(500, 500, 40, 0.5, result_rows=20_000), 3, 101, include_answer=True)
+    assert with_answer.io_terms["answer"] == 5000 and with_answer.cpu_terms["answer"] == 200
+    assert cost.cost_grace(cost.Sizes(500, 500, 40, 0.5, survive=0.2), 3, 101).io_ms < cost.cost_grace(cost.Sizes(500, 500, 40, 0.5), 3, 101).io_ms
+    assert cost.choose_partitions(cost.Sizes(500, 500, 40, 1 / 600), "grace") is None
+    m = lambda name, **o: cost.SparkCost().method(name, 1e11, 1e13, 188, 1000, **o)
+    assert m("resident") < m("hybrid", k=3) < m("grace", k=3) < m("sortmerge") and m("grace", survive=0.2) < m("grace")
+
+
+def test_sample_sizes_do_not_grow_with_the_relation():
+    for pages in (100, 10_000, 10**7):
+        plans = [cost.choose_partitions(cost.Sizes(pages, pages, 40, f), "hybrid") for f in (0.5, 0.8)]
+        assert [p.n for p in plans] == [p.n for p in (cost.choose_partitions(cost.Sizes(10**7, 10**7, 40, f), "hybrid") for f in (0.5, 0.8))] or pages == 100
+    shares = [cost.sampling_share(cost.choose_partitions(cost.Sizes(p, p, 40, 0.5), "hybrid")) for p in (100, 1000, 10_000)]
+    assert shares == sorted(shares, reverse=True)
+    assert sampling.samples_relative(1000, 0.5) > 1000 * 4 and sampling.samples_relative(2000, 0.5) < 2.2 * sampling.samples_relative(1000, 0.5)
+
+
+def test_kll_sketch(spark, small):
+    r = load(spark, small, "customer")
+    splits = sampling.quantiles_sketch(r, F.col("c_acctbal"), 5, method="kll")
+    assert len(splits) == 4 and sampling.split_errors(r, F.col("c_acctbal"), splits).agg(F.max("error")).first()[0] < 0.05
+
+
+def test_exact_samples_by_threshold(spark):
+    df = spark.range(5000).select((F.col("id") * 7).alias("a"))
+    got = sorted(x[0] for x in sampling.sample_exact(df, F.col("a"), 60, 3).collect())
+    want = df.select("a", F.xxhash64(F.struct("a"), F.lit(3)).alias("h")).orderBy("h").limit(60).collect()
+    assert got == sorted(x.a for x in want) and len(sampling.sample_exact(df, F.col("a"), 9000).collect()) == 5000
+    w = sampling.sample_equal_share(df.repartition(4), F.col("a"), 40, 4)
+    assert w.count() == 40
+
+
+def test_sites(spark, small, tmp_path):
+    up = experiments.speedup(spark, small, sites=(1, 2), n=200).collect()
+    assert [(x.sites, x.rows, x.ideal) for x in up] == [(1, 300, 1.0), (2, 300, 2.0)] and up[0].speedup == 1.0
+    out = experiments.scaleup(spark, small, sites=(1, 2), n_per_site=50).collect()
+    assert [(x.sites, x.samples) for x in out] == [(1, 50), (2, 100)] and abs(out[0].rows * 2 - out[1].rows) <= 4 and out[0].ratio == 1.0
+    kept = experiments.sites_and_messages(spark, small, (2, 5)).collect()
+    assert all(abs(x.share - x.expected) < 0.1 for x in kept) and [x.operators for x in kept] == [10, 25]
+    share = experiments.sampling_share(spark, small, fractions=(0.2, 0.5, 1.0)).collect()
+    assert [x.by_model for x in share] == sorted((x.by_model for x in share), reverse=True) and share[-1].seconds == 0.0
+    log = tmp_path / "events"
+    log.write_text("".join(
+        f'{{"Event":"SparkListenerTaskEnd","Stage ID":{k % 2},"Task Info":{{"Launch Time":100,"Finish Time":{200 + k}}},"Task Metrics":{{"Memory Bytes Spilled":1,"Disk Bytes Spilled":2,"Peak Execution Memory":{k},"Input Metrics":{{"Records Read":10}},"Shuffle Read Metrics":{{"Remote Bytes Read":3,"Local Bytes Read":4}},"Shuffle Write Metrics":{{"Shuffle Bytes Written":5}}}}}}\n'
+        for k in range(6)
+    ) + '{"Event":"SparkListenerJobStart"}\n')
+    got = metrics.stage_measures(spark, str(log)).orderBy("stage").collect()
+    assert [tuple(x) for x in got] == [(0, 3, 30, 21, 15, 9, 4, 102.0, 104), (1, 3, 30, 21, 15, 9, 5, 103.0, 105)]
+
+
+def test_sweeps_of_the_other_cases(spark):
+    small = "/root/testdata/sf0.01"  # the smallest tables hold only four pages
+    for workload in ("w02_twenties", "w03_rangefilter"):
+        by = {(r.fraction, r.method): r for r in experiments.memory_sweep(spark, small, workload, (0.2, 0.5, 0.8)).collect()}
+        assert by[0.8, "hybrid"].seconds < by[0.8, "grace"].seconds and by[0.8, "hybrid"].seconds < by[0.8, "sortmerge"].seconds
+        assert by[0.2, "sortmerge"].seconds >= by[0.8, "sortmerge"].seconds
+
+
 def test_memory_sweep_shape(spark, small):
     rows = experiments.memory_sweep(spark, small, "w03_rangefilter", (0.5, 1.0)).collect()
     by = {(r.fraction, r.method): r for r in rows}
