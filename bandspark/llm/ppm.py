@@ -6,7 +6,7 @@ The leaves of longer contexts are all kept, dealt by the last three symbols of t
 of documents report the leaves they hold with their counts, a task per shard of contexts builds its part of the trie, and the
 probabilities return to the shards that asked.  A context gives each symbol seen in it its count over the total plus the number of distinct symbols (escape method C); the rest
 goes to the next shorter context, from which symbols already seen are excluded.  The last resort is uniform.  Probabilities of
-one context sum to one, and a text's score is that of its bytes and its end.
+one context sum to one, and a text's score is that of its bytes and its end; the logarithm of each travels in steps of 0.00001.
 
 ``adaptive`` scores a text by a trie that learns as it goes instead.
 
@@ -197,12 +197,17 @@ def _dealt(codes: np.ndarray, shards: int) -> tuple[np.ndarray, np.ndarray]:
     return order, np.searchsorted(to[order], np.arange(shards + 1))
 
 
-def _packed(x: np.ndarray) -> bytes:
-    return pa.compress(x.astype("<i8").view(np.uint8).reshape(-1, 8).T.tobytes(), "zstd", asbytes=True)
+def _packed(x: np.ndarray, width: int = 8) -> bytes:
+    """Numbers as planes of their bytes, which compress."""
+    return pa.compress(x.astype(f"<i{width}").view(np.uint8).reshape(-1, width).T.tobytes(), "zstd", asbytes=True)
 
 
-def _unpacked(x: bytes, n: int) -> np.ndarray:
-    return np.frombuffer(pa.decompress(x, 8 * n, "zstd", asbytes=True), np.uint8).reshape(8, n).T.copy().view("<i8").ravel()
+def _unpacked(x: bytes, n: int, width: int = 8) -> np.ndarray:
+    return np.frombuffer(pa.decompress(x, width * n, "zstd", asbytes=True), np.uint8).reshape(width, n).T.copy().view(f"<i{width}").ravel()
+
+
+#: a log10 probability travels as a whole number of these
+_STEP = 1e-5
 
 
 def _counted(order: int):
@@ -242,7 +247,7 @@ def train(docs: DataFrame) -> Model:
 SCHEMA = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
 
 
-def score_documents(docs: DataFrame, modulus: int = 10, shard_bytes: int = 16 << 20) -> DataFrame:
+def score_documents(docs: DataFrame, modulus: int = 10, shard_bytes: int = 8 << 20) -> DataFrame:
     """(doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score) per row of docs."""
     spark = docs.sparkSession
     docs = doc_text(docs).withColumn("held_out", held_out(modulus))
@@ -263,6 +268,8 @@ def score_documents(docs: DataFrame, modulus: int = 10, shard_bytes: int = 16 <<
     ends = int(train_docs or 0)
     total, kinds = int(total or 0) + ends, int(kinds or 0) + (ends > 0)
     low = total + 0.1 * (kinds + 1)
+    told = saved(counts.join(totals, "word").select("shard", "word", "c"), "told")
+    discard(counts, totals)
 
     def ask(t: pa.Table) -> pa.Table:
         data, starts = blob(t["text"])
@@ -278,7 +285,7 @@ def score_documents(docs: DataFrame, modulus: int = 10, shard_bytes: int = 16 <<
         size = t["size"].to_pylist()
         codes = np.concatenate([np.cumsum(_unpacked(x.as_py(), k)) for x, k in zip(t["codes"], size, strict=True)])
         counts = np.concatenate([_unpacked(x.as_py(), k) for x, k in zip(t["counts"], size, strict=True)])
-        log = np.zeros(len(codes), "<f4")
+        log = np.zeros(len(codes), np.float32)
         few = ((codes // A) % A ** (ORDER + 1) * 0x9E3779B1 >> 20) % 8  # contexts of the part that are looked at together
         for k in range(8):
             at = np.flatnonzero(few == k)
@@ -286,7 +293,7 @@ def score_documents(docs: DataFrame, modulus: int = 10, shard_bytes: int = 16 <<
                 every, index = np.unique(codes[at], return_inverse=True)
                 log[at] = model.value.lengthened(every, np.bincount(index, counts[at], len(every)))[index]
         ends = np.cumsum(size)
-        return pa.table({"part": t["part"], "shard": t["shard"], "log": pa.array([log[e - k : e].tobytes() for e, k in zip(ends, size, strict=True)], pa.binary())})
+        return pa.table({"part": t["part"], "shard": t["shard"], "log": pa.array([_packed(np.rint(log[e - k : e] / _STEP), 4) for e, k in zip(ends, size, strict=True)], pa.binary())})
 
     asked = base.groupBy("shard").applyInArrow(ask, "part int, shard int, size int, codes binary, counts binary")
     replies = saved(asked.repartition(n, "part").groupBy("part").applyInArrow(reply, "part int, shard int, log binary"), "contexts")
@@ -301,7 +308,7 @@ def score_documents(docs: DataFrame, modulus: int = 10, shard_bytes: int = 16 <<
             out = np.zeros(len(codes))
             for k in range(n):
                 if at[k] < at[k + 1]:
-                    out[order[at[k] : at[k + 1]]] = np.frombuffer(log[k].as_buffer(), "<f4")
+                    out[order[at[k] : at[k + 1]]] = _unpacked(log.pop(k).as_py(), int(at[k + 1] - at[k]), 4) * _STEP
             return out
 
         data, starts = blob(t["text"])
@@ -318,7 +325,7 @@ def score_documents(docs: DataFrame, modulus: int = 10, shard_bytes: int = 16 <<
             "train_tokens": np.full(len(k), total), "base_score": base_score, "score": model.value.score(data, starts, answer),
         })
 
-    told = counts.join(totals, "word").select("shard", "word", "c").unionByName(replies, allowMissingColumns=True)
+    told = told.unionByName(replies, allowMissingColumns=True)
     return base.groupBy("shard").cogroup(told.groupBy("shard")).applyInArrow(lambda t, c: score(t, c), SCHEMA)
 
 
