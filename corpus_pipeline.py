@@ -2,6 +2,11 @@
 
 Toxic documents go; one document of each near-duplicate group (five-word shingles, similarity of 0.8 or more) stays; documents that hold benchmark
 passages go; personal data gives way to placeholders; what is left is packed into sequences.
+
+Cases: a null text is kept as null until packing, where it is one piece with the end id alone, as is an empty one; neither is toxic, a copy, or
+contaminated.  Rows with null ids have no copies and stay; rows that share an id stay or go together as copies.  Repeated rows are one
+document in the second stage, where all rows of the kept id stay.  Without labels nothing is toxic, without benchmark nothing is
+contaminated, and no documents give no rows.  All columns of documents go through, whatever their names; n_chars follows the redacted text.
 """
 
 from __future__ import annotations
