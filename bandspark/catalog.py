@@ -20,7 +20,7 @@ from bandspark.spec import BandSpec
 
 # methods that each of the four main workloads runs by, and what they are given
 METHODS = {
-    "native": {}, "nested": {}, "grace": {"k": 6, "n": 200}, "hybrid": {"fraction": 0.5}, "hybrid_hottest": {"k": 6, "n": 200, "resident": "hottest"}, "parallel": {"p": 5, "n": 250, "key": "rk"}, "sm_fused": {"k": 6, "n": 200},
+    "native": {}, "nested": {}, "grace": {"k": 6, "n": 200}, "hybrid": {}, "hybrid_half": {"fraction": 0.5}, "hybrid_hottest": {"k": 6, "n": 200, "resident": "hottest"}, "parallel": {"p": 5, "n": 250, "key": "rk"}, "sm_fused": {"k": 6, "n": 200},
     "sm_unfused": {"k": 4, "n": 100}, "sm_backup": {"k": 4}, "dual": {"k": 4}, "cogroup": {"k": 4}, "cell": {"k": 6, "n": 200}, "grid": {}, "resident": {},
 }
 MAIN = ("w01_equal", "w02_twenties", "w03_rangefilter", "w04_band10")
@@ -29,8 +29,7 @@ MAIN = ("w01_equal", "w02_twenties", "w03_rangefilter", "w04_band10")
 def workload(spark: SparkSession, sf_dir: str, name: str, strategy: str = "auto", **options) -> DataFrame:
     """The identifying columns of a workload's answer."""
     w = WORKLOADS[name]
-    if strategy == "hybrid_hottest":
-        strategy = "hybrid"
+    strategy = "hybrid" if strategy.startswith("hybrid_") else strategy  # with other memory or another resident bucket
     return _ids(band_join(w.inner(spark, sf_dir), w.outer(spark, sf_dir), w.spec, strategy, **options))
 
 
@@ -266,7 +265,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "experiment_memory_sweep": experiments.memory_sweep, "experiment_skew": experiments.skew,
         "experiment_sampling": experiments.sampling_ablation,
     }
-    out |= {f"{w}_grouped": partial(workload, name=w, strategy="grouped", k=6, n=500) for w in ("w13_events_same_user", "w16_dates", "w19_doclen", "w21_next_turn")} | {"w19_doclen_native": partial(workload, name="w19_doclen", strategy="native")}
+    out |= {f"{w}_grouped": partial(workload, name=w, strategy="grouped", k=6, n=500) for w in ("w13_events_same_user", "w16_dates", "w19_doclen", "w21_next_turn")} | {f"{w}_native": partial(workload, name=w, strategy="native") for w in ("w14_acctbal", "w19_doclen")}
     out |= {"w02_swapped": _swapped, "w00_equality": partial(_other_band, c1=0, c2=0), "w02_open_ends": partial(_other_band, c1=2, c2=3, closed="neither"), "w02_half_open": partial(_other_band, c1=2, c2=3, closed="left"), "w02_by_sql": _by_sql}
     out |= {f"w09_{h}": partial(_grouped, how=h) for h in ("rollup", "cube", "sets", "pivot")}
     out |= {"w14_lateral": _lateral, "w12_gaps": _gaps, "w14_ranks": _ranks, "json_band_count": _json, "w12_users": _users, "w02_set_operations": _sets}
@@ -353,7 +352,7 @@ UNION ALL SELECT f, round((1000 * 45 + 40000 * log2(greatest(20000 * f, 1)) * 0.
     more = {"w00_equality": "a = b", "w02_open_ends": "a - 2 < b AND b < a + 3", "w02_half_open": "a - 2 <= b AND b < a + 3", "w02_by_sql": "a - 3 <= b AND b <= a + 5", "w02_swapped": "a - 1 <= b AND b <= a + 1"}
     r, s = (f"({x})" for x in _REL["w02"])
     out |= {q: f"SELECT rk, sk, a, b FROM {r} r JOIN {s} s ON {p}" for q, p in more.items()}
-    out |= {f"{w}_grouped": _sql(w) for w in ("w13_events_same_user", "w16_dates", "w19_doclen", "w21_next_turn")} | {"w19_doclen_native": _sql("w19_doclen")}
+    out |= {f"{w}_grouped": _sql(w) for w in ("w13_events_same_user", "w16_dates", "w19_doclen", "w21_next_turn")} | {f"{w}_native": _sql(w) for w in ("w14_acctbal", "w19_doclen")}
     parts = f"(SELECT segment, o_orderpriority AS priority FROM {_from('w02_twenties')} JOIN orders ON sk = o_orderkey)"
     for q, g in {"rollup": "ROLLUP (segment, priority)", "cube": "CUBE (segment, priority)", "sets": "GROUPING SETS ((segment), (priority))"}.items():
         out[f"w09_{q}"] = f"SELECT segment, priority, count(*) AS matches FROM {parts} GROUP BY {g}"

@@ -5,13 +5,15 @@ from __future__ import annotations
 import uuid
 from dataclasses import replace
 
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from bandspark import kernels, sampling
 from bandspark.plans.choose import JoinPlan, plan_join
-from bandspark.routing import Sides, Slices, range_vector, route_inner, route_outer, row_bytes, sides
+from bandspark.routing import Sides, Slices, range_vector, range_vector_and_rows, route_inner, route_outer, sides
 from bandspark.sources.tables import shared_dir
 from bandspark.spec import BandSpec
 
@@ -92,15 +94,34 @@ def grace_band_join(r: DataFrame, s: DataFrame, spec: BandSpec, k: int | None =
     return two.result(_tagged(two, inner, outer, total).mapInArrow(kernels.probe_sorted(), _schema(two)))
 
 
-def _held(two: Sides, inner: DataFrame):
-    """Sorted keys and rows of an inner part of checked size, as Arrow."""
-    import pyarrow as pa
+def _in_order(keys: pa.ChunkedArray, rows: pa.ChunkedArray) -> tuple:
+    """Keys and rows of an inner part of checked size, by key."""
+    t = pa.table({"x": keys, "r": rows}).sort_by("x")
+    return t["x"].to_numpy(), kernels._one(t["r"])
 
-    t = inner.select("_x", "r").toArrow().sort_by("_x")
-    rows = t["r"].combine_chunks()
-    if isinstance(rows, pa.ChunkedArray):
-        rows = pa.concat_arrays(rows.chunks) if rows.num_chunks else pa.array([], rows.type)
-    return t["_x"].to_numpy(), rows
+
+def _held(inner: DataFrame) -> tuple:
+    t = inner.select("_x", "r").toArrow()
+    return _in_order(t["_x"], t["r"])
+
+
+def _is_small(two: Sides, share: float, budget: int) -> bool:
+    """Whether a share of R is, by the optimiser's estimate, so far below the budget that it can be fetched before its size is checked."""
+    return two.r is not None and sampling.known_bytes(two.r) * share <= budget // 8
+
+
+def _vector_and_held(two: Sides, inner: DataFrame, homes: range, share: float, budget: int) -> tuple[list[tuple], tuple | None]:
+    """The range vector, and the buckets of homes in memory if the budget has room for them; one pass over R if they are small, else two."""
+    fits = lambda vector: 0 < sum(x[4] for x in vector if x[0] in homes) <= budget
+    if not _is_small(two, share, budget):
+        vector = _vector(inner)
+        return vector, _held(inner.where(F.col("_bkt").between(homes.start, homes.stop - 1))) if fits(vector) else None
+    t = range_vector_and_rows(inner, homes).toArrow()
+    vector = sorted(zip(*(t[c].to_pylist() for c in ("_bkt", "_low", "_high", "_n", "_bytes")), strict=True))
+    if not fits(vector):
+        return vector, None
+    rows = kernels._one(t["_rows"]).flatten()
+    return vector, _in_order(rows.field("_x"), rows.field("r"))
 
 
 def _probe(two: Sides, outer: DataFrame, held) -> DataFrame:
@@ -116,12 +137,12 @@ def _probe(two: Sides, outer: DataFrame, held) -> DataFrame:
 def resident_band_join(r: DataFrame, s: DataFrame, spec: BandSpec, budget: int = RESIDENT_BYTES) -> DataFrame:
     """R held whole on every task, no samples and no shuffle; beyond the budget the shuffled method takes over."""
     two = sides(r, s, spec)
-    low, high, size = two.inner.agg(F.min("_x"), F.max("_x"), F.sum(row_bytes(two.inner, "r"))).first()
-    if low is None:
+    vector, held = _vector_and_held(two, two.inner.withColumn("_bkt", F.lit(0)), range(1), 1.0, budget)
+    if not vector:
         return two.result(r.sparkSession.createDataFrame([], _schema(two)))
-    if size > budget:
+    if held is None:
         return grace_band_join(r, s, spec)
-    return two.result(_probe(two, two.pruned(low, high), _held(two, two.inner)))
+    return two.result(_probe(two, two.pruned(vector[0][1], vector[0][2]), held))
 
 
 def hybrid_band_join(r: DataFrame, s: DataFrame, spec: BandSpec, k: int | None = None, n: int | None = None, seed: int = 0, sample: str = "exact", resident: str = "first", budget: int = RESIDENT_BYTES, range_filter: bool = True, splits: list | None = None, most_rows: int | None = None, fraction: float | None = None, **how) -> DataFrame:
@@ -134,25 +155,28 @@ def hybrid_band_join(r: DataFrame, s: DataFrame, spec: BandSpec, k: int | None =
     resident: first, or hottest (the bucket that most outer rows meet).  A resident bucket beyond the budget is shuffled like the rest.
     """
     two = sides(r, s, spec)
+    per = 1
     if k is None and splits is None:
         plan = plan_join(r, s, spec, budget, fraction, ("hybrid",))
         k, n = plan.k, n or plan.n
-    k = k or default_k(r.sparkSession)
+        if k > 1:  # the shuffled part in as many buckets as there are tasks to join them; the first ones together are the resident bucket
+            per = -(-default_k(r.sparkSession) // k)
+            n = max(n, default_n(k * per))
+    k = k * per if k else default_k(r.sparkSession)
     splits = splits_for(two, k, n or default_n(k), seed, sample, **how) if splits is None else splits
     inner = route_inner(two.inner, splits)
-    vector = _vector(inner)
-    home = 0
+    homes = range(min(per, len(splits) + 1))
     if resident == "hottest" and splits:
         met = route_outer(two.outer, splits).groupBy("_bkt").count().orderBy(F.desc("count"), "_bkt").first()
-        home = met[0] if met else 0
-    held = [x for x in vector if x[0] == home and x[4] <= budget]
-    rest = [x for x in vector if x not in held]
+        homes = range(met[0], met[0] + 1) if met else homes
+    vector, held = _vector_and_held(two, inner, homes, len(homes) / (len(splits) + 1), budget)
+    rest = [x for x in vector if held is None or x[0] not in homes]
     out = []
-    if held:
-        stays = inner.where(F.col("_bkt") == home) if rest else inner
-        out.append(_probe(two, two.pruned(held[0][1], held[0][2]), _held(two, stays)))
-    if rest or not held:
-        far = inner.where(F.col("_bkt") != home) if held else inner
+    if held is not None:
+        mine = [x for x in vector if x[0] in homes]
+        out.append(_probe(two, two.pruned(min(x[1] for x in mine), max(x[2] for x in mine)), held))
+    if rest or held is None:
+        far = inner.where(~F.col("_bkt").between(homes.start, homes.stop - 1)) if held is not None else inner
         a, b, total = _spread(two, far, rest, splits, range_filter, most_rows)
         out.append(_tagged(two, a, b, total).mapInArrow(kernels.probe_sorted(), _schema(two)))
     return two.result(out[0] if len(out) == 1 else out[0].unionByName(out[1]))

@@ -23,6 +23,7 @@ class Sides:
     r_names: list[str]
     s_names: list[str]
     s: DataFrame | None = None
+    r: DataFrame | None = None
 
     def pruned(self, low, high) -> DataFrame:
         """The outer rows that inner values from low to high can match; literals on the outer column itself reach the scan."""
@@ -51,7 +52,7 @@ def _outer(s: DataFrame, d: Domain) -> DataFrame:
 def sides(r: DataFrame, s: DataFrame, spec: BandSpec) -> Sides:
     d = spec.resolve(r, s)
     inner = r.where(d.usable(F.col(spec.left))).select(d.key(F.col(spec.left)).alias("_x"), F.struct(*r.columns).alias("r"))
-    return Sides(d, inner, _outer(s, d), r.columns, s.columns, s)
+    return Sides(d, inner, _outer(s, d), r.columns, s.columns, s, r)
 
 
 def row_bytes(df: DataFrame, name: str) -> Column:
@@ -92,7 +93,17 @@ def replication_factor(outer: DataFrame, splits: list) -> DataFrame:
 
 def range_vector(routed: DataFrame) -> DataFrame:
     """(_bkt, _low, _high, _n, _bytes): the actual ends and the size of each bucket of the inner relation, in one pass."""
-    return routed.groupBy("_bkt").agg(F.min("_x").alias("_low"), F.max("_x").alias("_high"), F.count("*").alias("_n"), F.sum(row_bytes(routed, "r")).alias("_bytes"))
+    return routed.groupBy("_bkt").agg(*_vector_columns(routed))
+
+
+def _vector_columns(routed: DataFrame) -> list[Column]:
+    return [F.min("_x").alias("_low"), F.max("_x").alias("_high"), F.count("*").alias("_n"), F.sum(row_bytes(routed, "r")).alias("_bytes")]
+
+
+def range_vector_and_rows(routed: DataFrame, homes: range) -> DataFrame:
+    """The range vector with, beside each bucket of homes, its rows: for buckets known to be small, both in one pass."""
+    mine = F.when(F.col("_bkt").between(homes.start, homes.stop - 1), F.struct("_x", "r"))
+    return routed.groupBy("_bkt").agg(*_vector_columns(routed), F.collect_list(mine).alias("_rows"))
 
 
 @dataclass

@@ -16,12 +16,21 @@ KS_99 = 1.628
 # samples: each gives a DataFrame with the one column _a
 
 
+def known_bytes(df: DataFrame) -> int:
+    """The optimiser's estimate of a relation's size, very large if it knows nothing; no job runs."""
+    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+
+
 def least_hashes(rows: DataFrame, n: int) -> DataFrame:
-    """The n rows with the least _h.  A first cut by the count leaves a few more than n, so that no task sends n rows of its own to one place."""
-    count = rows.count()
-    if count > 2 * n + 100:
-        share = (n + 6 * math.sqrt(n) + 20) / count  # fewer than n pass once in a thousand million times
-        rows = rows.where(F.col("_h") < F.lit(-(1 << 63) + int(share * 2.0**64)))
+    """The n rows with the least _h.
+
+    Where the scan's tasks would send n rows each to one place, a first cut by the count leaves a few more than n in all.
+    """
+    if n * (known_bytes(rows) >> 27) > 1_000_000:
+        count = rows.count()
+        share = min(1.0, (n + 6 * math.sqrt(n) + 20) / max(count, 1))  # fewer than n pass once in a thousand million times
+        if share < 0.5:
+            rows = rows.where(F.col("_h") < F.lit(-(1 << 63) + int(share * 2.0**64)))
     return rows.orderBy(*rows.columns[::-1]).limit(n)
 
 
