@@ -103,20 +103,25 @@ def shingle_sets(column, width: int, twice: bool = False):
     data, starts = blob(column)
     h, n = word_hashes(data, starts)
     s = _shingles(h, n, width)
+    del h
     t = _shingles(word_hashes(data, starts, 1)[0], n, width) if twice else None
     ends = np.cumsum(n)
     first, beyond = ends - n, len(s) - len(n)
-    sizes, out, other = np.zeros(len(n), np.int64), [], []
-    for r in range(len(n)):
-        x, y = (first[r], ends[r] - width + 1) if n[r] >= width else (beyond + r, beyond + r + (n[r] > 0))
-        got, at = np.unique(s[x:y], return_index=True) if twice else (np.unique(s[x:y]), None)
-        out.append(got)
-        sizes[r] = len(got)
+    few = s[beyond:].copy(), t[beyond:].copy() if twice else None
+    bounds = np.zeros(len(n) + 1, np.int64)
+    for r in range(len(n)):  # a row's set takes the place of its shingles, or of rows before them
+        a = bounds[r]
+        if n[r] >= width:
+            x, y = first[r], ends[r] - width + 1
+            got, at = np.unique(s[x:y], return_index=True) if twice else (np.unique(s[x:y]), None)
+            second = t[x:y][at] if twice else None
+        else:
+            got, second = (few[0][r : r + (n[r] > 0)], few[1][r : r + (n[r] > 0)] if twice else None)
+        bounds[r + 1] = a + len(got)
+        s[a : bounds[r + 1]] = got
         if twice:
-            other.append(t[x:y][at])
-    every = lambda parts: np.concatenate(parts) if parts else np.zeros(0, np.uint64)
-    bounds = np.concatenate([[0], np.cumsum(sizes)])
-    return (every(out), bounds, every(other)) if twice else (every(out), bounds)
+            t[a : bounds[r + 1]] = second
+    return (s[: bounds[-1]], bounds, t[: bounds[-1]]) if twice else (s[: bounds[-1]], bounds)
 
 
 def confirmed(tokens: np.ndarray, other: np.ndarray) -> np.ndarray:
@@ -149,7 +154,7 @@ def _prefixes(docs: DataFrame, width: int, part: int, whole: int, hot: np.ndarra
     shared = docs.sparkSession.sparkContext.broadcast(hot)
 
     def make(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in small_batches(batches, most=1 << 22):
+        for b in small_batches(batches):
             tokens, starts = shingle_sets(b["text"], width)
             sets = [tokens[x:y] for x, y in zip(starts[:-1], starts[1:], strict=True)]
             first = [_prefix(t, shared.value, part, whole) if len(t) else t for t in sets]
@@ -164,7 +169,7 @@ def _first_tokens(docs: DataFrame, width: int, part: int, whole: int) -> DataFra
     """(token): of each text, twice as many of its least tokens as its prefix has."""
 
     def make(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in small_batches(batches, most=1 << 22):
+        for b in small_batches(batches):
             tokens, starts = shingle_sets(b["text"], width)
             n = np.diff(starts)
             m = np.minimum(n, 2 * (n - -(-part * n // whole) + 1))
@@ -246,7 +251,7 @@ def _links(sets: list[np.ndarray], part: int, whole: int, weight: np.ndarray, be
     return out, linked
 
 
-def similar(docs: DataFrame, width: int = 5, part: int = 80, whole: int = 100, hot: int = 64, most: int = 8192, most_tokens: int = 1 << 22) -> DataFrame:
+def similar(docs: DataFrame, width: int = 5, part: int = 80, whole: int = 100, hot: int = 64, most: int = 8192, most_tokens: int = 1 << 20) -> DataFrame:
     """(doc_id, n_shingles, component_id, links) per row of docs; links counts the other ids whose texts are similar enough."""
     spark, docs = docs.sparkSession, doc_text(docs)
     # tokens that would crowd a bucket, looked for in prefixes of twice the length, as those that move away let others in
