@@ -120,7 +120,7 @@ class Restorer:
             else:
                 core = re.sub(r"(?<=[^\W\d_])[.\-_*](?=[^\W\d_])", "", core)
                 got = self.model.decode(core.rstrip("!$+|("))
-            if len(self.known) > 200_000:
+            if len(self.known) > 50_000:
                 self.known.clear()
             self.known[whole] = got
         return got
@@ -152,7 +152,7 @@ class Features:
     only for letters dealt out with spaces, which is the same as to restore every text and then take its words.
     """
 
-    def __init__(self, model: CharModel, most: int = 300_000):
+    def __init__(self, model: CharModel, most: int = 150_000):
         self.restorer, self.known, self.most = Restorer(model), {}, most
 
     def _of(self, raw: str) -> tuple[str, ...]:
