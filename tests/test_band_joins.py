@@ -199,8 +199,10 @@ def test_the_cost_model_chooses(spark, small):
     r, s = w.inner(spark, small), w.outer(spark, small)
     plan = lambda r, s, **o: plan_join(r, s, w.spec, o.pop("budget", 1 << 28), **o)
     assert plan(r, s).method == "resident"
-    big = spark.range(40_000_000).selectExpr("id AS rk", "id AS a"), spark.range(40_000_000).selectExpr("id AS sk", "id AS b")
-    assert plan(*big, fraction=0.1).method == "sortmerge" and plan(*big, fraction=0.5).method == "hybrid"
+    of = lambda n: (spark.range(n).selectExpr("id AS rk", "id AS a"), spark.range(n).selectExpr("id AS sk", "id AS b"))
+    assert plan(*of(256_000), fraction=0.1).method == "sortmerge" and plan(*of(256_000), fraction=0.5).method == "hybrid"  # 500 pages each
+    big = of(40_000_000)
+    assert plan(*big, fraction=0.1).method == "hybrid"  # samples do not grow with the relations, so their cost no longer tells
     half = plan(*big, fraction=0.5, methods=("hybrid",))
     assert (half.k, half.swap) == (3, False) and 95 <= half.n <= 110
     few = spark.range(1000).selectExpr("id AS sk", "id AS b")
@@ -220,9 +222,13 @@ def test_the_cost_model_chooses(spark, small):
 def test_hybrid_reads_what_it_needs(spark, small, capsys):
     w = WORKLOADS["w15_price"]
     r, s = w.inner(spark, small), w.outer(spark, small)
+    spark.conf.set("spark.sql.maxMetadataStringLength", "1000")  # the default cuts the list of pushed filters
     joins.hybrid_band_join(r, s, w.spec, k=3, n=100).explain()
+    spark.conf.unset("spark.sql.maxMetadataStringLength")
     plan = capsys.readouterr().out
-    assert plan.count("FileScan parquet") <= 3 and plan.count("PushedFilters: [IsNotNull(l_extendedprice)") == 2 and plan.count("Exchange") == 1
+    pushed = [line[line.index("PushedFilters") :] for line in plan.splitlines() if "PushedFilters" in line and "l_extendedprice" in line]
+    assert plan.count("FileScan parquet") == 3 and len(pushed) == 2 and all("LessThanOrEqual(l_extendedprice" in x and "GreaterThanOrEqual(l_extendedprice" in x for x in pushed)
+    assert plan.count("Exchange") - plan.count("BroadcastExchange") == 1  # the shuffle of both sides' rest
     joins.hybrid_band_join(r, s, w.spec, fraction=1.0).explain()
     plan = capsys.readouterr().out
     assert plan.count("FileScan parquet") == 1 and "Exchange" not in plan
