@@ -29,7 +29,7 @@ def register_bucket(spark: SparkSession, name: str, splits: list[float]) -> None
     array = np.array(splits)
 
     @F.pandas_udf("int")
-    def find(x: pd.Series) -> pd.Series:
+    def find(x):
         return pd.Series(np.searchsorted(array, x.to_numpy(), "right").astype("int32"))
 
     spark.udf.register(name, find)

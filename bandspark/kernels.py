@@ -72,22 +72,20 @@ def probe_sorted(most: int = 200_000):
     return run
 
 
-def merge_window(most: int = 200_000, rescans=None):
+def merge_window(most: int = 200_000):
     """Both sides in order; the outer rows that a coming inner row can still join stay in a window.
 
     An inner row (_side 1 here) comes at the upper end of its band, after all outer rows (_side 0) within it; rows below its lower
-    end are dropped for good.  Held: one band and one batch, so no bucket has to fit.  rescans counts how many outer rows a scan
-    that backs up would read again.
+    end are dropped for good.  Held: one band and one batch, so no bucket has to fit.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        now, keys, window, again = None, np.zeros(0), None, 0
-        reach = None
+        now, keys, window = None, np.zeros(0), None
         for b in batches:
             bucket, side, x, y = (_numbers(b[c]) for c in ("_bkt", "_side", "_x", "_y"))
             for lo, hi in _runs(bucket) if len(bucket) else ():
                 if now != bucket[lo]:
-                    now, keys, window, reach = bucket[lo], x[:0], None, None
+                    now, keys, window = bucket[lo], x[:0], None
                 is_outer = np.flatnonzero(side[lo:hi] == 0) + lo
                 is_inner = np.flatnonzero(side[lo:hi] == 1) + lo
                 if len(is_outer):
@@ -98,17 +96,42 @@ def merge_window(most: int = 200_000, rescans=None):
                     first = np.searchsorted(keys, x[is_inner], "left")
                     last = np.searchsorted(keys, y[is_inner], "right")
                     count = np.maximum(last - first, 0)
-                    if rescans is not None:
-                        before = np.concatenate([[reach if reach is not None else 0], last[:-1]])
-                        again += int(np.maximum(before - first, 0).sum())
                     inner = b["r"].take(pa.array(is_inner))
                     for row, match in _expand(first, count, most):
                         yield _joined(inner, window, row, match)
                     drop = int(first[-1])
-                    reach = int(last[-1]) - drop
                     keys, window = keys[drop:], window.slice(drop)
-        if rescans is not None:
-            rescans.add(again)
+
+    return run
+
+
+def merge_backup(rescans, most: int = 200_000):
+    """The textbook merge: a bucket's outer rows (_side 0) are held in order, and for each inner row (_side 1) the scan backs up to the first outer row
+    of its band.  rescans counts the rows that are read again.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, keys, held, parts, read, again = None, None, None, [], 0, 0
+        for b in batches:
+            bucket, side, x, y = (_numbers(b[c]) for c in ("_bkt", "_side", "_x", "_y"))
+            for lo, hi in _runs(bucket) if len(bucket) else ():
+                if now != bucket[lo]:
+                    now, keys, held, parts, read = bucket[lo], None, None, [], 0
+                inner = lo + int(np.searchsorted(side[lo:hi], 1))
+                if inner > lo:
+                    parts.append((y[lo:inner], b["s"].slice(lo, inner - lo)))
+                if inner < hi and parts:
+                    if held is None:
+                        keys, held = np.concatenate([p for p, _ in parts]), pa.concat_arrays([p for _, p in parts])
+                    first = np.searchsorted(keys, x[inner:hi], "left")
+                    last = np.maximum(np.searchsorted(keys, y[inner:hi], "right"), first)
+                    before = np.maximum.accumulate(np.concatenate([[read], last]))  # how far the scan had come
+                    again += int(np.maximum(before[:-1] - first, 0).sum())
+                    read = int(before[-1])
+                    rows = b["r"].slice(inner, hi - inner)
+                    for row, match in _expand(first, last - first, most):
+                        yield _joined(rows, held, row, match)
+        rescans.add(again)
 
     return run
 

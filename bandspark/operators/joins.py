@@ -211,21 +211,38 @@ def _merged(two: Sides, splits: list, fused: bool, rescans=None) -> DataFrame:
     a = inner.select("_bkt", F.lit(1).alias("_side"), low.alias("_x"), high.alias("_y"), "r", F.lit(None).cast(kinds["s"]).alias("s"))
     b = outer.select("_bkt", F.lit(0).alias("_side"), F.col("_z").alias("_x"), F.col("_z").alias("_y"), F.lit(None).cast(kinds["r"]).alias("r"), "s")
     if not fused:
-        return two.result(_from_stored_runs(two, inner, outer, total))
-    rows = a.unionByName(b).repartitionById(max(1, total), F.col("_bkt")).sortWithinPartitions("_bkt", "_y", "_side")
-    return two.result(rows.mapInArrow(kernels.merge_window(rescans=rescans), _schema(two)))
+        return two.result(_from_stored_runs(two, _store_runs(two, inner, outer, total)))
+    rows = a.unionByName(b).repartitionById(max(1, total), F.col("_bkt"))
+    if rescans is not None:  # outer rows first, to be read again and again
+        return two.result(rows.sortWithinPartitions("_bkt", "_side", "_y").mapInArrow(kernels.merge_backup(rescans), _schema(two)))
+    return two.result(rows.sortWithinPartitions("_bkt", "_y", "_side").mapInArrow(kernels.merge_window(), _schema(two)))
 
 
-def _from_stored_runs(two: Sides, inner: DataFrame, outer: DataFrame, k: int) -> DataFrame:
-    """Both relations sorted in full and stored, a bucket to a file, before the join reads them; it neither shuffles nor sorts them again."""
+def _store_runs(two: Sides, inner: DataFrame, outer: DataFrame, k: int) -> str:
+    """Both relations sorted in full and stored as tables, a bucket to a file; their common name."""
     spark, name = two.inner.sparkSession, f"band_runs_{uuid.uuid4().hex}"
     for side, rows in (("r", inner.select("_bkt", "_x", "r")), ("s", outer.select("_bkt", "_x", "_y", "s"))):
         rows.repartition(max(1, k), "_bkt").write.bucketBy(max(1, k), "_bkt").sortBy("_bkt", "_x").option("path", f"{shared_dir(spark)}/{name}_{side}").saveAsTable(f"{name}_{side}")
-    kernel = kernels.dual_sorted()
+    return name
+
+
+def _from_stored_runs(two: Sides, name: str) -> DataFrame:
+    """The join of stored runs; it neither shuffles nor sorts them again."""
+    spark, kernel = two.inner.sparkSession, kernels.dual_sorted()
     a, b = (spark.table(f"{name}_{side}").groupBy("_bkt") for side in "rs")
     return a.cogroup(b).applyInArrow(lambda x, y: kernel(x, y), _schema(two))
 
 
+def presorted_band_join(r: DataFrame, s: DataFrame, spec: BandSpec, k: int | None = None, runs: str | None = None) -> tuple[DataFrame, str]:
+    """(result, name of the runs): relations that a band of the same keys and widths has sorted and stored before are joined as they lie."""
+    two = sides(r, s, spec)
+    if runs is None:
+        k = k or default_k(r.sparkSession)
+        inner, outer, total = _routed(two, splits_for(two, k, default_n(k)), True, None)
+        runs = _store_runs(two, inner, outer, total)
+    return two.result(_from_stored_runs(two, runs)), runs
+
+
 def sortmerge_band_join(r: DataFrame, s: DataFrame, spec: BandSpec, k: int | None = None, n: int | None = None, seed: int = 0, fused: bool = True, splits: list | None = None) -> DataFrame:
     """Both sides in key order, S passing through a window that spans one band.
 

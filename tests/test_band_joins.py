@@ -3,6 +3,7 @@
 import math
 import random
 from collections import Counter
+from dataclasses import replace
 from datetime import date, datetime, timedelta
 from decimal import Decimal
 
@@ -274,6 +275,17 @@ def test_backups_grow_with_the_band(spark, small):
     assert again[0] < again[1]
 
 
+def test_presorted_relations_are_not_sorted_again(spark, capsys):
+    a, b = [k * 7 % 100 for k in range(200)], [k * 3 % 110 for k in range(80)]
+    r, s = frames(spark, a, b)
+    spec = BandSpec("a", "b", 1, 2)
+    first, runs = joins.presorted_band_join(r, s, spec, k=4)
+    again, same = joins.presorted_band_join(r, s, replace(spec, residual="rk < sk"), runs=runs)
+    assert same == runs and pairs(first) == brute(a, b, 1, 2) and pairs(again) == Counter({p: n for p, n in brute(a, b, 1, 2).items() if p[0] < p[1]})
+    again.explain()
+    assert "Exchange" not in capsys.readouterr().out
+
+
 def test_plans(spark, small, capsys):
     w = WORKLOADS["w02_twenties"]
     for method in ("grace", "hybrid", "sm_fused"):
