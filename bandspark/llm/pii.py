@@ -49,7 +49,8 @@ BLOCK = 256
 def _found(docs: DataFrame, text: Column) -> DataFrame:
     """docs with a column _<kind>: array<struct<start, hit, before, after>>; the gaps between hits give the places.
 
-    Each step is a projection of its own, so that what later steps use again and again is computed once a row.
+    Each step is a projection of its own, so that what later steps use again and again is computed once a row.  Catalyst merges a step whose
+    columns the next one names once, even within a function that runs per element; naming them twice (a test for null) keeps it apart.
     """
     each = lambda make: {f"_{name}_{kind}": column for kind in KINDS for name, column in make(kind).items()}
     col = lambda name, kind: F.col(f"_{name}_{kind}")
@@ -66,7 +67,7 @@ def _found(docs: DataFrame, text: Column) -> DataFrame:
 
     def sums_before(kind: str) -> dict:
         blocks = col("blocks", kind)
-        return {"before": F.transform(F.sequence(F.lit(0), F.size(blocks) - 1), lambda b: F.aggregate(F.slice(blocks, F.lit(1), b), F.lit(0), lambda x, y: x + y))}
+        return {"before": F.when(blocks.isNotNull(), F.transform(F.sequence(F.lit(0), F.size(blocks) - 1), lambda b: F.aggregate(F.slice(blocks, F.lit(1), b), F.lit(0), lambda x, y: x + y)))}
 
     def places(kind: str) -> dict:
         lengths, before = col("lengths", kind), col("before", kind)
@@ -75,7 +76,7 @@ def _found(docs: DataFrame, text: Column) -> DataFrame:
             block = F.floor(k / BLOCK).cast("int")
             return F.get(before, block) + F.aggregate(F.slice(lengths, block * BLOCK + 1, k - block * BLOCK), F.lit(0), lambda x, y: x + y)
 
-        return {"at": F.transform(F.sequence(F.lit(0), F.size(lengths) - 1), one)}
+        return {"at": F.when(before.isNotNull() & lengths.isNotNull(), F.transform(F.sequence(F.lit(0), F.size(lengths) - 1), one))}
 
     def placed(kind: str) -> dict:
         zipped = F.arrays_zip(col("hits", kind).alias("hit"), col("gaps", kind).alias("gap"), F.slice(col("gaps", kind), F.lit(2), F.size(col("hits", kind))).alias("next"), col("at", kind).alias("at"))
@@ -235,29 +236,31 @@ def redacted(docs: DataFrame, threshold: float = 0.5) -> DataFrame:
     kinds = F.lit([f"[{k.upper()}]" for k in KINDS])
     every = lambda n: F.sequence(F.lit(0), n - 1)
     blocks = F.ceil(F.size("spans") / BLOCK).cast("int")
-    zero = F.array().cast("array<int>")
+    there = lambda name: F.col(name).isNotNull()
 
     def between(a: Column, b: Column) -> Column:
         first, last = F.floor(a / PIECE).cast("int"), F.floor((b - 1) / PIECE).cast("int")
         joined = F.array_join(F.slice("_pieces", first + 1, last - first + 1), "")
         return F.when(b > a, F.substring(joined, a - first * PIECE + 1, b - a)).otherwise("")
 
-    # before each span: the largest end of those before it, from blocks' largest ends
-    steps = (
-        {"_pieces": F.when(some, F.regexp_extract_all("text", F.lit(f"(?s).{{1,{PIECE}}}"), F.lit(0))), "_ends": F.when(some, F.transform("spans", lambda x: x["end"])).otherwise(zero)},
-        {"_most": F.when(some, F.transform(every(blocks), lambda k: F.array_max(F.slice("_ends", k * BLOCK + 1, F.lit(BLOCK))))).otherwise(zero)},
-        {"_before": F.when(some, F.transform(every(blocks), lambda k: F.coalesce(F.array_max(F.slice("_most", F.lit(1), k)), F.lit(0)))).otherwise(zero)},
-    )
-    for step in steps:
-        found = found.withColumns(step)
-
     def reached(k: Column) -> Column:
         block = F.floor(k / BLOCK).cast("int")
         return F.greatest(F.get("_before", block), F.coalesce(F.array_max(F.slice("_ends", block * BLOCK + 1, k - block * BLOCK)), F.lit(0)))
 
-    found = found.withColumn("_at", F.when(some, F.transform(every(F.size("spans")), reached)).otherwise(zero))
-    parts = F.transform(F.arrays_zip(F.col("spans").alias("x"), F.col("_at").alias("at")), lambda z: F.when(z["x"]["start"] >= z["at"], F.concat(between(z["at"], z["x"]["start"]), F.get(kinds, z["x"]["kind"]))).otherwise(""))
-    found = found.withColumn("_new", F.when(some, F.concat(F.array_join(parts, ""), between(F.array_max("_ends"), F.length("text")))).otherwise(F.col("text")))
+    def part(z: Column) -> Column:
+        return F.when(z["x"]["start"] >= z["at"], F.concat(between(z["at"], z["x"]["start"]), F.get(kinds, z["x"]["kind"]))).otherwise("")
+
+    # null without spans.  Before each span: the largest end of those before it, from blocks' largest ends
+    steps = (
+        {"_pieces": F.when(some, F.regexp_extract_all("text", F.lit(f"(?s).{{1,{PIECE}}}"), F.lit(0))), "_ends": F.when(some, F.transform("spans", lambda x: x["end"]))},
+        {"_most": F.when(there("_ends"), F.transform(every(blocks), lambda k: F.array_max(F.slice("_ends", k * BLOCK + 1, F.lit(BLOCK)))))},
+        {"_before": F.when(there("_most"), F.transform(every(blocks), lambda k: F.coalesce(F.array_max(F.slice("_most", F.lit(1), k)), F.lit(0))))},
+        {"_at": F.when(there("_before") & there("_ends"), F.transform(every(F.size("spans")), reached))},
+        {"_parts": F.when(there("_at") & there("_pieces"), F.transform(F.arrays_zip(F.col("spans").alias("x"), F.col("_at").alias("at")), part))},
+        {"_new": F.when(there("_parts"), F.concat(F.array_join("_parts", ""), between(F.array_max("_ends"), F.length("text")))).otherwise(F.col("text"))},
+    )
+    for step in steps:
+        found = found.withColumns(step)
     changed = {"text": F.col("_new")}
     if "n_chars" in docs.columns:
         changed["n_chars"] = F.when(some, F.length("_new").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("_row.n_chars"))

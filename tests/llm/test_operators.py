@@ -47,9 +47,9 @@ def words(t):
 # substring deduplication
 
 
-def plain_dedup(rows, n):
+def plain_dedup(rows, n, order=lambda r: (r[0] is not None, r[0] or 0, r[1] or "")):
     seen, out = set(), []
-    for i, t in sorted(rows, key=lambda r: (r[0] is not None, r[0] or 0, r[1] or "")):
+    for i, t in sorted(rows, key=order):
         b = (t or "").encode()
         gone = bytearray(len(b))
         for p in range(len(b) - n + 1):
@@ -69,6 +69,24 @@ def test_suffix_dedup(spark, small, options):
         assert Counter(map(tuple, got)) == plain_dedup(pairs(df), 100)
 
 
+def test_empty_tables_of_spans(spark):
+    none = frame(spark, [(1, "x")]).limit(0)
+    assert suffix_dedup.suffix_dedup(none).count() == 0 == pii.find_pii(none).count() == pii.redacted(none).count()
+    assert suffix_dedup.suffix_dedup(none).columns == ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "removed"]
+
+
+def test_suffix_dedup_of_rows_that_share_an_id(spark):
+    rng = random.Random(4)
+    parts = ["".join(rng.choice("abcdef ") for _ in range(150)) for _ in range(6)]
+    rows = [(None if k % 3 else 7, "".join(rng.sample(parts, 3))) for k in range(40)]
+    df = frame(spark, rows)
+    n = -(-sum(len(t) for _, t in rows) // 2000)
+    shard = {(r.doc_id, r.text): r.shard for r in df.selectExpr("doc_id", "text", f"pmod(xxhash64(doc_id, text), {n}) AS shard").collect()}
+    want = plain_dedup(rows, 100, lambda r: (r[0] is not None, r[0] or 0, shard[r], r[1]))
+    for layout in (df, df.repartition(5)):
+        assert Counter(map(tuple, suffix_dedup.suffix_dedup(layout, shard_bytes=2000).drop("removed").collect())) == want
+
+
 def test_suffix_array_orders_and_prefixes():
     rng = np.random.default_rng(1)
     text = rng.integers(97, 99, 3000).astype(np.uint8)
