@@ -5,6 +5,7 @@ from __future__ import annotations
 import uuid
 from dataclasses import replace
 
+import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
@@ -21,7 +22,7 @@ from bandspark.spec import BandSpec
 RESIDENT_BYTES = 256 << 20
 
 
-def _samples(inner: DataFrame, n: int, seed: int, sample: str, **how) -> list:
+def _samples(inner: DataFrame, n: int, seed: int, sample: str, **how) -> np.ndarray:
     a = F.col("_x")
     if sample == "exact":
         got = sampling.sample_exact(inner, a, n, seed)
@@ -34,7 +35,7 @@ def _samples(inner: DataFrame, n: int, seed: int, sample: str, **how) -> list:
         got = sampling.sample_parallel(rows, "_key", a, n, low or 0, high or 0, seed, how.get("use_catalog", True))
     else:
         raise ValueError(f"no such sample: {sample!r}")
-    return [x[0] for x in got.collect()]
+    return got.toArrow()["_a"].to_numpy()
 
 
 def splits_for(two: Sides, k: int, n: int, seed: int = 0, sample: str = "exact", **how) -> list:

@@ -24,13 +24,16 @@ def known_bytes(df: DataFrame) -> int:
 def least_hashes(rows: DataFrame, n: int) -> DataFrame:
     """The n rows with the least _h.
 
-    Where the scan's tasks would send n rows each to one place, a first cut by the count leaves a few more than n in all.
+    Where the scan's tasks would send n rows each to one place, a first cut by the count leaves a few more than n in all; of more than a million
+    these few stay, so that no task has to order them.
     """
     if n * (known_bytes(rows) >> 27) > 1_000_000:
         count = rows.count()
         share = min(1.0, (n + 6 * math.sqrt(n) + 20) / max(count, 1))  # fewer than n pass once in a thousand million times
         if share < 0.5:
             rows = rows.where(F.col("_h") < F.lit(-(1 << 63) + int(share * 2.0**64)))
+            if n > 1_000_000:
+                return rows
     return rows.orderBy(*rows.columns[::-1]).limit(n)
 
 
@@ -114,8 +117,11 @@ def sample_equal_share(r: DataFrame, a: Column, n: int, p: int, seed: int = 0) -
 # split vectors
 
 
-def split_vector(values: list, k: int) -> list:
+def split_vector(values: list | np.ndarray, k: int) -> list:
     """k - 1 sampled quantiles: every n/k-th value in order; equal ones collapse."""
+    if isinstance(values, np.ndarray):
+        v = np.sort(values[values == values])
+        return np.unique(v[np.minimum(len(v) - 1, len(v) * np.arange(1, k) // k)]).tolist() if len(v) and k > 1 else []
     v = sorted(x for x in values if x is not None and x == x)
     if not v or k <= 1:
         return []

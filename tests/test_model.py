@@ -2,6 +2,7 @@
 
 import math
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -24,6 +25,8 @@ def test_worked_sample_sizes():
 def test_split_vector():
     assert sampling.split_vector(list(range(100)), 4) == [25, 50, 75]
     assert sampling.split_vector([5] * 50, 8) == [5] and sampling.split_vector([], 8) == [] and sampling.split_vector([1, 2], 1) == []
+    for x in (list(range(100)), [5] * 50, [], [1, 2], [0.5, float("nan"), 2.5, 1.5]):
+        assert sampling.split_vector(np.array(x), 4) == sampling.split_vector(x, 4)
     for splits in ([3, 7, 20], []):
         assert [sampling.bucket_python(x, splits) for x in (2, 3, 20, 99)] == [sum(s <= x for s in splits) for x in (2, 3, 20, 99)]
 
