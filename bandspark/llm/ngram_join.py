@@ -251,7 +251,7 @@ def _links(sets: list[np.ndarray], part: int, whole: int, weight: np.ndarray, be
     return out, linked
 
 
-def similar(docs: DataFrame, width: int = 5, part: int = 80, whole: int = 100, hot: int = 64, most: int = 8192, most_tokens: int = 1 << 20) -> DataFrame:
+def similar(docs: DataFrame, width: int = 5, part: int = 80, whole: int = 100, hot: int = 64, most: int = 8192, most_tokens: int = 1 << 19) -> DataFrame:
     """(doc_id, n_shingles, component_id, links) per row of docs; links counts the other ids whose texts are similar enough."""
     spark, docs = docs.sparkSession, doc_text(docs)
     # tokens that would crowd a bucket, looked for in prefixes of twice the length, as those that move away let others in
