@@ -191,10 +191,11 @@ def test_quality_held_out(spark):
 
 
 def test_toxicity_held_out(spark):
-    at = "/root/testdata/sf0.01"
+    at = "/root/testdata/sf0.1"  # the held-out fold of sf0.01 has six toxic documents, too few to tell
     got = toxicity.op7_toxicity(spark, at).join(spark.read.parquet(f"{at}/labels.parquet"), "doc_id").toPandas()
     held = got[got.held_out]
-    assert 40 < len(held) < len(got) / 3
+    assert held.toxic.sum() > 60 and len(held) < len(got) / 3
+    assert (held.predicted[held.toxic == 1] == 1).mean() > 0.8
     assert auc(held.toxic.to_numpy(), held.score.to_numpy()) > 0.9
     assert (held.predicted[held.toxic == 0] == 1).mean() < 0.03
     assert (got.held_out == [zlib.crc32(str(i).encode()) % 5 == 0 for i in got.doc_id]).all()
