@@ -8,12 +8,14 @@ Two documents link when the Jaccard similarity of their shingle sets is at least
    their number is bounded by the choice of ``hot``, and any order gives the same links.
 3. Classes that share their most frequent prefix token form a group.  The matrix holds, for each token of a group's union, the group and its range of
    sizes.  A class opens the groups whose union shares enough of its prefix for the needed overlap, and whose sizes can reach it.
-4. An opened group's task holds the sets of its members and of the classes that opened it, and finds all their links by posting lists
-   and products of matrices; a group of more than ``most`` rows or ``most_tokens`` shingles is dealt into blocks, and pairs of
-   blocks are searched, each by a task of its own.  A task gives the number of links of each class, and those links that connect it.
-5. Components of the links name each document's cluster.
-
-A pair counts in the smallest group that both have opened.  Every link is between whole sets, compared by two independent 64-bit hashes of
+4. A class stays in an opened group only if some pair can link there: how many tokens fall into equal ranges of hashes, about three
+   a range, is known of each class, and the sum of the smaller counts is no less than what two sets share.
+5. A group's task holds the sets of the classes that stay, and finds all their links by posting lists and products of matrices; a
+   group of more than ``most`` rows or ``most_tokens`` shingles is dealt into blocks, and pairs of blocks are searched, each by a
+   task of its own.  A task gives the number of links of each class, and those links that connect it.
+6. Components of the links name each document's cluster.
+
+A pair counts in the smallest group that both have opened; if it links, both stay there.  Every link is between whole sets, compared by two independent 64-bit hashes of
 each shingle, so no false links come from the filters.
 
 Cases: null, empty and wordless texts have no shingles and link with nothing; rows that share a doc_id are one node, and an id with several texts
@@ -147,7 +149,64 @@ def _prefix(tokens: np.ndarray, hot: np.ndarray, part: int, whole: int) -> np.nd
     return cool[:m] if len(cool) >= m else np.concatenate([cool, tokens[is_hot][: m - len(cool)]])
 
 
-PREFIXES = "doc_id long, n int, key binary, prefix array<long>"
+def _ranges(n: int) -> int:
+    """The bits that number the ranges of hashes for a set of n tokens: a quarter to half as many ranges as tokens, 64 at least."""
+    return min(20, max(6, (n - 1).bit_length() - 2))
+
+
+def _marks(tokens: np.ndarray) -> bytes:
+    """How many tokens fall into each range, a byte a range; nothing if a byte cannot hold a count."""
+    if not len(tokens):
+        return b""
+    k = _ranges(len(tokens))
+    count = np.bincount((tokens >> np.uint64(64 - k)).astype(np.int64), minlength=1 << k)
+    return count.astype(np.uint8).tobytes() if count.max() < 256 else b""
+
+
+def _near(n: np.ndarray, marks: list[bytes], part: int, whole: int, below: list[np.ndarray], side: np.ndarray | None = None) -> np.ndarray:
+    """Which sets may link with another one here, going by their marks alone; no set that links is left out.
+
+    Pairs that share a number in below belong to another group; with side, only pairs of two sides are looked at.
+    """
+    order = np.argsort(n, kind="stable")
+    n, marks, below = n[order].astype(np.int64), [marks[k] for k in order], [below[k] for k in order]
+    side = None if side is None else side[order]
+    group = np.concatenate(below)
+    row = np.repeat(np.arange(len(n)), [len(b) for b in below])[by := np.argsort(group, kind="stable")]
+    names, first, many = np.unique(group[by], return_index=True, return_counts=True)
+    shared = {int(g): row[x : x + m] for g, x, m in zip(names, first, many, strict=True) if m > 1}
+    last = np.searchsorted(n * part, n * whole, "right")  # sets beyond are too large
+    bits = np.array([_ranges(int(x)) for x in n])
+    found = np.zeros(len(n), bool)
+    for k in np.unique(bits).tolist():  # a pair is compared in the ranges of its smaller set
+        start, end = np.searchsorted(bits, [k, k + 1])
+        counts = np.full((last[end - 1] - start, 1 << k), 255, np.uint8)
+        for r, m in enumerate(marks[start : last[end - 1]]):
+            if m:
+                c = np.frombuffer(m, np.uint8)
+                counts[r] = c if len(c) == 1 << k else np.minimum(c.reshape(1 << k, -1).sum(1), 255)
+        for a in range(start, end):
+            free = ~found[a + 1 : last[a]] if found[a] else np.ones(last[a] - a - 1, bool)
+            if side is not None:
+                free &= side[a + 1 : last[a]] != side[a]
+            for g in below[a].tolist():
+                if not free.any():
+                    break
+                if g in shared:
+                    x, y = np.searchsorted(shared[g], [a + 1, last[a]])
+                    free[shared[g][x:y] - a - 1] = False
+            b = np.flatnonzero(free) + a + 1
+            if len(b):
+                both = np.minimum(counts[b - start], counts[a - start]).sum(1, dtype=np.int64) if marks[a] else n[a]
+                b = b[(whole + part) * both >= part * (n[a] + n[b])]
+                found[b] = True
+                found[a] |= len(b) > 0
+    out = np.zeros(len(n), bool)
+    out[order] = found
+    return out
+
+
+PREFIXES = "doc_id long, n int, key binary, prefix array<long>, marks binary"
 
 
 def _prefixes(docs: DataFrame, width: int, part: int, whole: int, hot: np.ndarray) -> DataFrame:
@@ -160,7 +219,7 @@ def _prefixes(docs: DataFrame, width: int, part: int, whole: int, hot: np.ndarra
             first = [_prefix(t, shared.value, part, whole) if len(t) else t for t in sets]
             at = np.concatenate([[0], np.cumsum([len(x) for x in first])]).astype(np.int32)
             flat = pa.array(np.concatenate(first).view(np.int64) if first else np.zeros(0, np.int64))
-            yield pa.RecordBatch.from_arrays([b["doc_id"], pa.array(np.diff(starts).astype(np.int32)), pa.array([_key(t) for t in sets], pa.binary()), pa.ListArray.from_arrays(pa.array(at), flat)], ["doc_id", "n", "key", "prefix"])
+            yield pa.RecordBatch.from_arrays([b["doc_id"], pa.array(np.diff(starts).astype(np.int32)), pa.array([_key(t) for t in sets], pa.binary()), pa.ListArray.from_arrays(pa.array(at), flat), pa.array([_marks(t) for t in sets], pa.binary())], ["doc_id", "n", "key", "prefix", "marks"])
 
     return docs.mapInArrow(make, PREFIXES)
 
@@ -251,24 +310,27 @@ def _links(sets: list[np.ndarray], part: int, whole: int, weight: np.ndarray, be
     return out, linked
 
 
-def similar(docs: DataFrame, width: int = 5, part: int = 80, whole: int = 100, hot: int = 64, most: int = 8192, most_tokens: int = 1 << 22) -> DataFrame:
+def similar(docs: DataFrame, width: int = 5, part: int = 80, whole: int = 100, hot: int = 64, most: int = 8192, most_tokens: int = 1 << 22, most_hot: int = 1_000_000) -> DataFrame:
     """(doc_id, n_shingles, component_id, links) per row of docs; links counts the other ids whose texts are similar enough."""
     spark, docs = docs.sparkSession, doc_text(docs)
     # tokens that would crowd a bucket, looked for in prefixes of twice the length, as those that move away let others in
-    size = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    limit = max(hot, -(-size * 2 * (whole - part) // (2 * whole * 1_000_000)))  # a word takes two bytes, so at most a million tokens are hot
-    counted = _first_tokens(docs, width, part, whole).groupBy("token").count().where(F.col("count") > limit)
-    counted = saved(counted.select("token"), "hot")
-    known = np.sort(counted.toArrow()["token"].to_numpy().view(np.uint64))
+    counted = saved(_first_tokens(docs, width, part, whole).groupBy("token").count().where(F.col("count") > hot), "hot")
+    step = F.floor(F.log2("count") * 8)
+    sums = np.array(counted.groupBy(step.alias("step")).count().orderBy(F.desc("step")).collect(), np.int64).reshape(-1, 2)
+    steps = sums[np.cumsum(sums[:, 1]) <= most_hot, 0]  # the most frequent ones, if they are too many
+    known = np.sort(counted.where(step >= int(steps[-1])).select("token").toArrow()["token"].to_numpy().view(np.uint64)) if len(steps) else np.zeros(0, np.uint64)
     prefixes = saved(_prefixes(docs, width, part, whole, known), "prefixes")
     rows = saved(prefixes.select("doc_id", "n", "key"), "rows")
     named_rows = rows.where("n > 0 AND doc_id IS NOT NULL")
-    every = saved(prefixes.where("n > 0 AND doc_id IS NOT NULL").groupBy("key").agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"), F.first("prefix").alias("prefix")), "every")
+    every = saved(prefixes.where("n > 0 AND doc_id IS NOT NULL").groupBy("key").agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"), F.first("prefix").alias("prefix"), F.first("marks").alias("marks")), "every")
     classes = saved(every.select("key", "rep"), "classes")
+    marks = saved(every.select(F.xxhash64("key").alias("key"), "n", "marks"), "marks")
+    discard(counted, prefixes)
     tokens = every.select(F.xxhash64("key").alias("key"), "n", F.explode("prefix").alias("token"))
     # both sides of each join below are stored or freshly shuffled, so that a key with very many rows is split at run time
     per = saved(tokens.groupBy("token").agg(F.count("*").alias("d")).where("d > 1"), "per")
     shared = saved(tokens.join(per, "token"), "shared")
+    discard(every, per)
     home = saved(shared.groupBy("key").agg(F.max(F.struct("d", "token"))["token"].alias("g")), "home")
     inside = shared.join(home, "key")
     matrix = inside.groupBy("token", "g").agg(F.min("n").alias("low"), F.max("n").alias("high"))
@@ -283,17 +345,37 @@ def similar(docs: DataFrame, width: int = 5, part: int = 80, whole: int = 100, h
     asked = inside.withColumnRenamed("g", "own").join(matrix, "token").where(fits & (F.col("g") <= F.col("own")))
     opened = asked.groupBy("key", "g", "n", "own").agg(F.count("*").alias("c"), F.min("low").alias("low"), F.max("high").alias("high")).where((F.col("g") == F.col("own")) | enough).select("key", "g", "n")
     opened = saved(opened, "opened")
-    discard(counted, prefixes, every, per, shared, home)  # before texts move
-    blocks = F.greatest(F.ceil(F.col("m") / most), F.ceil(F.col("held") / most_tokens)).cast("int")
-    sizes = saved(opened.groupBy("g").agg(F.count("*").alias("m"), F.sum("n").alias("held")).where("m > 1").select("g", blocks.alias("blocks")), "sizes")
+    discard(shared, home)
+
+    def seated(opened: DataFrame, most_tokens: int) -> tuple[DataFrame, DataFrame]:
+        """(key, n, groups): each class's groups that others have opened too; and (g, blocks) of these groups."""
+        blocks = F.greatest(F.ceil(F.col("m") / most), F.ceil(F.col("held") / most_tokens)).cast("int")
+        sizes = saved(opened.groupBy("g").agg(F.count("*").alias("m"), F.sum("n").alias("held")).where("m > 1").select("g", blocks.alias("blocks")), "sizes")
+        return saved(opened.join(sizes, "g").groupBy("key", "n").agg(F.collect_list("g").alias("groups")), "groups"), sizes
+
+    def dealt(seats: DataFrame, sizes: DataFrame) -> DataFrame:
+        """A row for each group and pair of blocks that a class is in; below: its smaller groups."""
+        seats = seats.select("*", F.explode("groups").alias("g")).join(sizes, "g").withColumn("below", F.filter("groups", lambda x: x < F.col("g"))).drop("groups")
+        return seats.withColumn("mine", F.pmod(F.xxhash64("key"), F.col("blocks")).cast("int"))
+
+    def paired(seats: DataFrame) -> DataFrame:
+        seats = seats.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+        return seats.withColumn("x", F.least("mine", "other")).withColumn("y", F.greatest("mine", "other")).drop("other", "blocks")
+
+    def sift(t: pa.Table) -> pa.Table:
+        side = t["mine"].to_numpy() if t["x"][0].as_py() < t["y"][0].as_py() else None
+        near = _near(t["n"].to_numpy(), t["marks"].to_pylist(), part, whole, [np.array(x, np.int64) for x in t["below"].to_pylist()], side)
+        return t.select(["key", "g", "n"]).filter(pa.array(near))
+
+    every, sizes = seated(opened, 8 * most_tokens)
+    sifted = paired(dealt(every.join(marks, ["key", "n"]), sizes)).groupBy("g", "x", "y").applyInArrow(sift, "key long, g long, n int").distinct()
+    near = saved(sifted, "near")
+    discard(marks, opened, every, sizes)  # before texts move
+    every, sizes = seated(near, most_tokens)
     copies = saved(named_rows.select("key", "doc_id").distinct().groupBy("key").agg(F.count("*").alias("copies")), "copies")
-    every = saved(opened.join(sizes, "g").groupBy("key").agg(F.collect_list("g").alias("groups")).withColumnRenamed("key", "short"), "groups")
-    named = classes.select("key", "rep", F.xxhash64("key").alias("short")).join(copies, "key").join(every, "short")
-    seats = named.select(F.explode("groups").alias("g"), "groups", "key", "rep", "copies").join(sizes, "g").withColumn("below", F.filter("groups", lambda x: x < F.col("g"))).drop("groups")
-    texts = docs.join(seats.withColumnRenamed("rep", "doc_id"), "doc_id")
-    mine = F.pmod(F.xxhash64("key"), F.col("blocks")).cast("int")
-    other = F.sequence(F.lit(0), F.col("blocks") - 1)
-    dealt = texts.withColumn("mine", mine).withColumn("other", F.explode(other)).select("g", F.least("mine", "other").alias("x"), F.greatest("mine", "other").alias("y"), "mine", "key", "copies", "below", "doc_id", "text")
+    named = classes.select("key", "rep", F.xxhash64("key").alias("short")).join(copies, "key").join(every.selectExpr("key AS short", "groups"), "short")
+    seats = dealt(named.select("groups", "key", "rep", "copies"), sizes)
+    texts = paired(docs.join(seats.withColumnRenamed("rep", "doc_id"), "doc_id"))
 
     def find(t: pa.Table) -> pa.Table:
         tokens, starts, other = shingle_sets(t["text"], width, twice=True)
@@ -320,7 +402,7 @@ def similar(docs: DataFrame, width: int = 5, part: int = 80, whole: int = 100, h
             "key": pa.chunked_array([none(len(a), pa.binary()), pa.array([keys[pick[k]] for k in some], pa.binary())]), "n": pa.chunked_array([none(len(a), pa.int64()), pa.array(linked[some], pa.int64())]),
         })
 
-    found = saved(dealt.groupBy("g", "x", "y").applyInArrow(find, "a long, b long, key binary, n long"), "links")
+    found = saved(texts.groupBy("g", "x", "y").applyInArrow(find, "a long, b long, key binary, n long"), "links")
     links = found.where("key IS NULL").select("a", "b")
     # ids with several texts connect the classes of these
     several = saved(named_rows.groupBy("doc_id").agg(F.count("*").alias("k")).where("k > 1").select("doc_id"), "several")
@@ -330,7 +412,7 @@ def similar(docs: DataFrame, width: int = 5, part: int = 80, whole: int = 100, h
     known = classes.select("key", "rep").join(copies, "key").join(far, "key", "left").selectExpr("key", "rep", "copies - 1 + coalesce(far, 0) AS links")
     known = known.join(named.withColumnRenamed("id", "rep"), "rep", "left").select("key", "links", F.coalesce("component_id", "rep").alias("component"))
     known = saved(known, "known")
-    discard(classes, opened, sizes, copies, every, found, several, named)
+    discard(classes, near, sizes, copies, every, found, several, named)
     out = rows.select("doc_id", "n", "key").join(known, "key", "left")
     there = F.col("doc_id").isNotNull()
     return out.select("doc_id", F.col("n").cast("long").alias("n_shingles"), F.when(there, F.coalesce("component", "doc_id")).alias("component_id"), F.coalesce(F.when(there, F.col("links")), F.lit(0)).alias("links"))

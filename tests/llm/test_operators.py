@@ -467,6 +467,49 @@ def test_ngram_join_counts_every_link(spark, small, options):
         assert len(got) == len(rows)
 
 
+def test_ngram_join_moves_only_texts_that_may_link(spark, monkeypatch):
+    rng = random.Random(4)
+    text = lambda: [f"w{rng.randrange(12)}" for _ in range(rng.randrange(55, 65))]
+    rows = [(k, text()) for k in range(200)]  # shingles of few words: prefixes meet by chance
+    rows += [(1000 + k, [*rows[k][1][:-1], "v"]) for k in range(10)]
+    rows = [(i, " ".join(t)) for i, t in rows]
+    moved, saved = [], ngram_join.saved
+
+    def counted(df, name):
+        if name == "links":
+            plan = df._jdf.queryExecution().analyzed().children().head()
+            moved.append(spark._jvm.org.apache.spark.sql.classic.Dataset.ofRows(spark._jsparkSession, plan).count())
+        return saved(df, name)
+
+    monkeypatch.setattr(ngram_join, "saved", counted)
+    for options in ({}, {"hot": 3, "most_hot": 5}):
+        got = {r.doc_id: (r.n_shingles, r.component_id) for r in ngram_join.similar(frame(spark, rows), 3, 90, **options).collect()}
+        assert got == plain_join(rows, 3, 90) and {got[1000 + k][1] for k in range(10)} == set(range(10))
+        assert moved[-1] < 100
+
+
+def test_ngram_join_sifts_no_link_away():
+    rng = np.random.default_rng(3)
+    for part in (30, 80, 90):
+        pool = rng.integers(0, 1 << 63, 1500, dtype=np.uint64) * np.uint64(2)
+        sets = [np.sort(rng.choice(pool, int(n), replace=False)) for n in rng.choice([1, 5, 40, 300, 700], 60)]
+        for k in range(0, 60, 3):  # near copies of some
+            sets.append(np.unique(np.concatenate([sets[k][: -(-len(sets[k]) * 19 // 20)], rng.choice(pool, 3)])))
+        marks = [b"" if k % 11 == 0 else ngram_join._marks(s) for k, s in enumerate(sets)]  # some whose counts are not known
+        below = [rng.choice(20, k % 3, replace=False).astype(np.int64) for k in range(len(sets))]
+        n, side = np.array([len(s) for s in sets]), rng.integers(0, 2, len(sets))
+        for sides in (None, side):
+            linked = set()
+            for a in range(len(sets)):
+                for b in range(a):
+                    both = len(np.intersect1d(sets[a], sets[b]))
+                    if 100 * both >= part * (n[a] + n[b] - both) and not {*below[a]} & {*below[b]} and (sides is None or side[a] != side[b]):
+                        linked |= {a, b}
+            got = set(np.flatnonzero(ngram_join._near(n, marks, part, 100, below, sides)).tolist())
+            assert linked and linked <= got
+            assert part < 80 or len(got) < len(sets)
+
+
 def test_components_of_long_chains(spark):
     ids = list(range(600))
     random.Random(3).shuffle(ids)
