@@ -11,7 +11,7 @@ import pytest
 import corpus_pipeline
 from test_operators import base_spans, odd_rows, plain_join
 
-from bandspark.llm import decontamination, pii, toxicity
+from bandspark.llm import decontamination, ngram_join, pii, toxicity
 
 
 TOKENIZER = "word_bpe_49k.json"
@@ -114,6 +114,26 @@ def test_stages_one_by_one(spark, small):
             assert redacted[i] == t
 
 
+def test_near_duplicates_move_few_texts(spark, monkeypatch):
+    rng = random.Random(6)
+    text = lambda: [f"w{rng.randrange(4)}" for _ in range(rng.randrange(75, 85))]
+    rows = [(k, text()) for k in range(80)]
+    rows += [(500 + k, [*rows[k][1][:-1], "v"]) for k in range(5)]
+    rows = [(i, " ".join(t)) for i, t in rows]
+    moved, saved = [], ngram_join.saved
+
+    def counted(df, name):
+        if name == "links":
+            plan = df._jdf.queryExecution().analyzed().children().head()
+            moved.append(spark._jvm.org.apache.spark.sql.classic.Dataset.ofRows(spark._jsparkSession, plan).count())
+        return saved(df, name)
+
+    monkeypatch.setattr(ngram_join, "saved", counted)
+    kept = corpus_pipeline.drop_near_duplicates(spark, spark.createDataFrame(rows, "doc_id long, text string"), "")
+    assert sorted(r.doc_id for r in kept.collect()) == list(range(80))
+    assert moved[0] < 60
+
+
 def test_run(spark, small):
     out = corpus_pipeline.run(spark, small).toPandas()
     assert {"doc_id", "piece", "sequence_id", "offset"} <= set(out.columns) and len(out)
