@@ -331,21 +331,23 @@ def similar(docs: DataFrame, width: int = 5, part: int = 80, whole: int = 100, h
     per = saved(tokens.groupBy("token").agg(F.count("*").alias("d")).where("d > 1"), "per")
     shared = saved(tokens.join(per, "token"), "shared")
     discard(every, per)
-    home = saved(shared.groupBy("key").agg(F.max(F.struct("d", "token"))["token"].alias("g")), "home")
-    inside = shared.join(home, "key")
-    matrix = inside.groupBy("token", "g").agg(F.min("n").alias("low"), F.max("n").alias("high"))
-    # a class opens its own group and smaller ones.  If its prefix ends before the member's, what they share is counted in c or in the
-    # class's rest, and must reach the overlap that the group's smallest fitting set asks for; else it is in c or in the member's rest,
-    # which leaves c the least for the largest fitting set.
+    home = saved(shared.groupBy("key", "n").agg(F.max(F.struct("d", "token"))["token"].alias("g")), "home")
+    # stored step by step, so that no two shuffles of the shared tokens are on disk at once
+    inside = saved(shared.join(home, ["key", "n"]).select("key", "n", "token", "g"), "inside")
+    discard(shared)
+    matrix = saved(inside.groupBy("token", "g").agg(F.min("n").alias("low"), F.max("n").alias("high")), "matrix")
+    # a class opens its own group, which needs no counting, and smaller ones.  If its prefix ends before the member's, what they share is
+    # counted in c or in the class's rest, and must reach the overlap that the group's smallest fitting set asks for; else it is in c or in
+    # the member's rest, which leaves c the least for the largest fitting set.
     need = F.ceil(F.lit(part) * (F.col("n") + F.greatest("low", F.ceil(F.col("n") * part / whole))) / (part + whole))
     rest = F.ceil(F.col("n") * F.lit(part) / whole) - 1  # tokens beyond the prefix
     largest = F.least("high", F.floor(F.col("n") * whole / part))
     enough = (F.col("c") + rest >= need) | (F.col("c") * (whole * (part + whole)) >= part * (whole * F.col("n") - part * largest))
     fits = (F.col("high") * whole >= F.col("n") * part) & (F.col("low") * part <= F.col("n") * whole)
-    asked = inside.withColumnRenamed("g", "own").join(matrix, "token").where(fits & (F.col("g") <= F.col("own")))
-    opened = asked.groupBy("key", "g", "n", "own").agg(F.count("*").alias("c"), F.min("low").alias("low"), F.max("high").alias("high")).where((F.col("g") == F.col("own")) | enough).select("key", "g", "n")
-    opened = saved(opened, "opened")
-    discard(shared, home)
+    asked = inside.withColumnRenamed("g", "own").join(matrix, "token").where(fits & (F.col("g") < F.col("own")))
+    foreign = asked.groupBy("key", "g", "n").agg(F.count("*").alias("c"), F.min("low").alias("low"), F.max("high").alias("high")).where(enough)
+    opened = saved(foreign.select("key", "g", "n").unionByName(home), "opened")
+    discard(home, inside, matrix)
 
     def seated(opened: DataFrame, most_tokens: int) -> tuple[DataFrame, DataFrame]:
         """(key, n, groups): each class's groups that others have opened too; and (g, blocks) of these groups."""

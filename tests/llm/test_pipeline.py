@@ -134,6 +134,36 @@ def test_near_duplicates_move_few_texts(spark, monkeypatch):
     assert moved[0] < 60
 
 
+def test_near_duplicates_shuffle_shared_tokens_few_times_a_step(spark, monkeypatch):
+    rng = random.Random(6)
+    rows = [(k, " ".join(f"w{rng.randrange(4)}" for _ in range(rng.randrange(75, 85)))) for k in range(200)]
+    store, bus, saved = spark._jsc.sc().statusStore(), spark._jsc.sc().listenerBus(), ngram_join.saved
+    steps, shared = {}, []
+
+    def written():
+        bus.waitUntilEmpty()
+        stages = store.stageList(None, False, False, spark.sparkContext._gateway.new_array(spark._jvm.double, 0), None)
+        return {stages.apply(k).stageId(): stages.apply(k).shuffleWriteRecords() for k in range(stages.size())}
+
+    def counted(df, name):
+        before = written()
+        out = saved(df, name)
+        steps[name] = max(steps.get(name, 0), sum(n for k, n in written().items() if k not in before))
+        if name == "shared":
+            shared.append(out.count())
+        return out
+
+    monkeypatch.setattr(ngram_join, "saved", counted)
+    old = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        kept = corpus_pipeline.drop_near_duplicates(spark, spark.createDataFrame(rows, "doc_id long, text string"), "")
+        assert kept.count() == 200
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", old)
+    assert max(steps[x] for x in steps if x in ("home", "inside", "matrix", "opened")) < 3 * shared[0]
+
+
 def test_run(spark, small):
     out = corpus_pipeline.run(spark, small).toPandas()
     assert {"doc_id", "piece", "sequence_id", "offset"} <= set(out.columns) and len(out)
