@@ -134,6 +134,29 @@ def test_near_duplicates_move_few_texts(spark, monkeypatch):
     assert moved[0] < 60
 
 
+@pytest.mark.parametrize("stage", [f for _, f in corpus_pipeline.STAGES])
+def test_stages_send_light_batches(spark, small, stage):
+    key = "spark.sql.execution.arrow.maxBytesPerBatch"
+
+    def size(batches):
+        import pyarrow as pa
+
+        for b in batches:
+            yield pa.RecordBatch.from_pydict({"bytes": [b.nbytes]})
+
+    big = spark.range(0, 2000, 1, 1).selectExpr("repeat('text ', 2000) AS text")
+    try:
+        spark.conf.unset(key)
+        docs = spark.read.parquet(f"{small}/documents.parquet").limit(5)
+        stage(spark, docs, small)
+        assert max(r.bytes for r in big.mapInArrow(size, "bytes long").collect()) < 1 << 22
+        spark.conf.set(key, "1000000")
+        stage(spark, docs, small)
+        assert spark.conf.get(key) == "1000000"
+    finally:
+        spark.conf.unset(key)
+
+
 def test_near_duplicates_shuffle_shared_tokens_few_times_a_step(spark, monkeypatch):
     rng = random.Random(6)
     rows = [(k, " ".join(f"w{rng.randrange(4)}" for _ in range(rng.randrange(75, 85)))) for k in range(200)]
